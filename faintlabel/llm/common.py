@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -16,15 +17,20 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def checkpointed(df: DataFrame) -> DataFrame:
-    """Materialises df in the shared checkpoint folder and cuts its lineage.
+    """Writes df as a table to the shared checkpoint folder and reads it back.
 
-    The folder is spark.checkpoint.dir; only where that is unset (tests) a
-    temporary one is made.
+    That cuts the lineage, survives lost executors and gives the optimiser true
+    sizes (checkpoint() multiplies estimated sizes join by join). The folder is
+    spark.checkpoint.dir; only where that is unset (tests) a temporary one is
+    made. The tables lie in the application's own subfolder, which can go when
+    the application ends.
     """
     sc = df.sparkSession.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
         sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoint"))
-    return df.checkpoint(eager=True)
+    path = f"{sc._jsc.sc().getCheckpointDir().get()}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def crc_mod(id_col: str, m: int):

@@ -11,10 +11,11 @@ from .common import checkpointed
 def components(edges: DataFrame, u: str = "u", v: str = "v") -> DataFrame:
     """(node, root) for every node of the undirected edges (u, v); nodes of a component share one root.
 
-    Randomised contraction with DataFrame operators only: in each round every
-    node joins the neighbour (or itself) of the least salted hash, the edges
-    are rewritten to what their ends joined and repeated ones dropped. Edges
-    shrink by a constant factor a round in expectation, chains and stars alike.
+    Contraction with DataFrame operators only: in each round every node joins
+    the neighbour (or itself) of the least hash, the edges are rewritten to
+    what their ends joined and repeated ones dropped. The order by hash is
+    random, so chains shrink by a constant factor a round; it stays the same,
+    so a star is done in two.
     Minima are combined before the shuffle, so hubs cost a row per task; each
     round is cut off by a checkpoint and can be rerun if an executor is lost.
     Null ends are ignored; no edges give no rows.
@@ -22,19 +23,16 @@ def components(edges: DataFrame, u: str = "u", v: str = "v") -> DataFrame:
     e = edges.select(F.col(u).alias("a"), F.col(v).alias("b")).where("a is not null and b is not null and a <> b").distinct()
     e = checkpointed(e)
     at = None
-    k = 0
     while not e.isEmpty():
-        salt = F.lit(k)
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min(F.struct(F.xxhash64("b", salt).alias("h"), F.col("b").alias("n"))).alias("m"))
-        own = F.struct(F.xxhash64("a", salt).alias("h"), F.col("a").alias("n"))
+        least = both.groupBy("a").agg(F.min(F.struct(F.xxhash64("b").alias("h"), F.col("b").alias("n"))).alias("m"))
+        own = F.struct(F.xxhash64("a").alias("h"), F.col("a").alias("n"))
         joined = checkpointed(least.select("a", F.least("m", own)["n"].alias("to")))
         at = joined.select(F.col("a").alias("node"), F.col("to").alias("root")) if at is None else at.join(joined, at.root == joined.a, "left").select("node", F.coalesce("to", "root").alias("root"))
         at = checkpointed(at)
         left = e.join(joined, "a").select(F.col("to").alias("x"), "b")
         e = left.join(joined, left.b == joined.a).select(F.col("x").alias("a"), F.col("to").alias("b")).where("a <> b")
         e = checkpointed(e.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-        k += 1
     if at is None:
         return e.select(F.col("a").alias("node"), F.col("b").alias("root"))
     return at

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import chat_format, decontaminate, embedding_neardup, mixing, simhash_neardup
+from . import chat_format, decontaminate, embedding_neardup, line_dedup, mixing, simhash_neardup
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_mixing": mixing.query,
         "op2_decontamination": decontaminate.query,
         "op3_chat_format": chat_format.query,
+        "op4_line_dedup": line_dedup.query,
         "op9_simhash_neardup": simhash_neardup.query,
         "op10_embedding_neardup": embedding_neardup.query,
     }

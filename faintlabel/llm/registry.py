@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from . import chat_format, decontaminate, embedding_neardup, line_dedup, mixing, simhash_neardup
+import corpus_pipeline
+
+from . import chat_format, context_tree, decontaminate, embedding_neardup, line_dedup, mixing, quality_crf, simhash_neardup, token_counts, toxicity
 
 
 def queries() -> dict:
@@ -11,8 +13,13 @@ def queries() -> dict:
         "op2_decontamination": decontaminate.query,
         "op3_chat_format": chat_format.query,
         "op4_line_dedup": line_dedup.query,
+        "op5_quality_crf": quality_crf.query,
+        "op6_toxicity": toxicity.query,
+        "op7_token_counts": token_counts.query,
+        "op8_context_tree": context_tree.query,
         "op9_simhash_neardup": simhash_neardup.query,
         "op10_embedding_neardup": embedding_neardup.query,
+        "pipeline": corpus_pipeline.run,
     }
 
 

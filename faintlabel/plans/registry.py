@@ -1,10 +1,325 @@
+"""The registered queries of the stream-classification methods and their SQL.
+
+Checked queries run on a frozen clustering that SQL can write down (cells of
+the first two features of the event stream), so each operator has an exact twin.
+"""
+
 from __future__ import annotations
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+
+from faintlabel.functions.portable import sql_uniform
+from faintlabel.operators import clusters as C
+from faintlabel.operators import measures as M
+from faintlabel.operators import models as E
+from faintlabel.operators import protocol as P
 from faintlabel.sources import streams as S
-def flagship(spark, d): return S.evolution_stream(spark,d)
-def queries():
-    return {"evolution_stream": lambda s,d: S.evolution_stream(s,d).select("pos","y",F.posexplode("f").alias("j","v")).select("pos","y",(F.col("j")+1).cast("long").alias("j"),F.round(F.col("v")+0.0,6).alias("v")),
-     "drift_stream": lambda s,d: S.drift_stream(s,d).select("pos","y",F.posexplode("f").alias("j","v")).select("pos","y",(F.col("j")+1).cast("long").alias("j"),F.round(F.col("v")+0.0,6).alias("v"))}
-def oracle_sql():
-    return {"evolution_stream": f"WITH {S.sql_evolution()} SELECT pos, y, j, round(v + 0.0, 6) AS v FROM evo",
-     "drift_stream": f"WITH {S.sql_drift()} SELECT pos, y, j, round(v + 0.0, 6) AS v FROM (SELECT pos, y, unnest(range(1, 11)) AS j, unnest([" + ", ".join(f"x{j}" for j in range(1,11)) + "]) AS v FROM dri)"}
+
+from . import batch, engine
+
+DIMS, SIZE, PERCENT, SIGMA, ALPHA = 4, 250, 20, 0.25, 0.2
+
+
+def _r(c: str):
+    return F.round(F.col(c) + 0.0, 6).alias(c)
+
+
+def base(spark, d) -> DataFrame:
+    df = P.mask_labels(P.assign_chunks(S.evolution_stream(spark, d, dims=DIMS), SIZE), PERCENT)
+    return C.grid_clusters(df)
+
+
+def summaries(spark, d) -> DataFrame:
+    return C.summarise(C.split_pure(base(spark, d)), DIMS)
+
+
+def labelled_models(spark, d) -> DataFrame:
+    return summaries(spark, d).where("y > 0").withColumnRenamed("chunk_id", "model_id").select("model_id", "y", "n", "mu")
+
+
+def _mu(df: DataFrame) -> DataFrame:
+    cols = [c for c in df.columns if c != "mu"]
+    return df.select(*cols, *(F.round(F.col("mu")[j] + 0.0, 6).alias(f"mu{j + 1}") for j in range(DIMS)))
+
+
+def scores(spark, d, members: int = 3) -> DataFrame:
+    return E.score_rows(base(spark, d).select("chunk_id", "pos", "y", "f"), labelled_models(spark, d), DIMS, SIGMA, members=members)
+
+
+def flagship(spark, d) -> DataFrame:
+    df = P.mask_labels(P.assign_chunks(S.evolution_stream(spark, d), 50), 40)
+    s = engine.Settings(clusters=20, members=3, percent=40, size=50)
+    return batch.cumulative_accuracy(batch.run(df, {"evolution": s}))
+
+
+def _long(df: DataFrame) -> DataFrame:
+    return df.select("pos", "y", F.posexplode("f").alias("j", "v")).select("pos", "y", (F.col("j") + 1).cast("long").alias("j"), F.round(F.col("v") + 0.0, 6).alias("v"))
+
+
+def _run(method: str, **settings):
+    def q(spark, d):
+        df = P.mask_labels(P.assign_chunks(S.evolution_stream(spark, d), SIZE), PERCENT)
+        s = engine.Settings(**({"clusters": 30, "percent": PERCENT, "size": SIZE} | settings))
+        return batch.cumulative_accuracy(batch.run(df, {"evolution": s}, method))
+
+    return q
+
+
+def _stream_run(stream, size: int, percent: float, **settings):
+    def q(spark, d):
+        df = P.mask_labels(P.assign_chunks(stream(spark, d), size), percent)
+        return batch.cumulative_accuracy(batch.run(df, {"stream": engine.Settings(**({"percent": percent, "size": size} | settings))}))
+
+    return q
+
+
+def _grid(name: str, values: list, **fixed):
+    """One stream key per value of a setting: the sweep is data-parallel."""
+
+    def q(spark, d):
+        df = P.mask_labels(P.assign_chunks(S.evolution_stream(spark, d), SIZE), PERCENT)
+        s = {f"{name}={v}": engine.Settings(**({"clusters": 30, "percent": PERCENT, "size": SIZE} | fixed | {name: v})) for v in values}
+        p = batch.run(df, s)
+        return p.groupBy("stream_key").agg(F.count("*").alias("n"), F.avg((F.col("y") == F.col("y_hat")).cast("double")).alias("accuracy"))
+
+    return q
+
+
+def _ipk(spark, d):
+    df = P.mask_labels(P.assign_chunks(S.evolution_stream(spark, d), SIZE), PERCENT).withColumn("stream_key", F.lit("evolution"))
+    out = batch.cluster_chunks(df, engine.Settings(clusters=30))
+    return out.groupBy("chunk_id").agg(F.count("*").alias("rows"), F.countDistinct("cluster_id").alias("clusters"), F.max("em_rounds").alias("em_rounds"), F.max("sweeps").alias("sweeps"))
+
+
+def _lineitem_chunks(spark, d):
+    li = S.table(spark, d, "lineitem").select(*S.LINE_ORDER)
+    return P.assign_chunks(li, 1000, S.LINE_ORDER).groupBy("chunk_id").agg(F.count("*").alias("n"), F.min("pos").alias("first"), F.max("pos").alias("last"), F.sum("l_orderkey").alias("keys"))
+
+
+def _spread(spark, d):
+    mc = summaries(spark, d)
+    return E.spread(mc, E.normalise(E.affinity(mc, DIMS, SIGMA)), ALPHA, 3)
+
+
+def queries() -> dict:
+    ks = C.KEYS
+    q = {
+        "evolution_stream": lambda s, d: _long(S.evolution_stream(s, d)),
+        "drift_stream": lambda s, d: _long(S.drift_stream(s, d)),
+        "conversation_stream": lambda s, d: _long(S.conversation_stream(s, d)),
+        "page_languages": lambda s, d: S.page_stream(s, d).select("pos", "y"),
+        "report_terms_gain": lambda s, d: S.term_gain(S.report_documents(s, d)),
+        "chunks_lineitem": _lineitem_chunks,
+        "labels_masked": lambda s, d: base(s, d).select("pos", "chunk_id", "y", "y_obs"),
+        "chunk_readiness": lambda s, d: P.ready_chunks(base(s, d), PERCENT),
+        "two_stream_roles": lambda s, d: P.split_two_streams(base(s, d)).groupBy("chunk_id", "role").agg(F.count("*").alias("n")),
+        "schedule_actions": lambda s, d: P.schedule(s, 12, 6),
+        "unlabelled_cap": lambda s, d: P.cap_unlabelled(base(s, d), 50).select("pos", "chunk_id", "y_obs"),
+        "dispersion_by_cluster": lambda s, d: C.dispersion(base(s, d), DIMS).select(*ks, "n", _r("dispersion"), _r("mean_dispersion"), _r("weight")),
+        "dissimilarity_counts": lambda s, d: C.dissimilarity_count(base(s, d)).select("pos", "dc"),
+        "impurity_measures": lambda s, d: C.impurity(base(s, d)).select(*ks, "n", "adc", _r("entropy"), _r("gini"), _r("compound")),
+        "penalised_objective": lambda s, d: C.penalised_objective(base(s, d), DIMS).select("chunk_id", _r("dispersion"), _r("objective")),
+        "centroid_update": lambda s, d: _mu(C.centroids(base(s, d), DIMS)),
+        "seed_quota": lambda s, d: C.seed_quota(base(s, d), 30),
+        "seed_quota_equal": lambda s, d: C.seed_quota(base(s, d), 30, "equal"),
+        "farthest_first_seeds": lambda s, d: C.farthest_first(base(s, d), 3, DIMS).select("chunk_id", "y_obs", F.col("seq").cast("int").alias("seq"), "pos"),
+        "synchronous_sweep": lambda s, d: C.synchronous_sweep(base(s, d), DIMS),
+        "micro_summaries": lambda s, d: _mu(summaries(s, d)),
+        "split_bound": lambda s, d: M.split_ratio(summaries(s, d)).select("chunk_id", "summaries", "clusters", _r("ratio")),
+        "history_window": lambda s, d: E.with_history(summaries(s, d)).groupBy("target", "origin").agg(F.count("*").alias("n"), F.sum("n").alias("rows")),
+        "micro_affinity": lambda s, d: E.affinity(summaries(s, d), DIMS, SIGMA).select("chunk_id", "i", "j", _r("w")),
+        "micro_affinity_squared": lambda s, d: E.affinity(summaries(s, d), DIMS, SIGMA, "squared").select("chunk_id", "i", "j", _r("w")),
+        "point_affinity": lambda s, d: E.affinity(summaries(s, d), DIMS, SIGMA, sized=False).select("chunk_id", "i", "j", _r("w")),
+        "normalised_affinity": lambda s, d: E.normalise(E.affinity(summaries(s, d), DIMS, SIGMA)).select("chunk_id", "i", "j", _r("s")),
+        "spread_rounds": lambda s, d: _spread(s, d).select("chunk_id", "mc_id", "class", _r("score")),
+        "spread_labels": lambda s, d: E.decode(_spread(s, d), summaries(s, d)).select("chunk_id", "mc_id", "y", "label"),
+        "score_single": lambda s, d: scores(s, d, 1).select("pos", "model_id", "class", _r("score")),
+        "classify_sum": lambda s, d: E.vote(scores(s, d)),
+        "classify_majority": lambda s, d: E.vote(scores(s, d), "majority"),
+        "evolved_classes": lambda s, d: E.evolved_classes(summaries(s, d)),
+        "closest_pair": lambda s, d: E.closest_pair(summaries(s, d), DIMS).select("chunk_id", "i", "j", _r("dist")),
+        "merge_summaries": lambda s, d: _mu(E.merge_pairs(summaries(s, d), E.closest_pair(summaries(s, d), DIMS), DIMS)),
+        "nn_accuracy": lambda s, d: E.nn_accuracy(base(s, d), summaries(s, d), DIMS),
+        "delete_poor": lambda s, d: E.delete_poor(summaries(s, d), E.nn_accuracy(base(s, d), summaries(s, d), DIMS)).select("chunk_id", "mc_id", "y"),
+        "model_ranking": lambda s, d: E.rank_models(scores(s, d), base(s, d), 2).select("chunk_id", "model_id", _r("accuracy"), "kept"),
+        "majority_class": lambda s, d: E.majority_class(base(s, d)),
+        "nearest_labelled": lambda s, d: E.nearest_labelled(base(s, d), DIMS),
+        "horizon_frames": lambda s, d: E.retained_ticks(s.range(1, 101).withColumnRenamed("id", "tick")),
+        "chunk_accuracy": lambda s, d: M.chunk_accuracy(E.vote(scores(s, d))).select("chunk_id", "n", _r("accuracy"), _r("error")),
+        "cumulative_accuracy": lambda s, d: M.cumulative_accuracy(E.vote(scores(s, d))).select("chunk_id", _r("cumulative")),
+        "sliding_accuracy": lambda s, d: M.sliding_accuracy(E.vote(scores(s, d))).select("chunk_id", _r("sliding")),
+        "confusion": lambda s, d: M.confusion(E.vote(scores(s, d))),
+        "recall_by_class": lambda s, d: M.recall_by_class(E.vote(scores(s, d))).select("y", "n", _r("recall")),
+        "purity": lambda s, d: M.purity(base(s, d)).select("chunk_id", _r("purity")),
+        "footprint": lambda s, d: M.footprint(summaries(s, d), DIMS),
+        "roc_points": lambda s, d: M.roc_points(_scored(s, d)).select(_r("threshold"), _r("tpr"), _r("fpr")),
+        "auc": lambda s, d: M.auc(_scored(s, d)).select(_r("auc")),
+        "labelling_cost": lambda s, d: s.createDataFrame([("intrusion", 10.0, 1.0), ("intrusion", 100.0, 1.0), ("report", 10.0, 60.0), ("report", 100.0, 60.0)], "stream string, percent double, sec double").withColumn("cost", M.labelling_cost(F.lit(1000.0), F.col("percent"), F.col("sec"))),
+        "improvement_bound": lambda s, d: _gammas(s).select("gamma", "members", F.round(M.improvement_bound(F.col("gamma"), F.col("members")), 6).alias("bound"), F.round(M.ensemble_error(F.lit(0.2), F.col("gamma") * F.col("gamma"), F.col("members")), 6).alias("error")),
+        "injection_correlation": lambda s, d: M.injection_correlation(_recalls(s, d)).select("grp", _r("pairs"), _r("mean")),
+        "ipk_clusters": _ipk,
+        "ensemble_run": _run("ensemble"),
+        "ensemble_run_printed": _run("ensemble", **engine.PRINTED),
+        "ensemble_run_majority": _run("ensemble", vote="majority"),
+        "horizon_run": _run("horizon"),
+        "no_propagation_run": _run("no_propagation"),
+        "no_refinement_run": _run("no_refinement"),
+        "no_ensemble_run": _run("no_ensemble"),
+        "plain_kmeans_run": _run("plain_kmeans"),
+        "labelled_only_run": _run("labelled_only"),
+        "waiting_run": _run("waiting"),
+        "pooled_model_run": _run("pooled"),
+        "long_window_run": _run("long_window"),
+        "drift_run": lambda s, d: batch.cumulative_accuracy(batch.run(P.mask_labels(P.assign_chunks(S.drift_stream(s, d), 1000), 10), {"drift": engine.Settings(protocol="two")})),
+        "control_run": _stream_run(S.control_stream, 100, 50, clusters=20, members=4),
+        "report_run": _stream_run(S.report_stream, 50, 50, clusters=10, members=3),
+        "conversation_run": _stream_run(S.conversation_stream, 60, 20, clusters=10, members=3),
+        "page_run": _stream_run(S.page_stream, 50, 20, clusters=10, members=3),
+        "sweep_clusters": _grid("clusters", [10, 20, 30, 50]),
+        "sweep_members": _grid("members", [1, 2, 4, 6, 8]),
+        "sweep_impurity": _grid("impurity", ["compound", "entropy", "gini"]),
+        "sweep_quota": _grid("quota", ["proportional", "equal"]),
+    }
+    return q
+
+
+def _scored(s, d) -> DataFrame:
+    return scores(s, d, 1).select(F.round("score", 4).alias("score"), (F.col("class") == F.col("y")).alias("positive"))
+
+
+def _gammas(s) -> DataFrame:
+    return s.createDataFrame([(0.5, 10), (0.5, 2), (0.0, 6), (0.1, 6), (1.0, 6)], "gamma double, members int")
+
+
+def _recalls(s, d) -> DataFrame:
+    return M.chunk_accuracy(E.vote(scores(s, d))).select((F.col("chunk_id") % 3).alias("grp"), F.col("chunk_id").alias("k"), F.col("accuracy").alias("g"))
+
+
+# --- DuckDB -------------------------------------------------------------------
+
+_X = range(1, DIMS + 1)
+
+
+def _d2(a: str, b: str) -> str:
+    return " + ".join(f"({a}{j} - {b}{j}) * ({a}{j} - {b}{j})" for j in _X)
+
+
+def _with(select: str) -> str:
+    x = ", ".join(f"max(v) FILTER (j = {j}) AS x{j}" for j in _X)
+    mu = ", ".join(f"avg(x{j}) AS m{j}" for j in _X)
+    am, bm, mm = (", ".join(f"m{j} AS {p}{j}" for j in _X) for p in "abm")
+    del mm
+    near = f"exp(-sqrt({_d2('a', 'b')}) / {2 * SIGMA * SIGMA}::DOUBLE)"
+    return f"""WITH {S.sql_evolution(dims=DIMS)},
+w0 AS (SELECT pos, y, (pos - 1) // {SIZE} AS chunk_id, {x} FROM evo GROUP BY pos, y),
+b AS (SELECT *, (least(floor(x1 * 3), 2)::INT * 3 + least(floor(x2 * 3), 2)::INT)::INT AS cluster_id,
+  CASE WHEN row_number() OVER (PARTITION BY chunk_id ORDER BY {sql_uniform("'label'", "pos")}, pos) <= ceil(count(*) OVER (PARTITION BY chunk_id) * {PERCENT}.0 / 100.0) THEN y ELSE 0 END AS y_obs FROM w0),
+cen AS (SELECT chunk_id, cluster_id, count(*) AS n, {mu} FROM b GROUP BY ALL),
+dsp AS (SELECT chunk_id, cluster_id, count(*) AS n, sum(d) AS dispersion, avg(d) AS mean_dispersion, count(*) * avg(d) AS weight
+  FROM (SELECT b.chunk_id, b.cluster_id, {_d2('x', 'm')} AS d FROM b JOIN cen USING (chunk_id, cluster_id)) GROUP BY ALL),
+cnt AS (SELECT chunk_id, cluster_id, y_obs, count(*) AS c, sum(count(*)) OVER (PARTITION BY chunk_id, cluster_id) AS n FROM b GROUP BY chunk_id, cluster_id, y_obs),
+imp AS (SELECT chunk_id, cluster_id, max(n)::BIGINT AS n, (max(n) * max(n) - sum(c * c))::BIGINT AS adc, sum(-(c / n) * ln(c / n)) AS entropy, 1 - sum((c / n) * (c / n)) AS gini FROM cnt GROUP BY ALL),
+mc AS (SELECT chunk_id, row_number() OVER (PARTITION BY chunk_id ORDER BY cluster_id, y_obs) AS mc_id, cluster_id, y_obs AS y, count(*) AS n, CASE WHEN y_obs > 0 THEN count(*) ELSE 0 END AS n_lab, {mu} FROM b GROUP BY chunk_id, cluster_id, y_obs),
+edge AS (SELECT p.chunk_id, p.mc_id AS i, q.mc_id AS j, q.n, {near} AS k, exp(-({_d2('a', 'b')}) / {2 * SIGMA * SIGMA}::DOUBLE) AS k2
+  FROM (SELECT chunk_id, mc_id, {am} FROM mc) p JOIN (SELECT chunk_id, mc_id, n, {bm} FROM mc) q USING (chunk_id) WHERE p.mc_id <> q.mc_id),
+deg AS (SELECT chunk_id, i, sum(k * n) AS d FROM edge GROUP BY ALL),
+nrm AS (SELECT edge.chunk_id, edge.i, edge.j, k * n / sqrt(p.d * q.d) AS s FROM edge JOIN deg p ON p.chunk_id = edge.chunk_id AND p.i = edge.i JOIN deg q ON q.chunk_id = edge.chunk_id AND q.i = edge.j),
+s0 AS (SELECT chunk_id, mc_id, y AS class, 1.0::DOUBLE AS score FROM mc WHERE n_lab > 0),
+{"".join(f'''s{k} AS (SELECT chunk_id, mc_id, class, sum(score) AS score FROM (
+  SELECT nrm.chunk_id, nrm.i AS mc_id, class, s * score * {ALPHA}::DOUBLE AS score FROM nrm JOIN s{k - 1} t ON t.chunk_id = nrm.chunk_id AND t.mc_id = nrm.j
+  UNION ALL SELECT chunk_id, mc_id, class, score * {1 - ALPHA}::DOUBLE FROM s0) GROUP BY ALL),
+''' for k in (1, 2, 3))}
+wt AS (SELECT b.chunk_id, pos, b.y, mc.chunk_id AS model_id, mc.y AS class, sum(exp(-sqrt({_d2('x', 'm')}) / {2 * SIGMA * SIGMA}::DOUBLE) * mc.n) AS w
+  FROM b JOIN mc ON mc.y > 0 AND mc.chunk_id BETWEEN b.chunk_id - 3 AND b.chunk_id - 1 GROUP BY ALL),
+sc AS (SELECT chunk_id, pos, y, model_id, class, w / (sum(w) OVER (PARTITION BY chunk_id, pos, model_id) + 1e-12::DOUBLE) AS score FROM wt),
+own AS (SELECT chunk_id, pos, y, model_id, class FROM sc QUALIFY row_number() OVER (PARTITION BY chunk_id, pos, model_id ORDER BY round(score, 9) DESC, class) = 1),
+vs AS (SELECT chunk_id, pos, y, class AS y_hat FROM (SELECT chunk_id, pos, y, class, round(sum(score), 9) AS s FROM sc GROUP BY ALL) QUALIFY row_number() OVER (PARTITION BY chunk_id, pos ORDER BY s DESC, class) = 1),
+vm AS (SELECT chunk_id, pos, y, class AS y_hat FROM (SELECT chunk_id, pos, y, class, count(*) AS s FROM own GROUP BY ALL) QUALIFY row_number() OVER (PARTITION BY chunk_id, pos ORDER BY s DESC, class) = 1),
+cp AS (SELECT chunk_id, i, j, dist FROM (SELECT p.chunk_id, p.mc_id AS i, q.mc_id AS j, round(sqrt({_d2('a', 'b')}), 9) AS dist
+  FROM (SELECT chunk_id, y, mc_id, {am} FROM mc WHERE y > 0) p JOIN (SELECT chunk_id, y, mc_id, {bm} FROM mc WHERE y > 0) q USING (chunk_id, y) WHERE p.mc_id < q.mc_id)
+  QUALIFY row_number() OVER (PARTITION BY chunk_id ORDER BY dist, i, j) = 1),
+nn AS (SELECT model_id, mc_id, count(*) AS nn_seen, count(*) FILTER (my = y_obs) AS nn_hit FROM (
+  SELECT mc.chunk_id AS model_id, mc.mc_id, mc.y AS my, pos, y_obs FROM b JOIN mc ON mc.chunk_id = b.chunk_id - 1 WHERE y_obs > 0
+  QUALIFY row_number() OVER (PARTITION BY pos ORDER BY round({_d2('x', 'm')}, 12), mc_id) = 1) GROUP BY ALL),
+acc AS (SELECT chunk_id, count(*) AS n, avg((y = y_hat)::INT::DOUBLE) AS accuracy FROM vs GROUP BY ALL),
+rs AS (SELECT round(score, 4) AS score, class = y AS positive FROM sc WHERE model_id = chunk_id - 1),
+rp AS (SELECT score AS threshold, sum(p) OVER (ORDER BY score DESC) / (SELECT count(*) FILTER (positive) FROM rs) AS tpr, sum(q) OVER (ORDER BY score DESC) / (SELECT count(*) FILTER (NOT positive) FROM rs) AS fpr
+  FROM (SELECT score, count(*) FILTER (positive) AS p, count(*) FILTER (NOT positive) AS q FROM rs GROUP BY score))
+{select}"""
+
+
+def oracle_sql() -> dict[str, str]:
+    rd = lambda *c: ", ".join(f"round({k} + 0.0, 6) AS {k}" for k in c)
+    rmu = ", ".join(f"round(m{j} + 0.0, 6) AS mu{j}" for j in _X)
+    dist_seed = " + ".join(f"(p.x{j} - q.x{j}) * (p.x{j} - q.x{j})" for j in _X)
+    quota = lambda share: _with(f"""SELECT chunk_id, y_obs, n_lab, base + CASE WHEN row_number() OVER (PARTITION BY chunk_id ORDER BY round(share - floor(share + 1e-9), 9) DESC, y_obs) <= 30 - sum(base) OVER (PARTITION BY chunk_id) THEN 1 ELSE 0 END AS k_c
+      FROM (SELECT *, greatest(floor(share + 1e-9), 1)::BIGINT AS base FROM (SELECT chunk_id, y_obs, count(*) AS n_lab, {share} AS share FROM b WHERE y_obs > 0 GROUP BY chunk_id, y_obs))""")
+    seeds = f"""l AS (SELECT chunk_id, y_obs, pos, {', '.join(f'x{j}' for j in _X)} FROM b WHERE y_obs > 0),
+      f1 AS (SELECT *, 1 AS seq FROM l QUALIFY row_number() OVER (PARTITION BY chunk_id, y_obs ORDER BY {sql_uniform("'seed'", "pos")}, pos) = 1)"""
+    for k in (2, 3):
+        seeds += f""", f{k} AS (SELECT * FROM f{k - 1} UNION ALL SELECT * EXCLUDE (d), {k} FROM (
+          SELECT p.*, min({dist_seed}) AS d FROM l p JOIN f{k - 1} q USING (chunk_id, y_obs) GROUP BY ALL) WHERE d > 0 QUALIFY row_number() OVER (PARTITION BY chunk_id, y_obs ORDER BY round(d, 9) DESC, pos) = 1)"""
+    tail = "pos, y, j, round(v + 0.0, 6) AS v"
+    return {
+        "evolution_stream": f"WITH {S.sql_evolution()} SELECT {tail} FROM evo",
+        "drift_stream": f"WITH {S.sql_drift()} SELECT {tail} FROM (SELECT pos, y, unnest(range(1, 11)) AS j, unnest([{', '.join(f'x{j}' for j in range(1, 11))}]) AS v FROM dri)",
+        "conversation_stream": "SELECT pos, y, unnest(range(1, 5)) AS j, round(unnest([least(length(t) / 2000.0::DOUBLE, 1), least(len(string_split(t, ' ')) / 400.0::DOUBLE, 1), least(turn / 8.0::DOUBLE, 1), CASE WHEN contains(t, '?') THEN 1 ELSE 0 END]) + 0.0, 6) AS v FROM (SELECT row_number() OVER (ORDER BY conv_id, turn) AS pos, turn, coalesce(text, '') AS t, CASE role WHEN 'system' THEN 1 WHEN 'user' THEN 2 ELSE 3 END AS y FROM conversations)",
+        "page_languages": """SELECT row_number() OVER (ORDER BY page_id) AS pos, CASE regexp_extract(html, '<html[^>]*lang="(\\w+)"', 1) WHEN 'en' THEN 1 WHEN 'fr' THEN 2 WHEN 'de' THEN 3 ELSE 4 END AS y FROM pages""",
+        "report_terms_gain": r"""WITH d AS (SELECT doc_id, list_distinct(regexp_split_to_array(lower(text), '[^\p{L}\p{N}]+')) AS ws, toxic AS y FROM documents JOIN labels USING (doc_id)),
+          t AS (SELECT count(*)::DOUBLE AS n, sum(y)::DOUBLE AS pos FROM d), w AS (SELECT word, count(*) AS df, sum(y)::DOUBLE AS hit FROM (SELECT y, unnest(ws) AS word FROM d) WHERE word <> '' GROUP BY word HAVING count(*) >= 10),
+          e AS (SELECT word, df, n, [pos, n - pos, hit, df - hit, pos - hit, n - pos - df + hit] AS v FROM w, t)
+          SELECT word, df, round(h(v[1], v[2]) - df / n * h(v[3], v[4]) - (1 - df / n) * h(v[5], v[6]) + 0.0, 6) AS gain FROM e""".replace("h(v[1], v[2])", _H("v[1]", "v[2]")).replace("h(v[3], v[4])", _H("v[3]", "v[4]")).replace("h(v[5], v[6])", _H("v[5]", "v[6]")),
+        "chunks_lineitem": f"SELECT chunk_id, count(*) AS n, min(pos) AS first, max(pos) AS last, sum(l_orderkey)::BIGINT AS keys FROM (SELECT *, (pos - 1) // 1000 AS chunk_id FROM (SELECT l_orderkey, row_number() OVER (ORDER BY {', '.join(S.LINE_ORDER)}) AS pos FROM lineitem)) GROUP BY chunk_id",
+        "labels_masked": _with("SELECT pos, chunk_id, y, y_obs FROM b"),
+        "chunk_readiness": _with(f"SELECT chunk_id, count(*) AS n, count(*) FILTER (y_obs > 0) AS n_lab, count(*) FILTER (y_obs > 0) * 100.0 >= count(*) * {PERCENT}.0 AS ready FROM b GROUP BY chunk_id"),
+        "two_stream_roles": _with("SELECT chunk_id, CASE WHEN pos % 2 = 0 THEN 'train' ELSE 'test' END AS role, count(*) AS n FROM b GROUP BY ALL"),
+        "schedule_actions": "WITH a AS (SELECT unnest(range(1, 13)) AS arrival), x AS (SELECT arrival, 1 AS o, 'train' AS action, arrival - 1 AS chunk FROM a WHERE arrival > 1 UNION ALL SELECT arrival, 2, 'refine', arrival - 1 FROM a WHERE arrival > 7 UNION ALL SELECT arrival, 3, 'update', arrival - 1 FROM a WHERE arrival > 7 UNION ALL SELECT arrival, 4, 'classify', arrival FROM a WHERE arrival > 6) SELECT arrival, row_number() OVER (PARTITION BY arrival ORDER BY o) - 1 AS seq, action, chunk FROM x",
+        "unlabelled_cap": _with(f"SELECT pos, chunk_id, y_obs FROM b QUALIFY y_obs > 0 OR row_number() OVER (PARTITION BY chunk_id, y_obs > 0 ORDER BY {sql_uniform(chr(39) + 'cap' + chr(39), 'pos')}, pos) <= 50"),
+        "dispersion_by_cluster": _with(f"SELECT chunk_id, cluster_id, n, {rd('dispersion', 'mean_dispersion', 'weight')} FROM dsp"),
+        "dissimilarity_counts": _with("SELECT pos, count(*) OVER (PARTITION BY chunk_id, cluster_id) - count(*) OVER (PARTITION BY chunk_id, cluster_id, y_obs) AS dc FROM b"),
+        "impurity_measures": _with(f"SELECT chunk_id, cluster_id, n, adc, {rd('entropy', 'gini')}, round(adc * entropy + 0.0, 6) AS compound FROM imp"),
+        "penalised_objective": _with("SELECT chunk_id, round(sum(dispersion) + 0.0, 6) AS dispersion, round(sum(dispersion * (1 + adc * entropy)) + 0.0, 6) AS objective FROM dsp JOIN imp USING (chunk_id, cluster_id) GROUP BY chunk_id"),
+        "centroid_update": _with(f"SELECT chunk_id, cluster_id, n, {rmu} FROM cen"),
+        "seed_quota": quota("30.0::DOUBLE * count(*) / sum(count(*)) OVER (PARTITION BY chunk_id)"),
+        "seed_quota_equal": quota("30.0::DOUBLE / count(*) OVER (PARTITION BY chunk_id)"),
+        "farthest_first_seeds": _with("SELECT * FROM (SELECT 1)").rsplit("\n", 1)[0] + f", {seeds} SELECT chunk_id, y_obs, seq, pos FROM f3",
+        "synchronous_sweep": _with(f"SELECT chunk_id, pos, cluster_id FROM (SELECT b.chunk_id, b.pos, cen.cluster_id, round(({_d2('x', 'm')}) * (1 + entropy * (imp.n - coalesce(c, 0))), 9) AS cost FROM b JOIN cen USING (chunk_id) JOIN imp ON imp.chunk_id = cen.chunk_id AND imp.cluster_id = cen.cluster_id LEFT JOIN cnt ON cnt.chunk_id = cen.chunk_id AND cnt.cluster_id = cen.cluster_id AND cnt.y_obs = b.y_obs) QUALIFY row_number() OVER (PARTITION BY pos ORDER BY cost, cluster_id) = 1"),
+        "micro_summaries": _with(f"SELECT chunk_id, mc_id, cluster_id, y, 0 AS group_pred, n, n_lab, {rmu} FROM mc"),
+        "split_bound": _with("SELECT chunk_id, count(*) AS summaries, count(DISTINCT cluster_id) AS clusters, round(count(*) / count(DISTINCT cluster_id) + 0.0, 6) AS ratio FROM mc GROUP BY chunk_id"),
+        "history_window": _with("SELECT target, origin, count(*) AS n, sum(n)::BIGINT AS rows FROM (SELECT chunk_id AS target, 'own' AS origin, n FROM mc UNION ALL SELECT t.chunk_id, 'history', mc.n FROM mc JOIN (SELECT DISTINCT chunk_id FROM mc) t ON mc.chunk_id BETWEEN t.chunk_id - 3 AND t.chunk_id - 1 WHERE n_lab > 0) GROUP BY ALL"),
+        "micro_affinity": _with("SELECT chunk_id, i, j, round(k * n + 0.0, 6) AS w FROM edge"),
+        "micro_affinity_squared": _with("SELECT chunk_id, i, j, round(k2 * n + 0.0, 6) AS w FROM edge"),
+        "point_affinity": _with("SELECT chunk_id, i, j, round(k + 0.0, 6) AS w FROM edge"),
+        "normalised_affinity": _with(f"SELECT chunk_id, i, j, {rd('s')} FROM nrm"),
+        "spread_rounds": _with(f"SELECT chunk_id, mc_id, class, {rd('score')} FROM s3"),
+        "spread_labels": _with("SELECT mc.chunk_id, mc.mc_id, y, CASE WHEN n_lab > 0 THEN y ELSE coalesce(class, 0) END AS label FROM mc LEFT JOIN (SELECT * FROM s3 QUALIFY row_number() OVER (PARTITION BY chunk_id, mc_id ORDER BY round(score, 9) DESC, class) = 1) z ON z.chunk_id = mc.chunk_id AND z.mc_id = mc.mc_id"),
+        "score_single": _with(f"SELECT pos, model_id, class, {rd('score')} FROM sc WHERE model_id = chunk_id - 1"),
+        "classify_sum": _with("SELECT * FROM vs"),
+        "classify_majority": _with("SELECT * FROM vm"),
+        "evolved_classes": _with("SELECT DISTINCT chunk_id, y AS class FROM mc WHERE n_lab > 0 AND chunk_id > 0 AND NOT EXISTS (SELECT 1 FROM mc o WHERE o.n_lab > 0 AND o.y = mc.y AND o.chunk_id BETWEEN mc.chunk_id - 3 AND mc.chunk_id - 1)"),
+        "closest_pair": _with(f"SELECT chunk_id, i, j, {rd('dist')} FROM cp"),
+        "merge_summaries": _with("SELECT chunk_id, CASE WHEN mc_id = j THEN i ELSE mc_id END AS mc_id, max(y) AS y, sum(n)::BIGINT AS n, sum(n_lab)::BIGINT AS n_lab, " + ", ".join(f"round(sum(m{j} * n) / sum(n) + 0.0, 6) AS mu{j}" for j in _X) + " FROM mc LEFT JOIN cp USING (chunk_id) GROUP BY chunk_id, CASE WHEN mc_id = j THEN i ELSE mc_id END"),
+        "nn_accuracy": _with("SELECT * FROM nn"),
+        "delete_poor": _with("SELECT mc.chunk_id, mc.mc_id, y FROM mc LEFT JOIN nn ON nn.model_id = mc.chunk_id AND nn.mc_id = mc.mc_id WHERE nn_seen IS NULL OR nn_hit >= nn_seen * 0.7"),
+        "model_ranking": _with("SELECT chunk_id, model_id, round(a + 0.0, 6) AS accuracy, row_number() OVER (PARTITION BY chunk_id ORDER BY round(a, 9) DESC, model_id DESC) <= 2 AS kept FROM (SELECT own.chunk_id, model_id, avg((own.y = class)::INT::DOUBLE) AS a FROM own JOIN b USING (chunk_id, pos) WHERE y_obs > 0 GROUP BY ALL)"),
+        "majority_class": _with("SELECT b.chunk_id, pos, y, m.y_obs AS y_hat FROM b JOIN (SELECT chunk_id, y_obs FROM (SELECT chunk_id, y_obs, count(*) AS c FROM b WHERE y_obs > 0 GROUP BY ALL) QUALIFY row_number() OVER (PARTITION BY chunk_id ORDER BY c DESC, y_obs) = 1) m ON m.chunk_id = b.chunk_id - 1"),
+        "nearest_labelled": _with("SELECT p.chunk_id, p.pos, p.y, q.y_obs AS y_hat FROM b p JOIN b q ON q.chunk_id = p.chunk_id - 1 AND q.y_obs > 0 QUALIFY row_number() OVER (PARTITION BY p.pos ORDER BY round(" + dist_seed + ", 12), q.pos) = 1"),
+        "horizon_frames": "SELECT tick, frame, row_number() OVER (PARTITION BY frame ORDER BY tick DESC) <= 3 AS kept FROM (SELECT tick, max(e) AS frame FROM (SELECT unnest(range(1, 101)) AS tick) t JOIN (SELECT unnest(range(0, 20)) AS e) x ON tick % (2 ** e)::BIGINT = 0 GROUP BY tick)",
+        "chunk_accuracy": _with("SELECT chunk_id, n, round(accuracy + 0.0, 6) AS accuracy, round(1 - accuracy + 0.0, 6) AS error FROM acc"),
+        "cumulative_accuracy": _with("SELECT chunk_id, round(sum(accuracy * n) OVER (ORDER BY chunk_id) / sum(n) OVER (ORDER BY chunk_id) + 0.0, 6) AS cumulative FROM acc"),
+        "sliding_accuracy": _with("SELECT chunk_id, round(avg(accuracy) OVER (ORDER BY chunk_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) + 0.0, 6) AS sliding FROM acc"),
+        "confusion": _with("SELECT y, y_hat, count(*) AS n FROM vs GROUP BY ALL"),
+        "recall_by_class": _with("SELECT y, count(*) AS n, round(avg((y = y_hat)::INT::DOUBLE) + 0.0, 6) AS recall FROM vs GROUP BY y"),
+        "purity": _with("SELECT chunk_id, round(sum(top) / sum(n) + 0.0, 6) AS purity FROM (SELECT chunk_id, cluster_id, max(c) AS top, sum(c) AS n FROM (SELECT chunk_id, cluster_id, y, count(*) AS c FROM b GROUP BY ALL) GROUP BY ALL) GROUP BY chunk_id"),
+        "footprint": _with(f"SELECT chunk_id, count(*) * {8 * DIMS + 40} AS bytes FROM mc GROUP BY chunk_id"),
+        "roc_points": _with(f"SELECT {rd('threshold', 'tpr', 'fpr')} FROM rp"),
+        "auc": _with("SELECT round(sum((fpr - pf) * (tpr + pt) / 2) + 0.0, 6) AS auc FROM (SELECT *, lag(fpr, 1, 0) OVER (ORDER BY threshold DESC) AS pf, lag(tpr, 1, 0) OVER (ORDER BY threshold DESC) AS pt FROM rp)"),
+        "labelling_cost": "SELECT stream, percent::DOUBLE AS percent, sec::DOUBLE AS sec, (1000 * percent / 100 * sec)::DOUBLE AS cost FROM (VALUES ('intrusion', 10, 1), ('intrusion', 100, 1), ('report', 10, 60), ('report', 100, 60)) v(stream, percent, sec)",
+        "improvement_bound": "SELECT gamma::DOUBLE AS gamma, members, round(1 / (1 + gamma::DOUBLE * gamma * (members - 1)), 6) AS bound, round(0.2::DOUBLE * (1 + gamma::DOUBLE * gamma * (members - 1)) / members, 6) AS error FROM (VALUES (0.5, 10), (0.5, 2), (0.0, 6), (0.1, 6), (1.0, 6)) v(gamma, members)",
+        "injection_correlation": _with("SELECT grp, round(pairs + 0.0, 6) AS pairs, round(mean + 0.0, 6) AS mean FROM (SELECT p.chunk_id % 3 AS grp, avg((p.accuracy + q.accuracy) / 2) AS pairs FROM acc p JOIN acc q ON p.chunk_id % 3 = q.chunk_id % 3 AND p.chunk_id <> q.chunk_id GROUP BY 1) JOIN (SELECT chunk_id % 3 AS grp, avg(accuracy) AS mean FROM acc GROUP BY 1) USING (grp)"),
+    }
+
+
+def _H(a: str, b: str) -> str:
+    return f"(CASE WHEN {a} <= 0 OR {b} <= 0 THEN 0 ELSE -({a} / ({a} + {b})) * log2({a} / ({a} + {b})) - ({b} / ({a} + {b})) * log2({b} / ({a} + {b})) END)"

@@ -31,8 +31,9 @@ MOST_ENTRIES = 1 << 20
 LEAST_COUNT = 2
 #: Tokens with at least 1/2^20 of all occurrences, so at most 2^20 tokens, are scored where the text is; rarer ones by a join.
 FREQUENT = 1 << 20
-#: N-grams that a task gathers before it passes their counts on.
-HELD = 4 << 20
+#: N-grams that a task gathers before it passes their counts on, and text that is worked on at a time.
+HELD = 2 << 20
+CHUNK = 1 << 20
 
 _FOLD = LOWER.copy()
 _FOLD[SPACE] = 32
@@ -139,7 +140,7 @@ def gram_counts(docs: DataFrame, text_col: str = "text", depth: int = DEPTH) ->
 
         for b in batches:
             data, off = utf8_buffer(b.column(0))
-            for i, j in row_slices(off):
+            for i, j in row_slices(off, CHUNK):
                 key, _ = grams(*coded(data[off[i] : off[j]], off[i : j + 1] - off[i], depth), depth)
                 key.sort()
                 new = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
@@ -176,12 +177,12 @@ class ContextTree:
 
     def __init__(self, levels: list[tuple[np.ndarray, np.ndarray]]):
         self.depth = len(levels) - 1
-        nodes = [self._nodes(g.astype(np.uint64), n) for g, n in levels]
-        self.keys = [k for k, _, _ in nodes]
-        self.weight, self.own, self.rest = ([None] * len(nodes) for _ in range(3))
+        self.keys: list = [None] * len(levels)
+        self.weight, self.own, self.rest = ([None] * len(levels) for _ in range(3))
         below = None
         for d in range(self.depth, -1, -1):
-            key, n0, n1 = nodes[d]
+            key, n0, n1 = self._nodes(levels[d][0].astype(np.uint64), levels[d][1])
+            self.keys[d] = key
             kt = log_kt(n0, n1)
             self.own[d] = ((n1 + 0.5) / (n0 + n1 + 1.0)).astype(np.float32)
             if below is None:
@@ -208,13 +209,13 @@ class ContextTree:
         """Sorted node keys (context, then the byte's bits so far behind a one) with counts of zeros and ones."""
         parts = []
         context, byte = gram >> U(8) << U(8), gram & U(255)
-        for k in range(8):
-            parts.append((context | (U(1 << k) | (byte >> U(8 - k))), (byte >> U(7 - k)) & U(1)))
-        key, bit = (np.concatenate([p[i] for p in parts]) for i in (0, 1))
-        key, at = np.unique(key, return_inverse=True)
-        w = np.tile(n, 8)
-        one = np.bincount(at, w * bit, len(key))
-        return key, (np.bincount(at, w, len(key)) - one).astype(np.int64), one.astype(np.int64)
+        for k in range(8):  # nodes of different k are different
+            key, at = np.unique(context | (U(1 << k) | (byte >> U(8 - k))), return_inverse=True)
+            one = np.bincount(at, n * ((byte >> U(7 - k)) & U(1)).astype(np.int64), len(key)).astype(np.int64)
+            parts.append((key, np.bincount(at, n, len(key)).astype(np.int64) - one, one))
+        key = np.concatenate([p[0] for p in parts])
+        order = np.argsort(key, kind="stable")
+        return key[order], *(np.concatenate([p[i] for p in parts])[order] for i in (1, 2))
 
     @staticmethod
     def _parent(key: np.ndarray, depth: int) -> np.ndarray:
@@ -284,7 +285,7 @@ def token_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
     def count(batches):
         for b in batches:
             data, off = utf8_buffer(b.column(0))
-            for i, j in row_slices(off, 16 << 20):
+            for i, j in row_slices(off, 8 << 20):
                 part = LOWER[data[off[i] : off[j]]]
                 s, e, _ = word_spans(part, off[i : j + 1] - off[i], NONSPACE)
                 h, n = np.unique(span_hashes(part, s, e), return_counts=True) if len(s) else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
@@ -323,7 +324,7 @@ def score(docs: DataFrame, training: DataFrame, id_col: str = "doc_id", text_col
         frequent = Lookup(keys, logs)
         for b in batches:
             data, off = utf8_buffer(b.column(1))
-            for i, j in row_slices(off):
+            for i, j in row_slices(off, CHUNK):
                 part, o = data[off[i] : off[j]], off[i : j + 1] - off[i]
                 low = LOWER[part]
                 s, e, first = word_spans(low, o, NONSPACE)

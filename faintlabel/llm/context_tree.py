@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from .common import LOWER, NONSPACE, SPACE, checkpointed, crc_mod, row_slices, span_hashes, utf8_buffer, word_spans
 
 DEPTH = 5
-MOST_ENTRIES = 1 << 20
+MOST_ENTRIES = 1 << 19
 #: Contexts seen less often are not kept.
 LEAST_COUNT = 2
 #: Tokens with at least 1/2^20 of all occurrences, so at most 2^20 tokens, are scored where the text is; rarer ones by a join.

@@ -298,9 +298,7 @@ def refine(models: list[Model], new: Model) -> tuple[list[Model], set[int]]:
         for k in add:
             if len(m.n) >= m.target:
                 smaller = merge_closest(m)
-                if len(smaller.n) == len(m.n):
-                    m = replace(m, target=m.target + 1)
-                m = smaller
+                m = replace(m, target=m.target + 1) if len(smaller.n) == len(m.n) else smaller
             one = {f: np.concatenate([getattr(m, f), getattr(new, f)[k : k + 1]]) for f in ("n", "n_lab", "y", "mu")}
             zero = np.zeros(1, int)
             m = replace(m, **one, seen=np.concatenate([m.seen, zero]), hit=np.concatenate([m.hit, zero]))

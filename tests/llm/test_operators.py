@@ -200,11 +200,11 @@ def test_mixing(spark):
     assert 0.8 * total <= used <= total
     import duckdb
 
-    pdf = df.drop("rest").toPandas()
+    pdf = df.drop("rest").toArrow()
     sql = mixing.oracle_sql(plan, "pdf", "doc_id, lang, source")
     want = sorted(map(str, duckdb.sql(sql).fetchall()))
     assert sorted(str(tuple(r)) for r in got.select("doc_id", "lang", "source", "epoch", "mix_key").collect()) == want
-    assert mixing.mix(df.limit(0), plan).count() == 0 and len(pdf)
+    assert mixing.mix(df.limit(0), plan).count() == 0 and pdf.num_rows
 
 
 def test_token_edits():

@@ -52,7 +52,7 @@ def utf8_buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data, off - off[0]
 
 
-def row_slices(off: np.ndarray, max_bytes: int = 4 << 20):
+def row_slices(off: np.ndarray, max_bytes: int = 1 << 20):
     """Ranges of rows of at most max_bytes together (or one row)."""
     i, n = 0, len(off) - 1
     while i < n:

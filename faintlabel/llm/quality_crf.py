@@ -20,7 +20,7 @@ from .common import NONSPACE, byte_class, crc_mod, row_slices, span_hashes, utf8
 from .labelled import Logistic, sample
 
 #: Most labelled documents of either label that the field is fitted on.
-SAMPLE_GOOD, SAMPLE_BAD = 3000, 3000
+SAMPLE_GOOD, SAMPLE_BAD = 1500, 1500
 THRESHOLD = 0.3
 BINS = 8
 ROUNDS = 150
@@ -96,9 +96,9 @@ class LineField:
         inner = np.setdiff1d(np.arange(len(x)), first[:-1])
         moment = [np.zeros_like(self.w), np.zeros_like(self.w), np.zeros((2, 2)), np.zeros((2, 2))]
         for r in range(1, ROUNDS + 1):
-            u = z @ self.w
+            u = (z @ self.w.astype(np.float32)).astype(float)
             p, fore, back = self._marginals(u, first)
-            gw = z.T @ (weight * (y - p)) - 1e-4 * self.w
+            gw = (weight * (y - p)).astype(np.float32) @ z - 1e-4 * self.w
             gt = -1e-2 * self.t
             if len(inner):
                 a, b = fore[inner - 1] + u[inner - 1], u[inner] + back[inner]
@@ -115,15 +115,15 @@ class LineField:
         self.fit = Logistic(self._summary(x, first, size), label.astype(float), ridge=1e-3)
 
     def _evidence(self, x: np.ndarray, first: np.ndarray) -> np.ndarray:
-        z = np.clip((x - self.mean) / self.scale, -4, 4)
+        z = np.clip((x - self.mean) / self.scale, -4, 4).astype(np.float32)
         before, after = np.zeros_like(z), np.zeros_like(z)
         before[1:], after[:-1] = z[:-1], z[1:]
         before[first[:-1]] = 0
         after[first[1:] - 1] = 0
         own = [np.eye(len(e) + 1, dtype=np.float32)[np.searchsorted(e, x[:, k], "right")] for k, e in enumerate(self.edges)]
-        edge = np.zeros((len(x), 2))
+        edge = np.zeros((len(x), 2), np.float32)
         edge[first[:-1], 0] = edge[first[1:] - 1, 1] = 1
-        return np.concatenate([z, *own, before, after, edge, np.ones((len(x), 1))], axis=1)
+        return np.concatenate([z, *own, before, after, edge, np.ones((len(x), 1), np.float32)], axis=1)
 
     def _step(self, m: np.ndarray, t: np.ndarray) -> np.ndarray:
         return np.logaddexp(t[1, 1] + m, t[0, 1]) - np.logaddexp(t[1, 0] + m, t[0, 0])
@@ -144,7 +144,7 @@ class LineField:
         return 1 / (1 + np.exp(-np.clip(fore + u + back, -30, 30))), fore, back
 
     def _summary(self, x: np.ndarray, first: np.ndarray, size: np.ndarray) -> np.ndarray:
-        u = self._evidence(x, first) @ self.w
+        u = (self._evidence(x, first) @ self.w.astype(np.float32)).astype(float)
         p, _, _ = self._marginals(u, first)
         w = size + 1
         total = np.add.reduceat(w, first[:-1])

@@ -8,10 +8,12 @@ probability of a node depends on its two counts only, so training is counting:
 n-gram counts of all training text are summed in Spark, and the weights follow
 bottom-up from them.
 
-The model that is broadcast has a fixed bound: of each depth it keeps the most
-frequent contexts, at most MOST_ENTRIES (context, byte) pairs. What a node's
-children left out is mixed in as one more child, so nothing is lost from the
-counts. Counting itself has no bound.
+The model grows with the corpus and leaves no context out: it stays a table of
+counts. Trees below one context of SPLIT bytes don't depend on each other, so
+they are built where the counts are, many to a task; only the depths above, whose
+size the alphabet bounds, come together in the driver and are broadcast. Texts
+are scored in pieces: the distinct n-grams of a piece go to the trees that know
+them, and their values come back to the piece. All that moves is sorted and packed.
 """
 
 from __future__ import annotations
@@ -20,15 +22,21 @@ import math
 
 import numpy as np
 import pyarrow as pa
+import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import LOWER, NONSPACE, SPACE, checkpointed, crc_mod, row_slices, span_hashes, utf8_buffer, word_spans
 
 DEPTH = 5
-MOST_ENTRIES = 1 << 19
-#: Contexts seen less often are not kept.
-LEAST_COUNT = 2
+#: Depths above this one are broadcast: at most 256^2 contexts of two bytes, whatever the corpus.
+SPLIT = 3
+#: N-grams of the model that one group of trees holds on average, and n-grams of pieces that it looks up at a time.
+GROUP = 1 << 16
+ASKED = 1 << 18
+#: Bytes of text whose distinct n-grams are looked up together.
+PIECE = 8 << 20
 #: Tokens with at least 1/2^20 of all occurrences, so at most 2^20 tokens, are scored where the text is; rarer ones by a join.
 FREQUENT = 1 << 20
 #: N-grams that a task gathers before it passes their counts on, and text that is worked on at a time.
@@ -39,6 +47,8 @@ _FOLD = LOWER.copy()
 _FOLD[SPACE] = 32
 _FOLD[0] = 1
 U = np.uint64
+_TEXT = pa.struct([("symbols", pa.binary()), ("sizes", pa.binary())])
+_ASKED = pa.list_(pa.struct([("group", pa.int64()), ("grams", pa.binary())]))
 
 
 class Lookup:
@@ -173,40 +183,27 @@ def log_kt(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 class ContextTree:
-    """levels[d]: (gram, n) of the kept contexts of d bytes, with all bytes that follow them."""
-
-    def __init__(self, levels: list[tuple[np.ndarray, np.ndarray]]):
-        self.depth = len(levels) - 1
-        self.keys: list = [None] * len(levels)
-        self.weight, self.own, self.rest = ([None] * len(levels) for _ in range(3))
-        below = None
-        for d in range(self.depth, -1, -1):
-            key, n0, n1 = self._nodes(levels[d][0].astype(np.uint64), levels[d][1])
-            self.keys[d] = key
+    """The nodes of depths low to high. Those of depth `high` are given: sorted keys, counts of zeros and ones, and the
+    log product of their children's weighted probabilities (none for leaves)."""
+
+    def __init__(self, low: int, high: int, key: np.ndarray, n0: np.ndarray, n1: np.ndarray, split: np.ndarray | None = None):
+        self.levels: list[tuple] = []
+        for d in range(high, low - 1, -1):
             kt = log_kt(n0, n1)
-            self.own[d] = ((n1 + 0.5) / (n0 + n1 + 1.0)).astype(np.float32)
-            if below is None:
-                weighted, self.weight[d], self.rest[d] = kt, np.ones(len(key), np.float32), np.full(len(key), 0.5, np.float32)
-            else:
-                ck, c0, c1, cw = below
-                up = np.searchsorted(key, self._parent(ck, d + 1))
-                r0 = n0 - np.bincount(up, c0, len(key)).astype(np.int64)
-                r1 = n1 - np.bincount(up, c1, len(key)).astype(np.int64)
-                split = np.bincount(up, cw, len(key)) + log_kt(r0, r1)
-                weighted = np.logaddexp(kt, split) - math.log(2)
-                self.weight[d] = np.exp(kt - math.log(2) - weighted).astype(np.float32)
-                self.rest[d] = ((r1 + 0.5) / (r0 + r1 + 1.0)).astype(np.float32)
-            below = (key, n0, n1, weighted)
-        self.known = levels[-1][0].astype(np.uint64)
-        self.value = self._log10(self.known).astype(np.float32)
-        self.table: Lookup | None = None
-
-    def __getstate__(self):
-        return self.__dict__ | {"table": None}
+            half = 0.0 if split is None else math.log(2)
+            weighted = kt if split is None else np.logaddexp(kt, split) - half
+            self.levels.insert(0, (d, key, np.exp(kt - half - weighted).astype(np.float32), ((n1 + 0.5) / (n0 + n1 + 1.0)).astype(np.float32)))
+            #: What the depth above `low` needs of the nodes below it.
+            key, n0, n1, split = self.above = self._summed(key & U((1 << 8 * d) - 1), n0, n1, weighted) if d else (key, n0, n1, weighted)
 
     @staticmethod
-    def _nodes(gram: np.ndarray, n: np.ndarray):
-        """Sorted node keys (context, then the byte's bits so far behind a one) with counts of zeros and ones."""
+    def _summed(key: np.ndarray, n0: np.ndarray, n1: np.ndarray, weighted: np.ndarray):
+        key, at = np.unique(key, return_inverse=True)
+        return key, *(np.bincount(at, n, len(key)).astype(np.int64) for n in (n0, n1)), np.bincount(at, weighted, len(key))
+
+    @classmethod
+    def of_grams(cls, low: int, high: int, gram: np.ndarray, n: np.ndarray) -> ContextTree:
+        """From distinct n-grams and their counts. A node's key is its context, then the byte's bits so far behind a one."""
         parts = []
         context, byte = gram >> U(8) << U(8), gram & U(255)
         for k in range(8):  # nodes of different k are different
@@ -215,68 +212,102 @@ class ContextTree:
             parts.append((key, np.bincount(at, n, len(key)).astype(np.int64) - one, one))
         key = np.concatenate([p[0] for p in parts])
         order = np.argsort(key, kind="stable")
-        return key[order], *(np.concatenate([p[i] for p in parts])[order] for i in (1, 2))
+        return cls(low, high, key[order], *(np.concatenate([p[i] for p in parts])[order] for i in (1, 2)))
 
-    @staticmethod
-    def _parent(key: np.ndarray, depth: int) -> np.ndarray:
-        return key & U((1 << (8 * depth)) - 1)
-
-    def _log10(self, gram: np.ndarray) -> np.ndarray:
-        """log10 P(last byte | bytes before it)."""
-        out = np.zeros(len(gram))
-        byte = gram & U(255)
-        for k in range(8):
-            bits, bit = U(1 << k) | (byte >> U(8 - k)), (byte >> U(7 - k)) & U(1)
-            p, left = np.zeros(len(gram)), np.ones(len(gram))
-            rest = np.full(len(gram), 0.5)
-            live = np.arange(len(gram))
-            for d in range(self.depth + 1):
-                want = ((gram[live] >> U(8) << U(8)) & U((1 << (8 * (d + 1))) - 1)) | bits[live]
-                keys = self.keys[d]
-                at = np.searchsorted(keys, want)
-                at[at == len(keys)] = 0
-                there = keys[at] == want if len(keys) else np.zeros(len(want), bool)
-                live, at = live[there], at[there]
-                p[live] += left[live] * self.weight[d][at] * self.own[d][at]
-                left[live] *= 1.0 - self.weight[d][at]
-                rest[live] = self.rest[d][at]
-            p += left * rest
-            out += np.log10(np.where(bit == 1, p, 1 - p))
-        return out
-
-    def scores(self, data: np.ndarray, off: np.ndarray) -> np.ndarray:
-        """log10 probability of each row."""
-        if self.table is None:
-            self.table = Lookup(self.known, self.value)
-        key, size = grams(*coded(data, off, self.depth), self.depth)
-        got, hit = self.table(key, np.float32(0))
-        miss = np.flatnonzero(~hit)
-        if len(miss):
-            new, at = np.unique(key[miss], return_inverse=True)
-            got[miss] = self._log10(new)[at]
-        begin = np.concatenate([[0], np.cumsum(size)[:-1]])
-        return np.add.reduceat(got.astype(np.float64), begin) if len(begin) else np.zeros(0)
-
-
-def train(docs: DataFrame, text_col: str = "text", depth: int = DEPTH, most: int = MOST_ENTRIES, least: int = LEAST_COUNT) -> ContextTree:
-    """Counts all of docs; brings at most `most` entries a depth to the driver."""
-    table = checkpointed(gram_counts(docs, text_col, depth))
-    levels, floor = [], least
-    for d in range(depth + 1):
-        mask = (1 << (8 * (d + 1))) - 1
-        level = table if d == depth else table.groupBy(F.col("gram").bitwiseAND(F.lit(mask)).alias("gram")).agg(F.sum("n").alias("n"))
-        context = level.groupBy(F.shiftright("gram", 8).alias("context")).agg(F.sum("n").alias("total"), F.count("*").alias("entries"))
-        context = checkpointed(context.where(F.col("total") >= floor))
-        sizes = context.groupBy(F.floor(F.log2("total")).cast("int").alias("k")).agg(F.sum("entries").alias("e")).orderBy(F.desc("k")).collect()  # at most 64 rows
-        run = 0
-        for r in sizes:
-            run += r.e
-            if run > most:
-                floor = max(floor, 2 << r.k)
-                break
-        kept = level.join(context.where(F.col("total") >= floor), F.shiftright("gram", 8) == F.col("context")).select("gram", "n").orderBy("gram").toArrow()
-        levels.append((np.asarray(kept.column(0)).astype(np.int64), np.asarray(kept.column(1)).astype(np.int64)))
-    return ContextTree(levels)
+
+def log10_values(trees: list[ContextTree], gram: np.ndarray) -> np.ndarray:
+    """log10 P(last byte | bytes before it), by trees that follow each other in depth."""
+    out = np.zeros(len(gram))
+    byte = gram & U(255)
+    levels = [x for t in trees for x in t.levels]
+    for k in range(8):
+        bits, bit = U(1 << k) | (byte >> U(8 - k)), (byte >> U(7 - k)) & U(1)
+        p, left = np.zeros(len(gram)), np.ones(len(gram))
+        live = np.arange(len(gram))
+        for d, keys, weight, own in levels:
+            want = ((gram[live] >> U(8) << U(8)) & U((1 << (8 * (d + 1))) - 1)) | bits[live]
+            at = np.searchsorted(keys, want)
+            at[at == len(keys)] = 0
+            there = keys[at] == want if len(keys) else np.zeros(len(want), bool)
+            live, at = live[there], at[there]
+            p[live] += left[live] * weight[at] * own[at]
+            left[live] *= 1.0 - weight[at]
+        p += left * 0.5  # a context never seen has even odds
+        out += np.log10(np.where(bit == 1, p, 1 - p))
+    return out
+
+
+def _group(gram, split: int, groups: int):
+    """The group of trees that knows an n-gram: by a hash of the `split` bytes before its last one. For columns and arrays."""
+    if isinstance(gram, np.ndarray):
+        context = (gram >> U(8)) & U((1 << 8 * split) - 1)
+        return ((context * U(2654435761)) >> U(16)) % U(groups)
+    context = F.shiftrightunsigned(gram, 8).bitwiseAND(F.lit((1 << 8 * split) - 1).cast("long"))
+    return F.shiftrightunsigned(context * F.lit(2654435761), 16) % F.lit(groups)
+
+
+def _pack(a: np.ndarray) -> bytes:
+    return zstandard.ZstdCompressor(level=1).compress(a.tobytes())
+
+
+def _unpack(b: bytes, kind) -> np.ndarray:
+    return np.frombuffer(zstandard.ZstdDecompressor().decompress(b), kind)
+
+
+def _pack_sorted(a: np.ndarray) -> bytes:
+    """Steps between sorted values, all their lowest bytes first, then the next ones."""
+    step = np.diff(a, prepend=U(0))
+    return _pack(np.ascontiguousarray(step.view(np.uint8).reshape(-1, 8).T))
+
+
+def _unpack_sorted(b: bytes) -> np.ndarray:
+    return np.cumsum(np.ascontiguousarray(_unpack(b, np.uint8).reshape(8, -1).T).view(np.uint64).ravel(), dtype=np.uint64)
+
+
+def packed_model(counts: DataFrame, split: int, groups: int, depth: int) -> DataFrame:
+    """(group, grams, ns, above): one row per group of trees, with what the depth above needs of it."""
+
+    def pack(key, part):
+        gram, n = np.asarray(part["gram"]).astype(np.int64, copy=False).view(np.uint64), np.asarray(part["n"]).astype(np.int64, copy=False)
+        order = np.argsort(gram)
+        gram, n = gram[order], n[order]
+        node, n0, n1, weighted = ContextTree.of_grams(split, depth, gram, n).above
+        rows = [{"node": k, "n0": a, "n1": b, "weighted": w} for k, a, b, w in zip(node.view(np.int64).tolist(), n0.tolist(), n1.tolist(), weighted.tolist(), strict=True)]
+        return pa.Table.from_pylist([{"group": key[0].as_py(), "grams": _pack_sorted(gram), "ns": _pack(n), "above": rows}], pa.schema([("group", pa.int64()), ("grams", pa.binary()), ("ns", pa.binary()), ("above", pa.list_(pa.struct([("node", pa.int64()), ("n0", pa.int64()), ("n1", pa.int64()), ("weighted", pa.float64())])))]))
+
+    each = counts.select(_group(F.col("gram"), split, groups).alias("group"), "gram", "n").groupBy("group")
+    return checkpointed(each.applyInArrow(pack, "group long, grams binary, ns binary, above array<struct<node: long, n0: long, n1: long, weighted: double>>"))
+
+
+def top_tree(model: DataFrame, split: int) -> ContextTree:
+    """The depths above SPLIT, from the weighted probabilities of all trees below."""
+    nodes = model.select(F.explode("above").alias("a")).select("a.*")
+    got = nodes.groupBy("node").agg(*(F.sum(c).alias(c) for c in ("n0", "n1", "weighted"))).toArrow()
+    node, n0, n1 = (np.asarray(got[c]).astype(np.int64) for c in ("node", "n0", "n1"))
+    order = np.argsort(node.view(np.uint64))
+    return ContextTree(0, split - 1, node.view(np.uint64)[order], n0[order], n1[order], np.asarray(got["weighted"])[order])
+
+
+def gram_values(asked: DataFrame, model: DataFrame, split: int, depth: int) -> DataFrame:
+    """(piece, group, found): for asked's rows (piece, group, grams) the log10 probabilities of their n-grams, in their order."""
+    shared = model.sparkSession.sparkContext.broadcast(top_tree(model, split))
+
+    def value(known, wanted):
+        none = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        gram, n = (_unpack_sorted(known["grams"][0].as_py()), _unpack(known["ns"][0].as_py(), np.int64)) if len(known) else none
+        trees = [shared.value, ContextTree.of_grams(split, depth, gram, n)] if len(wanted) else []
+        found, held = [], []
+        for i, b in enumerate(wanted["grams"]):
+            held.append(_unpack_sorted(b.as_py()))
+            if i == len(wanted) - 1 or sum(map(len, held)) > ASKED:
+                one, at = np.unique(np.concatenate(held), return_inverse=True)
+                got = log10_values(trees, one).astype(np.float32)[at]
+                found += [_pack(x) for x in np.split(got, np.cumsum([len(h) for h in held])[:-1])]
+                held = []
+        return pa.table({"piece": wanted["piece"], "group": wanted["group"], "found": pa.array(found, pa.binary())})
+
+    each = asked.select("group", "piece", "grams").groupBy("group")
+    return model.select("group", "grams", "ns").groupBy("group").cogroup(each).applyInArrow(value, "piece long, group long, found binary")
 
 
 def token_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
@@ -294,7 +325,7 @@ def token_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
     return docs.select(text_col).mapInArrow(count, "token long, n long").groupBy("token").agg(F.sum("n").alias("n"))
 
 
-def score(docs: DataFrame, training: DataFrame, id_col: str = "doc_id", text_col: str = "text", depth: int = DEPTH, most: int = MOST_ENTRIES, least: int = LEAST_COUNT) -> DataFrame:
+def score(docs: DataFrame, training: DataFrame, id_col: str = "doc_id", text_col: str = "text", depth: int = DEPTH, least: int = 1) -> DataFrame:
     """(id, n_tokens, n_known, train_tokens, base_score, score): one row per row of docs, by models learnt from `training`.
 
     score is the context tree's log10 probability of the text's words, single
@@ -302,10 +333,15 @@ def score(docs: DataFrame, training: DataFrame, id_col: str = "doc_id", text_col
     words and the end. Null texts are empty: one end token. Repeated rows and
     null ids are rows of their own; an empty training table gives the models'
     priors (every bit 1/2; no known tokens, and a base score of 0 as there is
-    no token to choose from).
+    no token to choose from). All contexts take part, so `least` can only be 1.
     """
+    if least != 1:
+        raise ValueError("contexts are not left out by their count")
     spark = docs.sparkSession
-    tree = train(training, text_col, depth, most, least)
+    split = min(SPLIT, depth)
+    model = checkpointed(gram_counts(training, text_col, depth))
+    groups = 1 + model.count() // GROUP
+    model = packed_model(model, split, groups, depth)
     counts = checkpointed(token_counts(training, text_col))
     ends = training.count()
     n, v = (x or 0 for x in counts.agg(F.sum("n"), F.count("*")).first())
@@ -316,36 +352,80 @@ def score(docs: DataFrame, training: DataFrame, id_col: str = "doc_id", text_col
     top = common.toArrow() if n else None
     keys = np.asarray(top.column(0)).astype(np.int64).view(np.uint64) if top else np.zeros(0, np.uint64)
     logs = np.log10((np.asarray(top.column(1)) + 0.5) / scale) if top else np.zeros(0)
-    shared = spark.sparkContext.broadcast((tree, keys, logs))
+    shared = spark.sparkContext.broadcast((keys, logs))
     end_log = math.log10((ends + 0.5) / scale)
 
+    def by_group(gram: np.ndarray):
+        """Sorted n-grams group by group, and the groups with where each begins."""
+        group = _group(gram, split, groups).astype(np.int64)
+        order = np.argsort(group, kind="stable")
+        names, begin = np.unique(group[order], return_index=True)
+        return gram[order], names, begin
+
+    def distinct(gram: np.ndarray) -> np.ndarray:
+        gram.sort()
+        return gram[np.concatenate([[True], gram[1:] != gram[:-1]])]
+
     def scan(batches):
-        tree, keys, logs = shared.value
-        frequent = Lookup(keys, logs)
+        frequent = Lookup(*shared.value)
+        row = TaskContext.get().partitionId() << 33
         for b in batches:
             data, off = utf8_buffer(b.column(1))
-            for i, j in row_slices(off, CHUNK):
-                part, o = data[off[i] : off[j]], off[i : j + 1] - off[i]
-                low = LOWER[part]
-                s, e, first = word_spans(low, o, NONSPACE)
-                h = span_hashes(low, s, e) if len(s) else np.zeros(0, np.uint64)
-                got, hit = frequent(h, 0.0)
-                run = np.concatenate([[0.0], np.cumsum(got)])
-                seen = np.concatenate([[0], np.cumsum(hit)])
-                rest = h[~hit].view(np.int64)
-                bounds = np.concatenate([[0], np.cumsum(~hit)])[first]
-                yield pa.RecordBatch.from_arrays(
-                    [b.column(0).slice(i, j - i), pa.array(np.diff(first) + 1), pa.array(np.diff(seen[first])), pa.array(np.diff(run[first])), pa.array(tree.scores(part, o)), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(rest))],
-                    names=["id", "n_tokens", "known", "base", "score", "rest"],
-                )
+            for top, end in row_slices(off, PIECE):
+                seen_grams, symbols, begins = [], [], []
+                for i, j in row_slices(off[top : end + 1], CHUNK):
+                    i, j = i + top, j + top
+                    part, o = data[off[i] : off[j]], off[i : j + 1] - off[i]
+                    code, begin = coded(part, o, depth)
+                    symbols.append(code)
+                    begins.append(np.diff(begin))
+                    seen_grams.append(distinct(grams(code, begin, depth)[0]))
+                    low = LOWER[part]
+                    s, e, first = word_spans(low, o, NONSPACE)
+                    h = span_hashes(low, s, e) if len(s) else np.zeros(0, np.uint64)
+                    got, hit = frequent(h, 0.0)
+                    run = np.concatenate([[0.0], np.cumsum(got)])
+                    seen = np.concatenate([[0], np.cumsum(hit)])
+                    rest = h[~hit].view(np.int64)
+                    bounds = np.concatenate([[0], np.cumsum(~hit)])[first]
+                    # The last row of a piece holds its symbols and n-grams.
+                    text, asked = [None] * (j - i), [None] * (j - i)
+                    if j == end:
+                        gram, names, at = by_group(distinct(np.concatenate(seen_grams)))
+                        asked[-1] = [{"group": k, "grams": _pack_sorted(g)} for k, g in zip(names.tolist(), np.split(gram, at[1:]), strict=True)]
+                        text[-1] = {"symbols": _pack(np.concatenate(symbols)), "sizes": _pack(np.concatenate(begins))}
+                    yield pa.RecordBatch.from_arrays(
+                        [b.column(0).slice(i, j - i), pa.array(np.arange(row, row + j - i)), pa.array(np.diff(first) + 1), pa.array(np.diff(seen[first])), pa.array(np.diff(run[first])), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(rest)), pa.array(text, _TEXT), pa.array(asked, _ASKED)],
+                        names=["id", "row", "n_tokens", "known", "base", "rest", "text", "asked"],
+                    )
+                    row += j - i
 
     kind = docs.schema[id_col].dataType.simpleString()
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(scan, f"id {kind}, n_tokens long, known long, base double, score double, rest array<long>")
-    rows = checkpointed(rows.withColumn("row", F.monotonically_increasing_id()))
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(scan, f"id {kind}, row long, n_tokens long, known long, base double, rest array<long>, text struct<symbols: binary, sizes: binary>, asked array<struct<group: long, grams: binary>>")
+    rows = checkpointed(rows)
+    # A piece is named by its last row.
+    pieces = rows.where("text is not null")
+    values = gram_values(pieces.select(F.col("row").alias("piece"), F.explode("asked").alias("a")).select("piece", "a.*"), model, split, depth)
+
+    def add_up(key, texts, known):
+        found = {g: f for g, f in zip(known["group"].to_pylist(), known["found"].to_pylist(), strict=True)}
+        symbols, begin = _unpack(texts["symbols"][0].as_py(), np.uint8), np.concatenate([[0], np.cumsum(_unpack(texts["sizes"][0].as_py(), np.int64))])
+        slices = [(i, j, begin[i : j + 1] - begin[i], symbols[begin[i] : begin[j]]) for i, j in row_slices(begin, CHUNK)]
+        gram, names, _ = by_group(distinct(np.concatenate([distinct(grams(code, o, depth)[0]) for _, _, o, code in slices])))
+        table = Lookup(gram, np.concatenate([_unpack(found[g], np.float32) for g in names.tolist()]))
+        out = []
+        for _, _, o, code in slices:
+            gram, size = grams(code, o, depth)
+            got, _ = table(gram, np.float32(0))
+            out.append(np.add.reduceat(got.astype(np.float64), np.concatenate([[0], np.cumsum(size)[:-1]])))
+        score = np.concatenate(out)
+        return pa.table({"row": np.arange(key[0].as_py() + 1 - len(score), key[0].as_py() + 1), "score": score})
+
+    scored = pieces.select(F.col("row").alias("piece"), "text.*").groupBy("piece").cogroup(values.groupBy("piece")).applyInArrow(add_up, "row long, score double")
     each = rows.select("row", F.explode("rest").alias("token")).join(rare.withColumnRenamed("n", "c"), "token", "left")
     c = F.coalesce(F.col("c"), F.lit(0))
     each = each.groupBy("row").agg(F.sum(F.log10((c + 0.5) / F.lit(float(scale)))).alias("more"), F.sum((c > 0).cast("long")).alias("more_known"))
-    out = rows.drop("rest").join(each, "row", "left")
+    out = rows.select("row", "id", "n_tokens", "known", "base").join(scored, "row").join(each, "row", "left")
     return out.select(
         "id",
         "n_tokens",

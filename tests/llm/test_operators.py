@@ -286,6 +286,15 @@ def test_context_tree(spark):
     assert context_tree.score(docs(spark, test), docs(spark, train).limit(0)).count() == 5
 
 
+def test_context_tree_keeps_contexts_seen_once(spark):
+    rng = np.random.default_rng(10)
+    train = [prose(rng, 12, 200) for _ in range(6)] + ["once only"]
+    test = [*train, "once only w1 w2", "only once", None]
+    want = ctw([" ".join(t.split()).encode() for t in train], context_tree.DEPTH)
+    for r in context_tree.score(docs(spark, test), docs(spark, train)).collect():
+        assert r.score == pytest.approx(want((test[r.id] or "").encode()), abs=1e-3)
+
+
 def test_classifiers(spark):
     rng = np.random.default_rng(9)
     texts, toxic, good = [], [], []

@@ -1,4 +1,4 @@
-"""Bounded labelled samples for the classifiers that are fitted on the driver."""
+"""Labelled samples, bounded in rows, for the classifiers that are fitted on the driver."""
 
 from __future__ import annotations
 
@@ -6,16 +6,13 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Characters of a sampled text that the fit reads; scoring always reads whole texts.
-SAMPLE_CHARS = 20_000
-
 
 def sample(docs: DataFrame, labels: DataFrame, label: str, train: Column, per_class: dict[int, int], id_col: str = "doc_id", text_col: str = "text") -> list[tuple[bytes, int]]:
     """(text, label) of at most per_class[l] labelled documents of each label l, those of the least hash of their id.
 
     Only rows of `labels` for which `train` holds are read. Null labels and
-    texts are left out; at most sum(per_class) * SAMPLE_CHARS characters come
-    to the driver.
+    texts are left out; the whole texts of at most sum(per_class) labelled
+    documents come to the driver.
     """
     spark = docs.sparkSession
     picked = []
@@ -26,7 +23,7 @@ def sample(docs: DataFrame, labels: DataFrame, label: str, train: Column, per_cl
         return []
     kind = labels.schema[id_col].dataType.simpleString()
     ids = F.broadcast(spark.createDataFrame(picked, f"id {kind}, y int"))  # sum(per_class) rows at most
-    rows = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.substring(text_col, 1, SAMPLE_CHARS).alias("text")).join(ids, "id").select("id", "text", "y")
+    rows = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(ids, "id").select("id", "text", "y")
     got = rows.toArrow().to_pylist()
     got.sort(key=lambda r: (hash_order(r["id"]), r["id"], r["text"], r["y"]))
     return [(r["text"].encode(), r["y"]) for r in got]

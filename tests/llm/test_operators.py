@@ -319,6 +319,15 @@ def test_classifiers(spark):
     assert {r.score for r in toxicity.score(df, toxicity.train(df, none)).collect()} == {0.0}
 
 
+def test_classifiers_read_whole_labelled_texts(spark):
+    from faintlabel.llm import labelled
+
+    texts = ["plain words here. " * 2500 + "late nastyword", "short text", "é" * 30_000]
+    lab = spark.createDataFrame([(0, 1), (1, 0), (2, 0)], "doc_id long, toxic int")
+    got = labelled.sample(docs(spark, texts), lab, "toxic", F.lit(True), {1: 5, 0: 5})
+    assert sorted(got) == sorted((t.encode(), y) for t, y in zip(texts, (1, 0, 0), strict=True))
+
+
 def test_pipeline_on_the_small_tables(spark):
     import os
 

@@ -6,6 +6,10 @@ of the fingerprint (exact by the pigeonhole principle). Within a bucket the
 fingerprints are laid out vertically: one 64-bit word holds one bit of 64
 fingerprints, so an XOR and a carry-save adder step update 64 distances at
 once, and a word is abandoned as soon as every lane has passed the radius.
+
+keep_one_similar is the stage of the corpus pipeline. It links documents whose
+sets of 5-word shingles have a Jaccard similarity of 0.8 or more: candidates
+share a band of minima, and each link is checked on the shingles themselves.
 """
 
 from __future__ import annotations
@@ -18,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, NONSPACE, SPACE, checkpointed, row_slices, star_edges, utf8_buffer, word_spans
+from .common import LOWER, NONSPACE, SPACE, checkpointed, row_slices, span_hashes, star_edges, utf8_buffer, word_spans
 from .graph import components
 
 SHINGLE_WORDS = 3
@@ -26,6 +30,10 @@ SEED = 42
 RADIUS = 2
 #: Most fingerprints of a bucket that one task compares with as many others.
 TILE = 512
+SIMILAR_WORDS = 5
+SIMILARITY = 0.8
+#: Minima a band and bands: a pair of similarity 0.8 shares no band with probability (1 - 0.8^4)^16, about 0.0002.
+BAND_ROWS, BANDS = 4, 16
 
 _FOLD = LOWER.copy()
 _FOLD[SPACE] = 32
@@ -228,13 +236,103 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ra
     Rows of one id and text are one row; all columns stay as they are.
     """
     fps = checkpointed(fingerprint(docs, id_col, text_col))
+    return _least_rows(docs, fps.join(_classes(fps, radius), "fp"), id_col, text_col)
+
+
+def _least_rows(docs: DataFrame, rooted: DataFrame, id_col: str, text_col: str) -> DataFrame:
     first = F.min(F.struct(F.col("id").isNull().alias("n"), "id", "mark"))
-    kept = fps.join(_classes(fps, radius), "fp").groupBy("root").agg(first.alias("k")).select(F.col("k.id").alias("_id"), F.col("k.mark").alias("_mark"))
+    kept = rooted.groupBy("root").agg(first.alias("k")).select(F.col("k.id").alias("_id"), F.col("k.mark").alias("_mark"))
     rows = docs.select(F.struct("*").alias("_row"), F.col(id_col).alias("_id"), F.xxhash64(text_col).alias("_mark"))
     on = rows["_id"].eqNullSafe(kept["_id"]) & (rows["_mark"] == kept["_mark"])
     return rows.join(kept, on, "left_semi").dropDuplicates(["_id", "_mark"]).select("_row.*")
 
 
+def shingle_sets(data: np.ndarray, off: np.ndarray, shingle: int = SIMILAR_WORDS) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct shingle hashes of all rows, sorted in each, and where each row's begin (n+1 long). A row without words holds one 0."""
+    n = len(off) - 1
+    starts, ends, first = word_spans(data, off, NONSPACE)
+    words = np.diff(first)
+    count = np.where(words > 0, np.maximum(words - shingle + 1, 1), 0)
+    row = np.repeat(np.arange(n), count)
+    h = np.zeros(0, np.uint64)
+    if len(starts):
+        keep = NONSPACE[data]
+        keep[1:] |= NONSPACE[data[:-1]]
+        at = np.cumsum(keep) - 1
+        i = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count) + first[row]
+        j = np.minimum(i + shingle, first[row + 1]) - 1
+        h = span_hashes(_FOLD[data][keep], at[starts[i]], at[ends[j] - 1] + 1)
+    none = np.flatnonzero(words == 0)
+    row, h = np.concatenate([row, none]), np.concatenate([h, np.zeros(len(none), np.uint64)])
+    order = np.lexsort((h, row))
+    row, h = row[order], h[order]
+    new = np.concatenate([[True], (row[1:] != row[:-1]) | (h[1:] != h[:-1])]) if len(h) else np.zeros(0, bool)
+    return h[new], np.searchsorted(row[new], np.arange(n + 1))
+
+
+def _bands(h: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A hash of each row's set, and its bands."""
+    rng = np.random.default_rng(SEED)
+    band = np.zeros((len(begin) - 1, BANDS), np.uint64)
+    with np.errstate(over="ignore"):
+        for b in range(BANDS):
+            for _ in range(BAND_ROWS):
+                factor, more = rng.integers(0, 1 << 63, 2, dtype=np.uint64)
+                x = (h ^ more) * (factor | ONE)
+                least = np.minimum.reduceat((x ^ (x >> np.uint64(32))) * np.uint64(0x9E3779B97F4A7C15), begin[:-1])
+                band[:, b] = (band[:, b] ^ least) * np.uint64(0xBF58476D1CE4E5B9) + (least >> np.uint64(29))
+        whole = np.add.reduceat((h ^ (h >> np.uint64(31))) * np.uint64(0x94D049BB133111EB), begin[:-1])
+    return whole, band
+
+
+def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """Of pairs (a, b) of sets those that are similar enough."""
+    both = pairs.join(sets.select(F.col("whole").alias("a"), F.col("grams").alias("x")), "a").join(sets.select(F.col("whole").alias("b"), F.col("grams").alias("y")), "b")
+    least, most = F.least(F.size("x"), F.size("y")), F.greatest(F.size("x"), F.size("y"))
+    both = both.where(least >= most * F.lit(similarity) - F.lit(1e-9)).withColumn("shared", F.size(F.array_intersect("x", "y")))
+    return both.where(F.col("shared") >= (F.size("x") + F.size("y") - F.col("shared")) * F.lit(similarity) - F.lit(1e-9)).select("a", "b")
+
+
+def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, shingle: int = SIMILAR_WORDS) -> DataFrame:
+    """docs with one row of each component of documents that are similar by their shingles; which one, and the rest, as keep_one has it."""
+    kind = docs.schema[id_col].dataType.simpleString()
+
+    def sketch(batches):
+        for b in batches:
+            data, off = utf8_buffer(b.column(2))
+            for i, j in row_slices(off):
+                whole, band = _bands(*shingle_sets(data[off[i] : off[j]], off[i : j + 1] - off[i], shingle))
+                bands = pa.ListArray.from_arrays(pa.array(np.arange(0, band.size + 1, BANDS, dtype=np.int32)), pa.array(band.ravel().view(np.int64)))
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), b.column(1).slice(i, j - i), pa.array(whole.view(np.int64)), bands], names=["id", "mark", "whole", "bands"])
+
+    def spell(batches):
+        for b in batches:
+            data, off = utf8_buffer(b.column(1))
+            for i, j in row_slices(off):
+                h, begin = shingle_sets(data[off[i] : off[j]], off[i : j + 1] - off[i], shingle)
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.ListArray.from_arrays(pa.array(begin.astype(np.int32)), pa.array(h.view(np.int64)))], names=["whole", "grams"])
+
+    rows = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("mark"), F.col(text_col).alias("text"))
+    marks = checkpointed(rows.mapInArrow(sketch, f"id {kind}, mark long, whole long, bands array<long>"))
+    one = checkpointed(marks.groupBy("whole").agg(F.first("bands").alias("bands"), F.min("mark").alias("mark")))
+    band = one.select("whole", F.posexplode("bands").alias("t", "key"))
+    least = band.groupBy("t", "key").agg(F.count("*").alias("n"), F.min("whole").alias("b")).where("n > 1").drop("n")
+    led = checkpointed(band.join(least, ["t", "key"]).where("whole <> b").select(F.col("whole").alias("a"), "b").distinct())
+    # Every set that shares a band is in a pair of led; its shingles are spelt out once.
+    wanted = led.select(F.explode(F.array("a", "b")).alias("whole")).distinct().join(one.select("whole", "mark"), "whole")
+    texts = rows.select("mark", "text").join(wanted, "mark").dropDuplicates(["whole"]).select("whole", "text")
+    sets = checkpointed(texts.mapInArrow(spell, "whole long, grams array<long>"))
+    first = components(_verified(led, sets, similarity), "a", "b")
+    group = checkpointed(one.join(first, one.whole == first.node, "left").select("whole", F.coalesce("root", "whole").alias("root"), F.posexplode("bands").alias("t", "key")))
+    x, y = group.alias("x"), group.alias("y")
+    apart = (F.col("x.t") == F.col("y.t")) & (F.col("x.key") == F.col("y.key")) & (F.col("x.whole") < F.col("y.whole")) & (F.col("x.root") != F.col("y.root"))
+    rest = checkpointed(x.join(y, apart).select(F.col("x.whole").alias("a"), F.col("y.whole").alias("b")).distinct())
+    edges = _verified(rest, sets, similarity).unionByName(first.where("node <> root").select(F.col("node").alias("a"), F.col("root").alias("b")))
+    roots = components(edges, "a", "b")
+    rooted = marks.select("id", "mark", "whole").join(roots, marks.whole == roots.node, "left").select("id", "mark", F.coalesce("root", "whole").alias("root"))
+    return _least_rows(docs, rooted, id_col, text_col)
+
+
 def query(spark, sf_dir: str) -> DataFrame:
     from .common import table
 

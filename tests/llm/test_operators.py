@@ -70,6 +70,30 @@ def test_simhash(spark):
     assert sorted(r.doc_id for r in kept.collect()) == sorted(set(want)) and kept.columns == ["doc_id", "text", "lang", "source"]
 
 
+def test_near_copies_by_shingles(spark):
+    import corpus_pipeline
+
+    rng = np.random.default_rng(11)
+    texts = [prose(rng, n, 5000) for n in (200, 200, 200, 400, 400, 1000, 30)]
+    for i, changed in ((0, 1), (0, 1), (1, 4), (2, 12), (3, 8), (4, 30), (5, 8), (6, 1)):
+        w = texts[i].split(" ")
+        for k in rng.choice(len(w), changed, False):
+            w[k] = f"new{k}"
+        texts.append(" ".join(w))
+    texts += [texts[0].upper().replace(" ", "  "), texts[1], None, "", "one", "one two"]
+
+    def shingles(text):
+        w = WORD.findall((text or "").lower())
+        return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+
+    s = [shingles(t) for t in texts]
+    links = [(a, b) for a in range(len(s)) for b in range(a) if len(s[a] & s[b]) >= 0.8 * len(s[a] | s[b])]
+    want = sorted(set(classes(len(s), links)))
+    got = corpus_pipeline.drop_near_copies(spark, docs(spark, texts), "")
+    assert sorted(r.doc_id for r in got.collect()) == want and 0 < len(want) < len(texts) - 6
+    assert corpus_pipeline.drop_near_copies(spark, docs(spark, texts).limit(0), "").count() == 0
+
+
 def test_bit_sliced_distances():
     rng = np.random.default_rng(2)
     centre = rng.integers(0, 1 << 63, dtype=np.uint64)

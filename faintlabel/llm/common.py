@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -21,18 +22,47 @@ def checkpointed(df: DataFrame) -> DataFrame:
 
     That cuts the lineage, survives lost executors and gives the optimiser true
     sizes (checkpoint() multiplies estimated sizes join by join). The folder is
-    spark.checkpoint.dir; only where that is unset (tests) a temporary one is
-    made. The tables lie in the application's own subfolder, which can go when
-    the application ends.
+    spark.checkpoint.dir; a temporary one is made only where that is unset and
+    all runs in one process, as in tests. The tables lie in the application's
+    own subfolder, which can go when the application ends.
     """
     sc = df.sparkSession.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoint"))
+        shared = sc.getConf().get("spark.checkpoint.dir")
+        if not shared and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(shared or tempfile.mkdtemp(prefix="checkpoint"))
     path = f"{sc._jsc.sc().getCheckpointDir().get()}/table-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Slots of maybe_in: eight a value, 2^16 at least and 2^27 (a broadcast of 16 MB) at most.
+FILTER_BITS = (16, 27)
+
+
+def maybe_in(values: DataFrame, name: str) -> Callable[[DataFrame, str], DataFrame]:
+    """A function that adds _maybe to a table: false only where a column's value is not in values[name]; nulls are values.
+
+    A bit map over hashes is broadcast, so rows that can't match a join need
+    not move; with more values than it has slots all rows may, which is slower
+    and as right.
+    """
+    n = values.select(name).distinct().count()
+    bits = min(max(FILTER_BITS[0], (8 * n).bit_length()), FILTER_BITS[1])
+    slot = lambda c: F.shiftrightunsigned(F.xxhash64(c), 64 - bits)
+    maps = values.select(slot(name).alias("s")).groupBy(F.bitmap_bucket_number("s").alias("_bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("s")).alias("_bits"))
+
+    def mark(df: DataFrame, column: str) -> DataFrame:
+        out = df.withColumn("_slot", slot(column))
+        out = out.withColumn("_bucket", F.bitmap_bucket_number("_slot")).join(F.broadcast(maps), "_bucket", "left")  # 2^bits bits
+        pos = F.bitmap_bit_position("_slot")
+        byte = F.conv(F.hex(F.substring(F.col("_bits"), (pos / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+        return out.withColumn("_maybe", F.coalesce(F.getbit(byte, (pos % 8).cast("int")) == 1, F.lit(False))).drop("_slot", "_bucket", "_bits")
+
+    return mark
+
+
 def crc_mod(id_col: str, m: int):
     """crc32(id as text) mod m; a null id counts as the empty text."""
     return F.crc32(F.coalesce(F.col(id_col).cast("string"), F.lit("")).cast("binary")) % F.lit(m)

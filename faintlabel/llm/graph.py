@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -22,17 +24,75 @@ def components(edges: DataFrame, u: str = "u", v: str = "v") -> DataFrame:
     """
     e = edges.select(F.col(u).alias("a"), F.col(v).alias("b")).where("a is not null and b is not null and a <> b").distinct()
     e = checkpointed(e)
-    at = None
+    steps = []
     while not e.isEmpty():
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min(F.struct(F.xxhash64("b").alias("h"), F.col("b").alias("n"))).alias("m"))
-        own = F.struct(F.xxhash64("a").alias("h"), F.col("a").alias("n"))
+        least = both.groupBy("a").agg(F.min(F.struct(order("b").alias("h"), F.col("b").alias("n"))).alias("m"))
+        own = F.struct(order("a").alias("h"), F.col("a").alias("n"))
         joined = checkpointed(least.select("a", F.least("m", own)["n"].alias("to")))
-        at = joined.select(F.col("a").alias("node"), F.col("to").alias("root")) if at is None else at.join(joined, at.root == joined.a, "left").select("node", F.coalesce("to", "root").alias("root"))
-        at = checkpointed(at)
+        steps.append(joined)
         left = e.join(joined, "a").select(F.col("to").alias("x"), "b")
         e = left.join(joined, left.b == joined.a).select(F.col("x").alias("a"), F.col("to").alias("b")).where("a <> b")
         e = checkpointed(e.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-    if at is None:
+    if not steps:
         return e.select(F.col("a").alias("node"), F.col("b").alias("root"))
-    return at
+    at = steps[0].select(F.col("a").alias("node"), F.col("to").alias("root"))
+    for joined in steps[1:]:
+        at = at.join(joined, at.root == joined.a, "left").select("node", F.coalesce("to", "root").alias("root"))
+    return checkpointed(at)
+
+
+def order(node: str):
+    return F.xxhash64(node)
+
+
+#: Groups of a bucket, on average, whose member is compared with those of all others in each round after the first.
+LEADERS = 4
+#: Rounds end with one that adds fewer than one in REST of all links.
+REST = 100
+
+
+def groups_in_buckets(inside: DataFrame, similar: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """(node, root) of the nodes that `similar` links, from rows (key, node) that say which buckets a node is in.
+
+    Every node of a bucket is compared with one leader; what that links is one
+    group. Then one node of each group, another one every time, is compared
+    with those of a few groups of the bucket, until a round adds less than a
+    hundredth of the links. So work is in proportion to a bucket, not to its
+    square, however many nodes share it; what stays apart are groups of one
+    bucket of which no compared nodes were similar. `similar` gets pairs
+    (a, b, root_a, root_b) and returns those that are linked. No rows give none.
+    """
+    group, root, turn, links = inside.withColumn("root", F.col("node")), None, 0, 0
+    while True:
+        if turn == 0:  # the leader is what `components` would have the others join
+            sent = group
+            leader = group.groupBy("key").agg(F.min(F.struct(order("node").alias("o"), "node", "root")).alias("m")).select("key", "m.node", "m.root")
+        else:
+            other = F.xxhash64(F.lit(turn), "node")
+            sent = checkpointed(group.groupBy("key", "root").agg(F.min(F.struct(other.alias("o"), "node")).alias("m")).select("key", "root", "m.node"))
+            several = sent.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+            sent = sent.join(several.hint("merge"), "key")
+            share = F.shiftrightunsigned(F.xxhash64(F.lit(-turn), "root", "key"), 40) * F.col("n") < F.lit(LEADERS << 24)
+            leader = sent.where(share).select("key", "node", "root")
+        leader = leader.select("key", F.col("node").alias("b"), F.col("root").alias("root_b"))
+        pairs = sent.join(leader.hint("merge"), "key").where("node <> b and root <> root_b")
+        x, y = F.struct("node", "root"), F.struct(F.col("b").alias("node"), F.col("root_b").alias("root"))
+        pairs = pairs.select(F.least(x, y).alias("x"), F.greatest(x, y).alias("y")).distinct()
+        pairs = pairs.select(F.col("x.node").alias("a"), F.col("y.node").alias("b"), F.col("x.root").alias("root_a"), F.col("y.root").alias("root_b"))
+        found = checkpointed(similar(checkpointed(pairs)))
+        new = found.count()
+        links += new
+        joined = components(found, "root_a", "root_b")
+        if root is None:
+            root = joined
+        elif new:  # groups that came together, and those that had been single until now
+            to = joined.select(F.col("node").alias("_node"), F.col("root").alias("_root"))
+            old = root.join(to.hint("merge"), root["root"] == to["_node"], "left").select("node", F.coalesce("_root", "root").alias("root"))
+            # A root is a node of its own group, so what is not in `root` yet was single.
+            root = checkpointed(old.unionByName(joined.join(root.select("node").hint("merge"), "node", "left_anti")))
+        if turn and new * REST <= links:
+            return root
+        own = root.select(F.col("node").alias("_node"), F.col("root").alias("_root")).hint("merge")
+        group = checkpointed(inside.join(own, inside.node == own["_node"], "left").select("key", "node", F.coalesce("_root", "node").alias("root")))
+        turn += 1

@@ -22,8 +22,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, NONSPACE, SPACE, checkpointed, row_slices, span_hashes, star_edges, utf8_buffer, word_spans
-from .graph import components
+from .common import LOWER, NONSPACE, SPACE, checkpointed, maybe_in, row_slices, span_hashes, star_edges, utf8_buffer, word_spans
+from .graph import components, groups_in_buckets
 
 SHINGLE_WORDS = 3
 SEED = 42
@@ -240,11 +240,17 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ra
 
 
 def _least_rows(docs: DataFrame, rooted: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """One row of docs for each root. Only rows whose id may be in a group of several rows move."""
+    rooted = checkpointed(rooted.select("id", "mark", "root"))
     first = F.min(F.struct(F.col("id").isNull().alias("n"), "id", "mark"))
-    kept = rooted.groupBy("root").agg(first.alias("k")).select(F.col("k.id").alias("_id"), F.col("k.mark").alias("_mark"))
-    rows = docs.select(F.struct("*").alias("_row"), F.col(id_col).alias("_id"), F.xxhash64(text_col).alias("_mark"))
-    on = rows["_id"].eqNullSafe(kept["_id"]) & (rows["_mark"] == kept["_mark"])
-    return rows.join(kept, on, "left_semi").dropDuplicates(["_id", "_mark"]).select("_row.*")
+    groups = checkpointed(rooted.groupBy("root").agg(first.alias("k"), F.count("*").alias("n")))
+    some = maybe_in(rooted.join(groups.where("n > 1").select("root").hint("merge"), "root"), "id")
+    kept = some(groups.select(F.col("k.id").alias("_id"), F.col("k.mark").alias("_mark")), "_id").where("_maybe").drop("_maybe")
+    rows = some(docs.select(F.struct("*").alias("_row"), F.col(id_col).alias("_id"), F.xxhash64(text_col).alias("_mark")), "_id")
+    moved = rows.where("_maybe")
+    on = moved["_id"].eqNullSafe(kept["_id"]) & (moved["_mark"] == kept["_mark"])
+    moved = moved.join(kept.hint("merge"), on, "left_semi").dropDuplicates(["_id", "_mark"])
+    return moved.select("_row.*").unionByName(rows.where(~F.col("_maybe")).select("_row.*"))
 
 
 def shingle_sets(data: np.ndarray, off: np.ndarray, shingle: int = SIMILAR_WORDS) -> tuple[np.ndarray, np.ndarray]:
@@ -286,15 +292,21 @@ def _bands(h: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """Of pairs (a, b) of sets those that are similar enough."""
+    """Of pairs (a, b, ...) of sets those that are similar enough."""
     both = pairs.join(sets.select(F.col("whole").alias("a"), F.col("grams").alias("x")), "a").join(sets.select(F.col("whole").alias("b"), F.col("grams").alias("y")), "b")
     least, most = F.least(F.size("x"), F.size("y")), F.greatest(F.size("x"), F.size("y"))
     both = both.where(least >= most * F.lit(similarity) - F.lit(1e-9)).withColumn("shared", F.size(F.array_intersect("x", "y")))
-    return both.where(F.col("shared") >= (F.size("x") + F.size("y") - F.col("shared")) * F.lit(similarity) - F.lit(1e-9)).select("a", "b")
+    return both.where(F.col("shared") >= (F.size("x") + F.size("y") - F.col("shared")) * F.lit(similarity) - F.lit(1e-9)).select(*pairs.columns)
 
 
 def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, shingle: int = SIMILAR_WORDS) -> DataFrame:
-    """docs with one row of each component of documents that are similar by their shingles; which one, and the rest, as keep_one has it."""
+    """docs with one row of each component of documents that are similar by their shingles.
+
+    Which one, and the rest, as keep_one has it: the row of the smallest id
+    (nulls last), then the smallest text hash; rows of one id and text are one
+    row; all columns stay. Texts without words are similar to each other and to
+    no other; an empty table gives an empty one.
+    """
     kind = docs.schema[id_col].dataType.simpleString()
 
     def sketch(batches):
@@ -315,20 +327,15 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     rows = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("mark"), F.col(text_col).alias("text"))
     marks = checkpointed(rows.mapInArrow(sketch, f"id {kind}, mark long, whole long, bands array<long>"))
     one = checkpointed(marks.groupBy("whole").agg(F.first("bands").alias("bands"), F.min("mark").alias("mark")))
-    band = one.select("whole", F.posexplode("bands").alias("t", "key"))
-    least = band.groupBy("t", "key").agg(F.count("*").alias("n"), F.min("whole").alias("b")).where("n > 1").drop("n")
-    led = checkpointed(band.join(least, ["t", "key"]).where("whole <> b").select(F.col("whole").alias("a"), "b").distinct())
-    # Every set that shares a band is in a pair of led; its shingles are spelt out once.
-    wanted = led.select(F.explode(F.array("a", "b")).alias("whole")).distinct().join(one.select("whole", "mark"), "whole")
-    texts = rows.select("mark", "text").join(wanted, "mark").dropDuplicates(["whole"]).select("whole", "text")
+    keyed = one.select("whole", F.posexplode("bands").alias("t", "band")).select(F.xxhash64("t", "band").alias("key"), "whole")
+    shared = keyed.groupBy("key").agg(F.min("whole").alias("a"), F.max("whole").alias("b")).where("a <> b").select("key")
+    inside = checkpointed(keyed.join(shared.hint("merge"), "key").select("key", F.col("whole").alias("node")))
+    # The shingles of every set that shares a band are spelt out once.
+    wanted = checkpointed(inside.select(F.col("node").alias("whole")).distinct().join(one.select("whole", "mark").hint("merge"), "whole"))
+    texts = maybe_in(wanted, "mark")(rows.select("mark", "text"), "mark").where("_maybe").select("mark", "text")
+    texts = texts.join(wanted.hint("merge"), "mark").dropDuplicates(["whole"]).select("whole", "text")
     sets = checkpointed(texts.mapInArrow(spell, "whole long, grams array<long>"))
-    first = components(_verified(led, sets, similarity), "a", "b")
-    group = checkpointed(one.join(first, one.whole == first.node, "left").select("whole", F.coalesce("root", "whole").alias("root"), F.posexplode("bands").alias("t", "key")))
-    x, y = group.alias("x"), group.alias("y")
-    apart = (F.col("x.t") == F.col("y.t")) & (F.col("x.key") == F.col("y.key")) & (F.col("x.whole") < F.col("y.whole")) & (F.col("x.root") != F.col("y.root"))
-    rest = checkpointed(x.join(y, apart).select(F.col("x.whole").alias("a"), F.col("y.whole").alias("b")).distinct())
-    edges = _verified(rest, sets, similarity).unionByName(first.where("node <> root").select(F.col("node").alias("a"), F.col("root").alias("b")))
-    roots = components(edges, "a", "b")
+    roots = groups_in_buckets(inside, lambda pairs: _verified(pairs, sets, similarity))
     rooted = marks.select("id", "mark", "whole").join(roots, marks.whole == roots.node, "left").select("id", "mark", F.coalesce("root", "whole").alias("root"))
     return _least_rows(docs, rooted, id_col, text_col)
 

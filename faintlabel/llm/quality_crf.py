@@ -59,7 +59,7 @@ def line_features(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.nda
     words = (k1 - k0).astype(float)
     per = np.maximum(words, 1)
     h = span_hashes(data, ws, we) if len(ws) else np.zeros(0, np.uint64)
-    again = np.zeros(len(ws) + 1, np.int32)
+    again = np.zeros(max(2, len(ws) + 1), np.int32)  # read at 1 even where there is no word
     if len(ws) > 1:
         again[2:] = np.cumsum(h[1:] == h[:-1])
     letters = np.concatenate([[0], np.cumsum(_LETTER[data], dtype=np.int32)])
@@ -144,13 +144,14 @@ class LineField:
         return 1 / (1 + np.exp(-np.clip(fore + u + back, -30, 30))), fore, back
 
     def _summary(self, x: np.ndarray, first: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """Of each row, from the marginals of its lines alone: their mean by length, its log-odds, the mean and the least of their log-odds."""
         u = (self._evidence(x, first) @ self.w.astype(np.float32)).astype(float)
         p, _, _ = self._marginals(u, first)
+        odds = np.log(p + 1e-6) - np.log(1 - p + 1e-6)
         w = size + 1
         total = np.add.reduceat(w, first[:-1])
-        mean = np.add.reduceat(w * p, first[:-1]) / total
-        level = np.add.reduceat(w * np.clip(u, -8, 8), first[:-1]) / total
-        return np.stack([mean, np.log((mean + 0.01) / (1.01 - mean)), level, np.minimum.reduceat(u, first[:-1]).clip(-8, 8), np.log(total)], axis=1)
+        mean, level = (np.add.reduceat(w * v, first[:-1]) / total for v in (p, odds))
+        return np.stack([mean, np.log((mean + 0.01) / (1.01 - mean)), level, np.minimum.reduceat(odds, first[:-1])], axis=1)
 
     def scores(self, data: np.ndarray, off: np.ndarray) -> np.ndarray:
         x, size, first = line_features(data, off)
@@ -181,8 +182,9 @@ def train(docs: DataFrame, labels: DataFrame, rule=None, id_col: str = "doc_id",
 def score(docs: DataFrame, model: LineField | None, text_col: str = "text", out: str = "score") -> DataFrame:
     """docs with a column of scores from 0 to 1 (it replaces one of that name).
 
-    Null counts as the empty text, which is one empty line. Without a model
-    every score is 0.5.
+    Null counts as the empty text, which is one empty line; a text without words
+    is lines like any other. Repeated rows get equal scores, an empty table
+    stays empty. Without a model every score is 0.5.
     """
     docs = docs.drop(out)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # a few hundred weights

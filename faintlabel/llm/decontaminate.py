@@ -8,6 +8,7 @@ Where that length reaches the window, the last words repeat a test item.
 from __future__ import annotations
 
 import hashlib
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -261,58 +262,137 @@ def clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_id
     """docs without the passages that repeat test items.
 
     A span goes if it has min_words or more (or is a whole shorter item); a
-    document goes if over max_coverage of its words are hit. Texts without a
-    hit, null ones included, come back byte for byte; all columns stay.
+    document goes if over max_coverage of its words are hit. What a cut brings
+    together is read again until nothing is hit. Spans of all automata are
+    gathered before anything is cut, so the result does not depend on
+    shard_chars. Texts without a hit, null ones included, come back byte for
+    byte; all columns stay; repeated rows are rows of their own; an empty
+    benchmark or an empty table changes nothing.
     """
     spark = docs.sparkSession
-    out = docs
-    autos = list_of = automata(benchmark, item_id, item_text, window, shard_chars)
-    names = docs.columns
-    at = names.index(text_col)
-    first = True
-    for auto in autos:
-        if not first:
-            out = checkpointed(out)
-        first = False
-        out = out.mapInArrow(_cutter(spark.sparkContext.broadcast(auto), at, min(min_words, auto.need), max_coverage), T.StructType(docs.schema.fields))
-    del list_of
+    autos = [spark.sparkContext.broadcast(a) for a in automata(benchmark, item_id, item_text, window, shard_chars)]
+    cuts = Cuts(window, min_words, max_coverage)
+    if len(autos) == 1:
+        return docs.mapInArrow(_cutter(autos[0], cuts, docs.columns.index(text_col)), T.StructType(docs.schema.fields))
+    # (row, text as it is now, its words at first, words gone so far) of the rows in hand; nothing but the hits of a round moves.
+    own = checkpointed(docs.select(F.struct("*").alias("row"), F.monotonically_increasing_id().alias("at")))
+    now = own.select("at", F.col("row")[text_col].alias("text"), F.lit(-1).cast("long").alias("total"), F.lit(0).cast("long").alias("gone"))
+    done = None
+    while True:
+        spans = checkpointed(_union([now.select("at", "text").mapInArrow(_spans(a), "at long, n long, x long, y long, a long, b long") for a in autos]))
+        if spans.isEmpty():
+            break
+        per = spans.groupBy("at").agg(F.max("n").alias("n"), F.collect_list(F.struct("x", "y", "a", "b")).alias("spans"))
+        # Rows that nothing was cut from are finished and leave.
+        now = checkpointed(now.join(per, "at").mapInArrow(_apply(cuts), "at long, text string, total long, gone long"))
+        done = now if done is None else done.join(now.select("at"), "at", "left_anti").unionByName(now)
+        done = checkpointed(done)
+        now = now.where("text is not null")
+    if done is None:
+        return docs
+    new = done.select("at", F.col("text").alias("new"), F.lit(True).alias("cut"))
+    out = own.join(new, "at", "left").where("cut is null or new is not null")
+    return out.select(*[F.when(F.col("cut"), F.col("new")).otherwise(F.col("row")[c]).alias(c) if c == text_col else F.col("row")[c].alias(c) for c in docs.columns])
+
+
+def _union(parts: list[DataFrame]) -> DataFrame:
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
     return out
 
 
-def _cutter(shared, at: int, min_words: int, max_coverage: float):
-    def cut(text: str) -> str | None:
+def _places(hit) -> list[tuple[int, int, int, int]]:
+    """(first word, word after the last, first byte, byte after the last) of the spans of a row."""
+    return [(x, y, a, b) for (x, y), (a, b) in zip(*hit[:2], strict=True)]
+
+
+def _spans(shared):
+    """One automaton's spans of the texts, a row each."""
+
+    def scan(batches):
         auto = shared.value
-        raw, total, gone = text.encode(), None, 0
-        while True:  # what a cut brings together can be a passage again
+        for b in batches:
+            data, off = utf8_buffer(b.column(1))
+            at = b.column(0).to_pylist()
+            rows = []
+            for i, j in row_slices(off):
+                n, hits = scan_rows(auto, data[off[i] : off[j]], off[i : j + 1] - off[i])
+                rows += [(at[i + r], int(n[r]), *s) for r, hit in hits.items() for s in _places(hit)]
+            cols = list(zip(*rows, strict=True)) or [[]] * 6
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["at", "n", "x", "y", "a", "b"])
+
+    return scan
+
+
+@dataclass(frozen=True)
+class Cuts:
+    """What goes: spans of min_words or more, or shorter than a window, which only whole items are; of a text, at most max_coverage of its words."""
+
+    window: int
+    min_words: int
+    max_coverage: float
+
+    def __call__(self, raw: bytes, total: int, gone: int, spans) -> tuple[bytes | None, int, bool]:
+        """What is left of raw, None where too much went; how many words went so far; whether any did now."""
+        merged: list[list[int]] = []
+        for x, y, a, b in sorted(spans):
+            if merged and x <= merged[-1][1]:
+                merged[-1][1], merged[-1][3] = max(y, merged[-1][1]), max(b, merged[-1][3])
+            else:
+                merged.append([x, y, a, b])
+        kept, end, some = [], 0, False
+        for x, y, a, b in merged:
+            if y - x >= self.min_words or y - x < self.window:
+                kept.append(raw[end:a])
+                end, gone, some = b, gone + y - x, True
+        left = b"".join([*kept, raw[end:]])
+        return (None if gone > self.max_coverage * total else left), gone, some
+
+
+def _apply(cuts: Cuts):
+    def cut(batches):
+        for b in batches:
+            out = []
+            for r in b.to_pylist():
+                total = r["n"] if r["total"] < 0 else r["total"]
+                left, gone, some = cuts(r["text"].encode(), total, r["gone"], [(s["x"], s["y"], s["a"], s["b"]) for s in r["spans"]])
+                if some:
+                    out.append((r["at"], None if left is None else left.decode(), total, gone))
+            cols = list(zip(*out, strict=True)) or [[]] * 4
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.string(), pa.int64(), pa.int64()), strict=True)], names=["at", "text", "total", "gone"])
+
+    return cut
+
+
+def _cutter(shared, cuts: Cuts, column: int):
+    """With one automaton a text is read and cut until nothing is hit, in one pass over the table."""
+
+    def finished(auto, raw: bytes) -> str | None:
+        total, gone = None, 0
+        while True:
             n, hits = scan_rows(auto, np.frombuffer(raw, np.uint8), np.array([0, len(raw)]))
             total = int(n[0]) if total is None else total
-            spans = [(b, y - x) for (x, y), b in zip(*hits[0][:2], strict=True) if y - x >= min_words] if hits else []
-            if not spans:
-                return raw.decode()
-            gone += sum(k for _, k in spans)
-            if gone > max_coverage * total:
-                return None
-            kept, end = [], 0
-            for (a, b), _ in spans:
-                kept.append(raw[end:a])
-                end = b
-            raw = b"".join([*kept, raw[end:]])
+            left, gone, some = cuts(raw, total, gone, _places(hits[0]) if hits else [])
+            if left is None or not some:
+                return None if left is None else raw.decode()
+            raw = left
 
     def scan(batches):
         auto = shared.value
         for b in batches:
-            data, off = utf8_buffer(b.column(at))
+            data, off = utf8_buffer(b.column(column))
             new: dict[int, str | None] = {}
             for i, j in row_slices(off):
                 _, hits = scan_rows(auto, data[off[i] : off[j]], off[i : j + 1] - off[i])
                 for r in hits:
-                    new[i + r] = cut(data[off[i + r] : off[i + r + 1]].tobytes().decode())
+                    new[i + r] = finished(auto, data[off[i + r] : off[i + r + 1]].tobytes())
             if new:
-                text = b.column(at).to_pylist()
+                text = b.column(column).to_pylist()
                 keep = np.ones(len(text), bool)
                 for r, t in new.items():
                     text[r], keep[r] = t, t is not None
-                b = b.set_column(at, b.schema.field(at).name, pa.array(text, b.column(at).type)).filter(pa.array(keep))
+                b = b.set_column(column, b.schema.field(column).name, pa.array(text, b.column(column).type)).filter(pa.array(keep))
             yield b
 
     return scan

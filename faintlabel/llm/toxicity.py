@@ -197,11 +197,17 @@ def score(docs: DataFrame, model: CompressionClassifier, text_col: str = "text",
     return docs.mapInArrow(scan, T.StructType([*docs.schema.fields, T.StructField(out, T.DoubleType())]))
 
 
+def drop_scored(docs: DataFrame, model: CompressionClassifier, text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+    """docs whose score is under the threshold, all columns as they are, whatever their names."""
+    own = "_score"
+    while own in docs.columns:
+        own += "_"
+    return score(docs, model, text_col, own).where(F.col(own) < threshold).select(*docs.columns)
+
+
 def drop_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
-    """docs whose score is under the threshold, all columns as they are."""
-    model = train(docs, labels, None, id_col, text_col)
-    kept = score(docs, model, text_col, "_toxicity").where(F.col("_toxicity") < threshold)
-    return kept.select(*docs.columns)
+    """drop_scored by a model of all labelled rows."""
+    return drop_scored(docs, train(docs, labels, None, id_col, text_col), text_col, threshold)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

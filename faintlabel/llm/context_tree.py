@@ -326,11 +326,12 @@ def token_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 
 def score(docs: DataFrame, training: DataFrame, id_col: str = "doc_id", text_col: str = "text", depth: int = DEPTH, least: int = 1) -> DataFrame:
-    """(id, n_tokens, n_known, train_tokens, base_score, score): one row per row of docs, by models learnt from `training`.
+    """(id, n_tokens, n_known, train_tokens, base_score, score, coded_bytes, bits_per_byte): one row per row of docs, by models learnt from `training`.
 
     score is the context tree's log10 probability of the text's words, single
-    spaces between them and its end; base_score that of a unigram model of the
-    words and the end. Null texts are empty: one end token. Repeated rows and
+    spaces between them and its end, which are coded_bytes in all;
+    bits_per_byte the code length that follows; base_score the log10
+    probability by a unigram model of the words and the end. Null texts are empty: one end token. Repeated rows and
     null ids are rows of their own; an empty training table gives the models'
     priors (every bit 1/2; no known tokens, and a base score of 0 as there is
     no token to choose from). All contexts take part, so `least` can only be 1.
@@ -413,15 +414,16 @@ def score(docs: DataFrame, training: DataFrame, id_col: str = "doc_id", text_col
         slices = [(i, j, begin[i : j + 1] - begin[i], symbols[begin[i] : begin[j]]) for i, j in row_slices(begin, CHUNK)]
         gram, names, _ = by_group(distinct(np.concatenate([distinct(grams(code, o, depth)[0]) for _, _, o, code in slices])))
         table = Lookup(gram, np.concatenate([_unpack(found[g], np.float32) for g in names.tolist()]))
-        out = []
+        out, coded_bytes = [], []
         for _, _, o, code in slices:
             gram, size = grams(code, o, depth)
             got, _ = table(gram, np.float32(0))
             out.append(np.add.reduceat(got.astype(np.float64), np.concatenate([[0], np.cumsum(size)[:-1]])))
+            coded_bytes.append(size)
         score = np.concatenate(out)
-        return pa.table({"row": np.arange(key[0].as_py() + 1 - len(score), key[0].as_py() + 1), "score": score})
+        return pa.table({"row": np.arange(key[0].as_py() + 1 - len(score), key[0].as_py() + 1), "score": score, "coded_bytes": np.concatenate(coded_bytes)})
 
-    scored = pieces.select(F.col("row").alias("piece"), "text.*").groupBy("piece").cogroup(values.groupBy("piece")).applyInArrow(add_up, "row long, score double")
+    scored = pieces.select(F.col("row").alias("piece"), "text.*").groupBy("piece").cogroup(values.groupBy("piece")).applyInArrow(add_up, "row long, score double, coded_bytes long")
     each = rows.select("row", F.explode("rest").alias("token")).join(rare.withColumnRenamed("n", "c"), "token", "left")
     c = F.coalesce(F.col("c"), F.lit(0))
     each = each.groupBy("row").agg(F.sum(F.log10((c + 0.5) / F.lit(float(scale)))).alias("more"), F.sum((c > 0).cast("long")).alias("more_known"))
@@ -433,6 +435,8 @@ def score(docs: DataFrame, training: DataFrame, id_col: str = "doc_id", text_col
         F.lit(int(n)).cast("long").alias("train_tokens"),
         (F.col("base") + F.coalesce("more", F.lit(0.0)) + F.lit(end_log)).alias("base_score"),
         "score",
+        "coded_bytes",
+        (F.col("score") * F.lit(-math.log2(10)) / F.col("coded_bytes")).alias("bits_per_byte"),
     )
 
 
@@ -442,4 +446,4 @@ def query(spark, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     held = crc_mod("doc_id", 5) == 1
     out = score(docs, docs.where(~held)).withColumnRenamed("id", "doc_id")
-    return out.withColumn("held_out", held).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score")
+    return out.withColumn("held_out", held).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "bits_per_byte")

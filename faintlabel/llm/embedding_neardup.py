@@ -24,7 +24,8 @@ SAMPLE_ROWS = 8192
 SAMPLE_VALUES = 4_000_000
 #: Vectors that one block holds.
 TILE = 2048
-MOST_CELLS = 1024
+#: Up to 2 * TILE * MOST_CELLS (33 million) vectors a cell stays two blocks on average; beyond that cells, and the work in each, grow.
+MOST_CELLS = 8192
 
 
 def spherical_kmeans(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
@@ -32,7 +33,7 @@ def spherical_kmeans(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
     k = max(1, min(k, len(x)))
     c = x[np.linspace(0, len(x) - 1, k).astype(int)].copy()
     for _ in range(rounds):
-        at = (x @ c.T).argmax(1)
+        at = np.concatenate([(x[i : i + 1024] @ c.T).argmax(1) for i in range(0, len(x), 1024)])
         s = np.zeros_like(c)
         np.add.at(s, at, x)
         n = np.linalg.norm(s, axis=1)
@@ -57,9 +58,7 @@ def links(vectors: DataFrame, threshold: float = 0.95, tile: int = TILE) -> Data
     neighbouring cells only; for vectors without structure that is all pairs.
     """
     spark = vectors.sparkSession
-    dims = [r[0] for r in vectors.select(F.size("vec").alias("d")).distinct().limit(4097).collect()]
-    if len(dims) > 4096:
-        raise ValueError("embeddings of over 4096 different lengths")
+    dims = [r[0] for r in vectors.select(F.size("vec").alias("d")).distinct().collect()]  # a number for each length that occurs
     out = [_links_of(vectors.where(F.size("vec") == d), d, threshold, tile) for d in sorted(dims)]
     if not out:
         return spark.createDataFrame([], "key long, links long, other long")

@@ -5,11 +5,12 @@ import math
 import re
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from faintlabel.llm import chat_format, context_tree, decontaminate, embedding_neardup, graph, line_dedup, mixing, quality_crf, simhash_neardup, token_counts, toxicity
+from faintlabel.llm import chat_format, common, context_tree, decontaminate, embedding_neardup, graph, line_dedup, mixing, quality_crf, simhash_neardup, token_counts, toxicity
 
 WORD = re.compile("[^\x20\x09-\x0d]+")
 SCHEMA = "doc_id long, text string, lang string, source string"
@@ -163,6 +164,25 @@ def test_decontamination(spark, shard):
     assert all(r.n_hit == 0 for r in decontaminate.report(spark.createDataFrame(list(kept.items()), "doc_id long, text string"), bench).collect())
 
 
+def test_cleaning_does_not_depend_on_shards(spark):
+    rng = np.random.default_rng(13)
+    items = [" ".join(f"i{k}w{j}" for j in range(12)) for k in range(6)] + ["tiny item"]
+    own = lambda n: " ".join(f"own{rng.integers(10**6)}" for _ in range(n))
+    texts = [
+        f"{items[0]} {own(10)} {items[1]} {own(10)}", f"{items[2]} {own(60)} {items[3]}",
+        # What goes first brings another item together.
+        f"{' '.join(items[4].split()[:6])} {items[5]} {' '.join(items[4].split()[6:])} {own(40)}", f"{own(20)} tiny item {own(3)}", own(30), None, "",
+    ]
+    df = docs(spark, [*texts, texts[1]])
+    bench = spark.createDataFrame([*enumerate(items), (None, None), (0, items[0])], "item_id long, text string")
+    results = [sorted(map(str, decontaminate.clean(df, bench, shard_chars=n).collect())) for n in (1_500_000, 150, 60)]
+    assert results[0] == results[1] == results[2] and len(results[0]) == 7
+    kept = {r.doc_id: r.text for r in decontaminate.clean(df, bench, shard_chars=60).collect()}
+    assert 0 not in kept and "i4w" not in kept[2] and "i5w" not in kept[2] and "tiny" not in kept[3]
+    assert kept[4] == texts[4] and kept[5] is None and kept[6] == "" and kept[1] == kept[7]
+    assert decontaminate.clean(df, bench.limit(0)).count() == 8 and decontaminate.clean(df.limit(0), bench, shard_chars=60).count() == 0
+
+
 def test_chat_round_trip(spark):
     rows = [(1, 0, "user", "a <|end|>\n b", 0), (1, 1, "user", None, 0), (1, 2, "assistant", "x\\<|+|> </s>", 0), (2, 0, "<|x|>", "", 0), (2, 0, "assistant", "[INST]", 0), (None, None, None, "n", 0)]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string, formatted int")
@@ -185,9 +205,40 @@ def distance(a, b):
     return row[-1]
 
 
-def line_sim(norm):
-    h = sorted({xxhash.xxh64_intdigest(w.encode(), 42) for w in norm.split(" ")}, key=lambda v: v - (1 << 64) if v >> 63 else v)[: line_dedup.MOST_WORDS]
-    return sum(1 << b for b in range(line_dedup.BITS) if 2 * sum(x >> b & 1 for x in h) > len(h))
+def edited_lines(rng, n):
+    """Lines of 5 to 120 words, and for each one with a tenth of its words at most replaced, left out or put in."""
+    out = []
+    for _ in range(n):
+        w = [f"{'bcdfglmnprstv'[rng.integers(13)]}{'aeiou'[rng.integers(5)]}{'lnrst'[rng.integers(5)]}{rng.integers(900)}{'aeinst'[rng.integers(6)]}" for _ in range(int(rng.integers(5, 120)))]
+        v = list(w)
+        for _ in range(max(1, int(len(w) * rng.uniform(0.02, 0.1)))):
+            i = int(rng.integers(len(v)))
+            kind = rng.integers(3)
+            if kind == 0:
+                v[i] = f"x{rng.integers(10**6)}"
+            elif kind == 1 and len(v) > 5:
+                del v[i]
+            else:
+                v.insert(i, f"y{rng.integers(10**6)}")
+        out += [" ".join(w), " ".join(v)]
+    return out
+
+
+def similar_lines(lines):
+    """Pairs by characters, whatever the operator takes as candidates."""
+    return [(a, b) for a in range(len(lines)) for b in range(a) if abs(len(lines[a]) - len(lines[b])) <= 0.2 * max(len(lines[a]), len(lines[b])) and distance(lines[a], lines[b]) <= 0.2 * max(len(lines[a]), len(lines[b])) + 1e-9]
+
+
+def test_line_dedup_recall(spark):
+    """Recall against all pairs of lines, not against the operator's own candidates."""
+    rng = np.random.default_rng(12)
+    lines = edited_lines(rng, 60)
+    rng.shuffle(lines)
+    links = similar_lines(lines)
+    root = classes(len(lines), links)
+    want = {i for i in range(len(lines)) if root[i] != i}
+    got = {r.id for r in line_dedup.dropped_lines(docs(spark, lines)).collect()}
+    assert len(want) > 40 and len(got & want) >= 0.9 * len(want) and got <= want
 
 
 def test_line_dedup(spark):
@@ -198,20 +249,26 @@ def test_line_dedup(spark):
     texts = ["\n".join(lines[i::5]) for i in range(5)] + [None, "", lines[0]]
     rows = [(i, k, " ".join(x.lower().split())) for i, t in enumerate(texts) if t is not None for k, x in enumerate(t.split("\n"))]
     rows = [r for r in rows if r[2]]
-    sims = [line_sim(r[2]) for r in rows]
-    links = [
-        (a, b) for a in range(len(rows)) for b in range(a)
-        if rows[a][2] == rows[b][2] or ((sims[a] ^ sims[b]).bit_count() <= line_dedup.RADIUS and distance(rows[a][2], rows[b][2]) <= 0.2 * max(len(rows[a][2]), len(rows[b][2])) + 1e-9)
-    ]
-    root = classes(len(rows), links)
+    root = classes(len(rows), similar_lines([r[2] for r in rows]))
     want = {rows[i][:2] for i in range(len(rows)) if root[i] != i}
     df = docs(spark, texts)
-    assert {(r.id, r.no) for r in line_dedup.dropped_lines(df).collect()} == want and len(want) >= 8
+    assert {(r.id, r.no) for r in line_dedup.dropped_lines(df).collect()} == want and len(want) >= 18
     out = {r.doc_id: r.text for r in line_dedup.dedup_lines(df).collect()}
     for i, t in enumerate(texts):
         assert out[i] == (None if t is None else "\n".join(x for k, x in enumerate(t.split("\n")) if (i, k) not in want))
 
 
+def test_line_dedup_odd_tables(spark):
+    line = "the same line of words in every document here"
+    rows = [(None, f"{line}\nown one", "a", 1), (None, line, "b", 2), (3, line, "c", 3), (3, line, "d", 4), (7, None, "e", 5), (8, "", "f", 6), (9, "word " * 30_000, "g", 7)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, gone string, _maybe int")
+    got = sorted(map(str, line_dedup.dedup_lines(df).collect()))
+    # The first occurrence is document 3, whose two rows are one document; rows without an id come after.
+    want = [(None, "own one", "a", 1), (None, "", "b", 2), (3, line, "c", 3), (3, line, "d", 4), *rows[4:]]
+    assert got == sorted(map(str, spark.createDataFrame(want, df.schema).collect()))
+    assert line_dedup.dedup_lines(df.limit(0)).count() == 0 and line_dedup.dedup_lines(df).columns == df.columns
+
+
 def test_mixing(spark):
     rng = np.random.default_rng(7)
     rows = [(i, prose(rng, int(rng.integers(1, 30))), ["en", "de", None][i % 3], f"src{i % 7}", "x") for i in range(200)] + [(200, None, "en", "src1", "x"), (None, "a b", "en", "src1", "x")]
@@ -343,6 +400,47 @@ def test_classifiers(spark):
     assert {r.score for r in toxicity.score(df, toxicity.train(df, none)).collect()} == {0.0}
 
 
+def test_quality_of_texts_without_words():
+    x, size, first = quality_crf.line_features(*common.utf8_buffer(pa.array(["Good line here.\nAnother one.", "bad | bad\n|"] * 20, pa.string())))
+    field = quality_crf.LineField(x, first, np.array([1, 0] * 20), size)
+    for texts in (["", "", None], [" \n\n "], ["\n" * 200_000], [], ["", "word"]):
+        s = field.scores(*common.utf8_buffer(pa.array(texts, pa.string())))
+        assert len(s) == len(texts) and ((s >= 0) & (s <= 1)).all()
+    one, alone = (field.scores(*common.utf8_buffer(pa.array(t, pa.string())))[0] for t in (["", "Good line here."], [None]))
+    assert one == pytest.approx(alone)
+
+
+def test_quality_marginals_by_enumeration():
+    rng = np.random.default_rng(14)
+    field = quality_crf.LineField.__new__(quality_crf.LineField)
+    field.t = rng.normal(size=(2, 2))
+    count = [1, 4, 6, 2]
+    first = np.concatenate([[0], np.cumsum(count)])
+    u = rng.normal(size=first[-1])
+    p, _, _ = field._marginals(u, first)
+    for k, n in enumerate(count):
+        total, good = 0.0, np.zeros(n)
+        for code in range(1 << n):
+            y = [code >> i & 1 for i in range(n)]
+            w = math.exp(sum(u[first[k] + i] * y[i] for i in range(n)) + sum(field.t[a, b] for a, b in zip(y, y[1:], strict=False)))
+            total += w
+            good += w * np.array(y)
+        assert p[first[k] : first[k + 1]] == pytest.approx(good / total)
+
+
+def test_classifier_columns_and_empty_tables(spark):
+    df = spark.createDataFrame([(i, f"word{i} text | here" if i % 2 else f"Some nastyword {i}.", "kept") for i in range(40)] + [(None, None, "kept"), (1, "word1 text | here", "kept")], "doc_id long, text string, _score string")
+    lab = spark.createDataFrame([(i, i % 2, 1 - i % 2) for i in range(40)], "doc_id long, quality int, toxic int")
+    model = toxicity.train(df, lab)
+    kept = toxicity.drop_scored(df, model, threshold=2.0)
+    assert kept.columns == df.columns and kept.count() == 42 and {r[0] for r in kept.select("_score").collect()} == {"kept"}
+    field = quality_crf.train(df, lab)
+    for module, m in ((toxicity, model), (quality_crf, field)):
+        got = module.score(df, m).select("doc_id", "score").collect()
+        assert len(got) == 42 and len({r.score for r in got if r.doc_id == 1}) == 1
+        assert module.score(df.limit(0), m).count() == 0
+
+
 def test_classifiers_read_whole_labelled_texts(spark):
     from faintlabel.llm import labelled
 

@@ -66,14 +66,48 @@ def penalised_objective(clustered: DataFrame, dims: int) -> DataFrame:
 
 
 def seed_quota(df: DataFrame, k: int, quota: str = "proportional") -> DataFrame:
-    """Seeds per chunk and class by largest remainder, at least one each where k allows."""
+    """Seeds per chunk and class that add up to k (or to the classes, if those are more): largest remainders, at least one each.
+
+    What the least of one takes too much is taken back one by one from the
+    class that is furthest above its share.
+    """
     n = df.where("y_obs > 0").groupBy("chunk_id", "y_obs").agg(F.count("*").alias("n_lab"))
     chunk = Window.partitionBy("chunk_id")
     share = F.lit(float(k)) * F.col("n_lab") / F.sum("n_lab").over(chunk) if quota == "proportional" else F.lit(float(k)) / F.count("*").over(chunk)
     n = n.withColumn("share", share).withColumn("base", F.greatest(F.floor(F.col("share") + 1e-9), F.lit(1)).cast("long"))
-    left = F.lit(k) - F.sum("base").over(chunk)
+    n = n.withColumn("left", F.greatest(F.lit(k).cast("long"), F.count("*").over(chunk)) - F.sum("base").over(chunk))
     rank = F.row_number().over(chunk.orderBy(F.desc(F.round(F.col("share") - F.floor(F.col("share") + 1e-9), 9)), "y_obs"))
-    return n.withColumn("k_c", F.col("base") + (rank <= left).cast("long")).select("chunk_id", "y_obs", "n_lab", "k_c")
+    n = n.withColumn("more", (rank <= F.col("left")).cast("long"))
+    # One row for each seed that could be taken back, at most k a chunk.
+    back = n.where("left < 0 and base > 1").select("chunk_id", "y_obs", "share", "base", "left", F.explode(F.sequence(F.lit(1), F.col("base") - 1)).alias("t"))
+    turn = F.row_number().over(chunk.orderBy(F.desc(F.round(F.col("base") - F.col("t") + 1 - F.col("share"), 9)), F.desc("y_obs")))
+    back = back.withColumn("turn", turn).where("turn <= -left").groupBy("chunk_id", "y_obs").agg(F.count("*").alias("less"))
+    n = n.join(back, ["chunk_id", "y_obs"], "left")
+    return n.withColumn("k_c", F.col("base") + F.col("more") - F.coalesce("less", F.lit(0))).select("chunk_id", "y_obs", "n_lab", "k_c")
+
+
+def seed_fill(df: DataFrame, k: int, seed: str = "seed") -> DataFrame:
+    """(chunk_id, pos): the random unlabelled rows that take the place of seeds that the labelled rows are too few for."""
+    short = seed_quota(df, k).groupBy("chunk_id").agg(F.sum(F.greatest(F.col("k_c") - F.col("n_lab"), F.lit(0))).alias("short"))
+    rank = F.row_number().over(Window.partitionBy("chunk_id").orderBy(uniform(seed, F.col("pos")), "pos"))
+    return df.where("y_obs = 0").select("chunk_id", "pos").withColumn("r", rank).join(short, "chunk_id").where("r <= short").select("chunk_id", "pos")
+
+
+def purity_test(clustered: DataFrame) -> DataFrame:
+    """Clusters with whether all their rows are of one class, or all unlabelled."""
+    return clustered.groupBy(*KEYS).agg((F.min("y_obs") == F.max("y_obs")).alias("pure"))
+
+
+def cluster_advice(df: DataFrame, k: int) -> DataFrame:
+    """Per chunk the classes seen, clusters to use at least for them, and the advised range."""
+    c = df.where("y_obs > 0").groupBy("chunk_id").agg(F.countDistinct("y_obs").alias("classes"))
+    return c.select("chunk_id", "classes", effective_k(F.lit(k), F.col("classes")).alias("k"), (F.col("classes") * 2).alias("low"), (F.col("classes") * 5).alias("high"))
+
+
+def summary_bound(mc: DataFrame, k: int) -> DataFrame:
+    """Whether each chunk has at most (classes + 1) summaries a cluster."""
+    n = mc.groupBy("chunk_id").agg(F.count("*").alias("summaries"), F.countDistinct(F.when(F.col("y") > 0, F.col("y"))).alias("classes"))
+    return n.select("chunk_id", "summaries", ((F.col("classes") + 1) * F.lit(k)).alias("most"), (F.col("summaries") <= (F.col("classes") + 1) * F.lit(k)).alias("within"))
 
 
 def effective_k(k: Column, classes: Column) -> Column:

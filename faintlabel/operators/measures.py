@@ -21,19 +21,79 @@ def sliding_accuracy(pred: DataFrame, last: int = 3) -> DataFrame:
     return chunk_accuracy(pred).select("chunk_id", F.avg("accuracy").over(w).alias("sliding"))
 
 
-def roc_points(scored: DataFrame) -> DataFrame:
-    """(threshold, tpr, fpr) of rows (score, positive); equal scores share a point."""
-    t = scored.groupBy("score").agg(F.sum(F.col("positive").cast("long")).alias("p"), F.sum((~F.col("positive")).cast("long")).alias("q"))
-    w = Window.orderBy(F.desc("score"))  # a row per distinct (rounded) score
-    total = scored.agg(F.sum(F.col("positive").cast("long")).alias("tp"), F.sum((~F.col("positive")).cast("long")).alias("tq"))
-    return t.withColumns({"cp": F.sum("p").over(w), "cq": F.sum("q").over(w)}).crossJoin(F.broadcast(total)).select(F.col("score").alias("threshold"), (F.col("cp") / F.col("tp")).alias("tpr"), (F.col("cq") / F.col("tq")).alias("fpr"))
+def roc_points(scored: DataFrame, keys: tuple[str, ...] = (), places: int = 4) -> DataFrame:
+    """(keys, threshold, tpr, fpr) of rows (keys, score, positive); scores are rounded, so a curve has at most 10^places points, and equal ones share a point."""
+    t = scored.withColumn("score", F.round("score", places)).groupBy(*keys, "score").agg(F.sum(F.col("positive").cast("long")).alias("p"), F.sum((~F.col("positive")).cast("long")).alias("q"))
+    w = Window.partitionBy(*keys).orderBy(F.desc("score"))  # a row per distinct rounded score
+    whole = Window.partitionBy(*keys)
+    t = t.withColumns({"cp": F.sum("p").over(w), "cq": F.sum("q").over(w), "tp": F.sum("p").over(whole), "tq": F.sum("q").over(whole)})
+    return t.select(*keys, F.col("score").alias("threshold"), F.try_divide("cp", "tp").alias("tpr"), F.try_divide("cq", "tq").alias("fpr"))
+
+
+def auc(scored: DataFrame, keys: tuple[str, ...] = (), places: int = 4) -> DataFrame:
+    """(keys, auc) by the trapezoid rule; null where a side is empty."""
+    w = Window.partitionBy(*keys).orderBy(F.desc("threshold"))
+    r = roc_points(scored, keys, places)
+    area = (F.col("fpr") - F.coalesce(F.lag("fpr").over(w), F.lit(0.0))) * (F.col("tpr") + F.coalesce(F.lag("tpr").over(w), F.lit(0.0))) / 2
+    return r.withColumn("a", area).groupBy(*keys).agg(F.sum("a").alias("auc"))
 
 
-def auc(scored: DataFrame) -> DataFrame:
-    w = Window.orderBy(F.desc("threshold"))
-    r = roc_points(scored)
-    area = (F.col("fpr") - F.coalesce(F.lag("fpr").over(w), F.lit(0.0))) * (F.col("tpr") + F.coalesce(F.lag("tpr").over(w), F.lit(0.0))) / 2
-    return r.withColumn("a", area).agg(F.sum("a").alias("auc"))
+def class_pairs(pred: DataFrame, keys: tuple[str, ...] = ("stream_key", "method")) -> DataFrame:
+    """(keys, class, score, positive): a row for each prediction and class that the method has a score for."""
+    each = pred.select(*keys, "y", F.explode(F.arrays_zip("classes", "scores")).alias("s"))
+    return each.select(*keys, F.col("s.classes").alias("class"), F.col("s.scores").alias("score"), (F.col("s.classes") == F.col("y")).alias("positive"))
+
+
+def macro_auc(scored: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
+    """(keys, auc): mean over classes of rows (keys, class, score, positive)."""
+    return auc(scored, (*keys, "class")).groupBy(*keys).agg(F.avg("auc").alias("auc"))
+
+
+def average_over(measured: DataFrame, by: list[str], value: str) -> DataFrame:
+    """(by, runs, mean, sd) of a measure over tasks or repetitions."""
+    return measured.groupBy(*by).agg(F.count(value).alias("runs"), F.avg(value).alias("mean"), F.stddev_samp(value).alias("sd"))
+
+
+def paired_gap(one: DataFrame, other: DataFrame, by: list[str], value: str) -> DataFrame:
+    """(by, gap): by how much the measure of `one` is above that of `other` in the same place."""
+    return one.select(*by, F.col(value).alias("_a")).join(other.select(*by, F.col(value).alias("_b")), by).select(*by, (F.col("_a") - F.col("_b")).alias("gap"))
+
+
+def propagation_purity(labelled: DataFrame, members: DataFrame) -> DataFrame:
+    """(chunk_id, n, agree): share of a chunk's rows whose summary's label is their class.
+
+    labelled has (chunk_id, cluster_id, y, label), members (chunk_id, cluster_id, y_obs, y).
+    """
+    m = members.select("chunk_id", "cluster_id", F.col("y").alias("truth"), F.col("y_obs").alias("y"))
+    return m.join(labelled.select("chunk_id", "cluster_id", "y", "label"), ["chunk_id", "cluster_id", "y"]).groupBy("chunk_id").agg(F.count("*").alias("n"), F.avg((F.col("label") == F.col("truth")).cast("double")).alias("agree"))
+
+
+def error_correlation(errors: DataFrame) -> DataFrame:
+    """(class, share, delta) from rows (pos, y, model, error): mean correlation of the errors of pairs of models on a class, and the class's share.
+
+    A pair without any difference of errors has no correlation and is left out.
+    """
+    a, b = errors.alias("a"), errors.alias("b")
+    pair = a.join(b, F.col("a.pos") == F.col("b.pos")).where("a.model <> b.model")
+    pair = pair.groupBy(F.col("a.y").alias("class"), F.col("a.model").alias("m"), F.col("b.model").alias("l")).agg(F.try_divide(F.covar_pop("a.error", "b.error"), F.stddev_pop("a.error") * F.stddev_pop("b.error")).alias("r"))
+    delta = pair.where(F.col("r").isNotNull()).groupBy("class").agg(F.avg("r").alias("delta"))
+    rows = errors.select("pos", "y").distinct().groupBy(F.col("y").alias("class")).agg(F.count("*").alias("n"))
+    share = (F.col("n") / F.sum("n").over(Window.partitionBy(F.lit(1)))).alias("share")  # a row a class
+    return rows.select("class", share).join(delta, "class", "left")
+
+
+def horizon_numbers(dims: Column, clusters: Column, rows: Column) -> Column:
+    """Numbers that the horizon baseline holds: its clusters in a logarithmic number of snapshots."""
+    return dims * clusters * F.log2(rows)
+
+
+def ensemble_numbers(dims: Column, clusters: Column, members: Column) -> Column:
+    return dims * clusters * members
+
+
+def em_effort(clustered: DataFrame) -> DataFrame:
+    """Mean and most EM rounds, and sweeps in a round, over chunks (chunk_id, em_rounds, sweeps)."""
+    return clustered.groupBy("stream_key").agg(F.avg("em_rounds").alias("rounds"), F.max("em_rounds").alias("most_rounds"), F.avg("sweeps").alias("sweeps"))
 
 
 def confusion(pred: DataFrame) -> DataFrame:

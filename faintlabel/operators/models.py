@@ -145,3 +145,43 @@ def retained_ticks(df: DataFrame, base: int = 2, level: int = 1) -> DataFrame:
     power = F.aggregate(F.sequence(F.lit(1), F.lit(40)), F.lit(0), lambda acc, k: F.when(F.pmod(F.col("tick"), F.pow(F.lit(base), k).cast("long")) == 0, F.greatest(acc, k)).otherwise(acc))
     r = F.row_number().over(Window.partitionBy("frame").orderBy(F.desc("tick")))
     return df.withColumn("frame", power.cast("long")).withColumn("kept", r <= base**level + 1)
+
+
+def label_changes(before: DataFrame, after: DataFrame, mc: DataFrame) -> DataFrame:
+    """(chunk_id, changed): summaries whose label differs between two rounds; spreading stops where it is 0."""
+    a, b = (decode(x, mc).select("chunk_id", "mc_id", F.col("label").alias(n)) for x, n in ((before, "p"), (after, "q")))
+    return a.join(b, ["chunk_id", "mc_id"]).groupBy("chunk_id").agg(F.count_if(F.col("p") != F.col("q")).alias("changed"))
+
+
+def score_signed(rows: DataFrame, mc: DataFrame, dims: int, sigma: float, positive: Column, eps: float = 1e-12) -> DataFrame:
+    """(chunk_id, pos, value, side): two classes as -1 and 1 by the model of the chunk before; side is the sign of the value."""
+    m = mc.select((F.col("chunk_id") + 1).alias("chunk_id"), F.when(positive, 1.0).otherwise(-1.0).alias("sign"), "n", "mu")
+    j = rows.select("chunk_id", "pos", "f").join(m, "chunk_id")
+    w = kernel(sq_dist(F.col("f"), F.col("mu"), dims), sigma) * F.col("n")
+    value = F.sum(w * F.col("sign")) / (F.sum(w) + eps)
+    return j.groupBy("chunk_id", "pos").agg(value.alias("value")).withColumn("side", F.when(F.round("value", 9) >= 0, 1).otherwise(-1))
+
+
+def score_soft(rows: DataFrame, mc: DataFrame, spread_scores: DataFrame, dims: int, sigma: float, eps: float = 1e-12) -> DataFrame:
+    """(chunk_id, pos, class, score): by the model of the chunk before, whose summaries stand for all classes that spread to them."""
+    share = spread_scores.withColumn("share", F.col("score") / F.sum("score").over(Window.partitionBy("chunk_id", "mc_id"))).select("chunk_id", "mc_id", "class", "share")
+    m = mc.join(share, ["chunk_id", "mc_id"]).groupBy("chunk_id", "mc_id").agg(F.first("n").alias("n"), F.first("mu").alias("mu"), F.collect_list(F.struct("class", "share")).alias("soft"))
+    j = rows.select("chunk_id", "pos", "f").join(m.withColumn("chunk_id", F.col("chunk_id") + 1), "chunk_id")
+    w = kernel(sq_dist(F.col("f"), F.col("mu"), dims), sigma) * F.col("n")
+    each = j.select("chunk_id", "pos", w.alias("w"), F.explode("soft").alias("s")).groupBy("chunk_id", "pos", "s.class").agg(F.sum(F.col("w") * F.col("s.share")).alias("v"))
+    total = j.groupBy("chunk_id", "pos").agg(F.sum(w).alias("w"))
+    return each.join(total, ["chunk_id", "pos"]).select("chunk_id", "pos", "class", (F.col("v") / (F.col("w") + eps)).alias("score"))
+
+
+def inject(mc: DataFrame, evolved: DataFrame, members: int) -> DataFrame:
+    """(chunk_id, model_id, mc_id, y, n): the labelled summaries of classes new in a chunk, for each of the models before it."""
+    new = mc.where("n_lab > 0").join(evolved.withColumnRenamed("class", "y"), ["chunk_id", "y"])
+    models = F.sequence(F.greatest(F.col("chunk_id") - members, F.lit(0)), F.col("chunk_id") - 1)
+    return new.select("chunk_id", F.explode(models).alias("model_id"), "mc_id", "y", "n")
+
+
+def horizon_difference(now: DataFrame, then: DataFrame, key: str = "cluster_id") -> DataFrame:
+    """(key, n, s): additive summaries now less those then; what is in one only counts with nothing on the other side."""
+    a, b = now.select(key, F.col("n").alias("n1"), F.col("s").alias("s1")), then.select(key, F.col("n").alias("n0"), F.col("s").alias("s0"))
+    z = F.lit(0)
+    return a.join(b, key, "full").select(key, (F.coalesce("n1", z) - F.coalesce("n0", z)).alias("n"), (F.coalesce("s1", z * 1.0) - F.coalesce("s0", z * 1.0)).alias("s"))

@@ -8,6 +8,7 @@ partitioning.
 from __future__ import annotations
 
 from dataclasses import dataclass, field, replace
+from functools import partial
 
 import numpy as np
 
@@ -21,8 +22,8 @@ class Settings:
     percent: float = 10.0
     size: int = 1000
     history: int = 3
-    sigma: float = 0.15
-    alpha: float = 0.2
+    sigma: float = 0.25
+    alpha: float = 0.99
     epsilon: float = 1e-12
     impurity: str = "compound"
     quota: str = "proportional"
@@ -41,11 +42,26 @@ class Settings:
     seed: str = "0"
     penalised: bool = True
     unlabelled_is_class: bool = True
+    sweep: str = "sequential"
+    blocks: int = 4
+    split: str = "clusters"
+    coding: str = "auto"
+    labels: str = "hard"
 
 
-#: Kernel width and spreading weight that the reference prints. On the planted streams they let large summaries
-#: overrule the rest (see README), so the defaults above differ.
-PRINTED = {"sigma": 0.25, "alpha": 0.99}
+def effective_k(k: int, classes: int) -> int:
+    """More clusters than classes, however few were asked for."""
+    return max(k, classes + 1)
+
+
+def k_advice(classes: int) -> tuple[int, int]:
+    """Clusters from twice to five times the classes."""
+    return 2 * classes, 5 * classes
+
+
+def l_advice(members: int) -> int:
+    """At most ten models: a larger ensemble leaves injection less room to help."""
+    return min(members, 10)
 
 
 @dataclass
@@ -61,9 +77,10 @@ class Model:
     hit: np.ndarray = field(default_factory=lambda: np.zeros(0, int))
     known: frozenset = frozenset()
     target: int = 0
+    soft: np.ndarray | None = None  # a column a class id, rows that sum to 1; None where only y counts
 
     def take(self, ix) -> Model:
-        return replace(self, **{k: getattr(self, k)[ix] for k in ("n", "n_lab", "y", "mu", "seen", "hit")})
+        return replace(self, soft=None if self.soft is None else self.soft[ix], **{k: getattr(self, k)[ix] for k in ("n", "n_lab", "y", "mu", "seen", "hit")})
 
 
 def quotas(counts: dict[int, int], k: int, quota: str = "proportional") -> dict[int, int]:
@@ -124,48 +141,99 @@ def _spread(counts: np.ndarray, kind: str) -> np.ndarray:
     return np.ones(counts.shape[:-1]) if kind == "gini" else _entropy(counts)
 
 
+class Assignment:
+    """Rows in clusters and what the penalty needs of them: counts by class, sizes, and a factor of each cluster."""
+
+    def __init__(self, at: np.ndarray, yc: np.ndarray, weight: np.ndarray, k: int, kind: str):
+        self.at, self.yc, self.weight, self.kind = at, yc, weight, kind
+        self.counts = np.zeros((k, len(weight)))
+        self.count_again()
+
+    def count_again(self) -> None:
+        self.counts[:] = 0
+        np.add.at(self.counts, (self.at, self.yc), self.weight[self.yc])
+        self.size, self.spread = self.counts.sum(1), _spread(self.counts, self.kind)
+
+    def cost(self, dist: np.ndarray, c: int, w: float) -> np.ndarray:
+        """Penalised distances of a row of class c that is in no cluster now."""
+        if self.kind == "entropy":
+            return dist * (1 + self.spread)
+        return dist * (1 + self.spread * (self.size - self.counts[:, c])) if w else dist
+
+    def visit(self, rows: np.ndarray, dist: np.ndarray) -> int:
+        """Moves rows one after the other to their cheapest clusters; how many moved."""
+        moved = 0
+        for i in rows:
+            a, c, w = self.at[i], self.yc[i], self.weight[self.yc[i]]
+            self._add(a, c, -w)
+            b = int(self.cost(dist[i], c, w).argmin())
+            self._add(b, c, w)
+            if b != a:
+                self.at[i] = b
+                moved += 1
+        return moved
+
+    def _add(self, g: int, c: int, w: float) -> None:
+        self.counts[g, c] += w
+        self.size[g] += w
+        self.spread[g] = _spread(self.counts[g], self.kind)
+
+    def visit_blocks(self, rows: np.ndarray, dist: np.ndarray, blocks: int) -> int:
+        """Blocks of rows each go on from the same counts, as tasks would; the counts are joined at the end."""
+        old = self.at.copy()
+        parts = []
+        for part in np.array_split(rows, min(blocks, max(1, len(rows)))):
+            own = Assignment(old.copy(), self.yc, self.weight, len(self.size), self.kind)
+            own.visit(part, dist)
+            parts.append((part, own.at[part]))
+        for part, to in parts:
+            self.at[part] = to
+        self.count_again()
+        return int((self.at != old).sum())
+
+    def visit_at_once(self, dist: np.ndarray) -> int:
+        """All rows move by the counts before the sweep."""
+        if self.kind == "entropy":
+            factor = np.broadcast_to(self.spread, dist.shape)
+        else:
+            factor = self.spread[None, :] * (self.size[None, :] - self.counts.T[self.yc]) * (self.weight[self.yc] > 0)[:, None]
+        new = np.round(dist * (1 + factor), 9).argmin(1)
+        moved = int((new != self.at).sum())
+        self.at[:] = new
+        self.count_again()
+        return moved
+
+
+def penalised_distance(per: np.ndarray, counts: np.ndarray, kind: str) -> float:
+    """The objective: each cluster's dispersion times one and its impurity."""
+    n = counts.sum(1)
+    mixed = n**2 - (counts**2).sum(1)
+    impurity = {"compound": mixed * _entropy(counts), "entropy": _entropy(counts) * np.ones(len(n)), "gini": mixed}[kind]
+    return float((per * (1 + impurity)).sum())
+
+
 def cluster_chunk(x: np.ndarray, y_obs: np.ndarray, pos: np.ndarray, s: Settings) -> tuple[np.ndarray, list[tuple[int, int, int, float, float]]]:
     """Cluster of each row, and the trace (round, sweeps, moved, objective, dispersion)."""
+    if s.split == "classes":
+        return classwise_clusters(x, y_obs, pos, s)
     n = len(x)
     codes, yc = np.unique(y_obs, return_inverse=True)
-    labelled = [c for c in codes if c > 0]
-    k = min(n, max(s.clusters, len(labelled) + 1))
+    k = min(n, effective_k(s.clusters, int((codes > 0).sum())))
     mu = x[seed_rows(x, y_obs, pos, s, k)].copy()
     k = len(mu)
     order = np.argsort([py_uniform(s.seed, "visit", p) for p in pos], kind="stable")
     weight = np.ones(len(codes))
     if not s.unlabelled_is_class:
         weight[codes == 0] = 0.0
-    dist = ((x[:, None, :] - mu[None]) ** 2).sum(2) if n * k * x.shape[1] < 2e7 else (x**2).sum(1)[:, None] - 2 * x @ mu.T + (mu**2).sum(1)[None]
-    at = dist.argmin(1)
+    at = _d2(x, mu).argmin(1)
     trace = []
     for em in range(1, s.most_rounds + 1):
-        if em > 1:
-            dist = (x**2).sum(1)[:, None] - 2 * x @ mu.T + (mu**2).sum(1)[None]
-            np.maximum(dist, 0, out=dist)
-        before = at.copy()
-        counts = np.zeros((k, len(codes)))
-        np.add.at(counts, (at, yc), weight[yc])
-        sweeps = 0
+        dist = _d2(x, mu)
+        before, sweeps = at.copy(), 0
         if s.penalised:
-            ent = _spread(counts, s.impurity)
-            size = counts.sum(1)
+            rows = Assignment(at, yc, weight, k, s.impurity)
             for sweeps in range(1, s.most_sweeps + 1):
-                moved = 0
-                for i in order:
-                    a, c, w = at[i], yc[i], weight[yc[i]]
-                    counts[a, c] -= w
-                    size[a] -= w
-                    ent[a] = _spread(counts[a], s.impurity)
-                    miss = size - counts[:, c] if w else np.zeros(k)
-                    factor = ent if s.impurity == "entropy" else ent * miss
-                    b = int((dist[i] * (1 + factor)).argmin())
-                    counts[b, c] += w
-                    size[b] += w
-                    ent[b] = _spread(counts[b], s.impurity)
-                    if b != a:
-                        at[i] = b
-                        moved += 1
+                moved = rows.visit(order, dist) if s.sweep == "sequential" else rows.visit_blocks(order, dist, s.blocks) if s.sweep == "block" else rows.visit_at_once(dist)
                 if not moved:
                     break
         else:
@@ -176,14 +244,26 @@ def cluster_chunk(x: np.ndarray, y_obs: np.ndarray, pos: np.ndarray, s: Settings
         counts = np.zeros((k, len(codes)))
         np.add.at(counts, (at, yc), 1)
         per = np.bincount(at, ((x - mu[at]) ** 2).sum(1), k)
-        total = counts.sum(1)
-        impurity = (total**2 - (counts**2).sum(1)) * _entropy(counts)
-        trace.append((em, sweeps, changed, float((per * (1 + impurity)).sum()), float(per.sum())))
+        trace.append((em, sweeps, changed, penalised_distance(per, counts, s.impurity), float(per.sum())))
         if not changed:
             break
     return at, trace
 
 
+def classwise_clusters(x: np.ndarray, y_obs: np.ndarray, pos: np.ndarray, s: Settings):
+    """Plain clusters of each class and of the unlabelled rows by themselves: pure at once, but blind to each other."""
+    codes, counts = np.unique(y_obs, return_counts=True)
+    share = quotas(dict(zip(codes.tolist(), counts.tolist(), strict=True)), s.clusters)
+    at, trace, done = np.zeros(len(x), int), [], 0
+    for c in codes:
+        own = np.flatnonzero(y_obs == c)
+        part, t = cluster_chunk(x[own], np.zeros(len(own), int), pos[own], replace(s, split="clusters", penalised=False, clusters=share[int(c)]))
+        at[own] = part + done
+        done += int(part.max()) + 1
+        trace += t
+    return at, trace
+
+
 def summarise(x: np.ndarray, y_obs: np.ndarray, at: np.ndarray, guess: np.ndarray | None, chunk: int, s: Settings) -> Model:
     """Pure groups of each cluster (unlabelled rows cut further by their predicted class) as summaries."""
     part = np.where(y_obs == 0, guess, 0) if guess is not None else np.zeros(len(x), int)
@@ -238,24 +318,46 @@ def propagate(m: Model, past: list[Model], s: Settings) -> Model:
     if not len(classes):
         return m.take(m.y > 0)
     start = (y[:, None] == classes[None, :]).astype(float)
+    signed = len(classes) == 2 and coding(2, s.coding) == "binary"
+    if signed:  # one number from -1 to 1 instead of one a class
+        start = start[:, 1:] - start[:, :1]
     try:
         score = spread(affinity(n, mu, s), start, s.alpha, s.spread)
     except np.linalg.LinAlgError:
         score = spread(affinity(n, mu, s), start, s.alpha, "rounds")
     score = np.nan_to_num(score)[: len(m.n)]
+    if signed:
+        score = np.concatenate([np.maximum(-score, 0), np.maximum(score, 0)], 1)
     label = np.where(score.max(1) > 0, classes[score.argmax(1)], 0)
     if s.clamp:
         label = np.where(m.y > 0, m.y, label)
-    m = replace(m, y=label)
+        score = np.where((m.y > 0)[:, None], (m.y[:, None] == classes[None, :]).astype(float), score)
+    soft = None
+    if s.labels == "soft":
+        soft = np.zeros((len(m.n), int(classes.max()) + 1))
+        soft[:, classes] = score / np.maximum(score.sum(1, keepdims=True), 1e-300)
+    m = replace(m, y=label, soft=soft)
     return m.take(label > 0)
 
 
+def coding(classes: int, kind: str = "auto") -> str:
+    """How labels are spread: one signed number for two classes, else one a class."""
+    return ("binary" if classes == 2 else "vector") if kind == "auto" else kind
+
+
 def model_scores(x: np.ndarray, m: Model, classes: np.ndarray, s: Settings) -> np.ndarray:
     """Kernel-weighted mean of the summaries' classes for each row."""
     if not len(m.n):
         return np.zeros((len(x), len(classes)))
-    w = m.n[None, :] * np.exp(_log_kernel(_d2(x, m.mu), s))
-    return w @ (m.y[:, None] == classes[None, :]).astype(float) / (w.sum(1, keepdims=True) + s.epsilon)
+    log_w = np.log(np.maximum(m.n, 1e-300))[None, :] + _log_kernel(_d2(x, m.mu), s)
+    # Rows far from every summary would underflow: their weights are taken relative to the largest.
+    top = log_w.max(1, keepdims=True)
+    w = np.exp(np.where(top < -600, log_w - top, log_w))
+    if m.soft is None:
+        own = (m.y[:, None] == classes[None, :]).astype(float)
+    else:
+        own = np.concatenate([m.soft, np.zeros((len(m.n), max(0, int(classes.max()) + 1 - m.soft.shape[1])))], 1)[:, classes]
+    return w @ own / (w.sum(1, keepdims=True) + s.epsilon)
 
 
 def vote(x: np.ndarray, models: list[Model], s: Settings) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -283,6 +385,9 @@ def merge_closest(m: Model) -> Model:
     out = replace(m, n=m.n.copy(), n_lab=m.n_lab.copy(), mu=m.mu.copy())
     out.mu[a] = (m.n[i] * m.mu[i] + m.n[j] * m.mu[j]) / n
     out.n[a], out.n_lab[a] = n, m.n_lab[i] + m.n_lab[j]
+    if m.soft is not None:
+        out.soft = m.soft.copy()
+        out.soft[a] = (m.n[i] * m.soft[i] + m.n[j] * m.soft[j]) / n
     return out.take(np.arange(len(m.n)) != b)
 
 
@@ -301,6 +406,9 @@ def refine(models: list[Model], new: Model) -> tuple[list[Model], set[int]]:
                 m = replace(m, target=m.target + 1) if len(smaller.n) == len(m.n) else smaller
             one = {f: np.concatenate([getattr(m, f), getattr(new, f)[k : k + 1]]) for f in ("n", "n_lab", "y", "mu")}
             zero = np.zeros(1, int)
+            if m.soft is not None and new.soft is not None:
+                wide = max(m.soft.shape[1], new.soft.shape[1])
+                one["soft"] = np.concatenate([np.pad(q, ((0, 0), (0, wide - q.shape[1]))) for q in (m.soft, new.soft[k : k + 1])])
             m = replace(m, **one, seen=np.concatenate([m.seen, zero]), hit=np.concatenate([m.hit, zero]))
         out.append(replace(m, known=m.known | fresh))
     return out, fresh
@@ -345,22 +453,59 @@ def learn(state: State, x: np.ndarray, y_obs: np.ndarray, pos: np.ndarray, at: n
     return State(models, [*state.past, raw][-max(1, s.history) :], state.chunk + 1)
 
 
-def run_stream(chunks, s: Settings, clusters=None):
-    """Prequential run over (x, y, y_obs, pos) chunks in order; yields (pos, y, guess, score of the guess, labelled chunk number).
+def roles(pos: np.ndarray, protocol: str) -> tuple[np.ndarray, np.ndarray]:
+    """Rows to learn from and rows to test on. Two streams: even positions train, odd ones are tested. One: all rows are tested, then learnt."""
+    train = pos % 2 == 0 if protocol == "two" else np.ones(len(pos), bool)
+    return train, ~train if protocol == "two" else train
 
-    Two-stream protocol: even positions train, odd ones are tested. Single: all
-    rows are tested before the chunk is learnt. `clusters` may give a chunk's
-    clusters made ahead.
-    """
+
+def step(state: State, x, y_obs, pos, at, s: Settings) -> State:
+    """Learns from the training rows of a chunk; `at` are their clusters, if made ahead."""
+    if not (y_obs > 0).any():
+        return replace(state, chunk=state.chunk + 1)
+    return learn(state, x, y_obs, pos, cluster_chunk(x, y_obs, pos, s)[0] if at is None else at, s)
+
+
+def run_stream(chunks, s: Settings):
+    """Prequential run over (number, x, y, y_obs, pos, clusters of the training rows or None); yields (number, pos, y, a call that classifies those rows)."""
     state = State()
-    for k, (x, y, y_obs, pos) in enumerate(chunks):
-        train = pos % 2 == 0 if s.protocol == "two" else np.ones(len(pos), bool)
-        test = ~train if s.protocol == "two" else train
+    for k, x, y, y_obs, pos, at in chunks:
+        train, test = roles(pos, s.protocol)
         if state.models and k >= s.warmup:
-            guess, score, _ = vote(x[test], state.models, s)
-            yield pos[test], y[test], guess, score.max(1), k
+            yield k, pos[test], y[test], partial(vote, x[test], state.models, s)
+        state = step(state, x[train], y_obs[train], pos[train], at, s)
+
+
+def audit(chunks, s: Settings):
+    """Errors on the next test rows before and after new classes are injected into the members.
+
+    Yields (number, evolved class, its share, mean error of a member before and
+    after, error of the ensemble before and after, the largest ratio of the
+    members' errors that lets injection pay, whether it was kept to).
+    """
+    state, held = State(), None
+    for k, x, y, y_obs, pos, at in chunks:
+        train, test = roles(pos, s.protocol)
+        if held is not None:
+            before, after, fresh = held
+            known = y[test]
+            e = [[float((vote(x[test], [m], s)[0] != known).mean()) for m in group] for group in (before, after)]
+            whole = [float((vote(x[test], group, s)[0] != known).mean()) for group in (before, after)]
+            for c in sorted(fresh):
+                share = float((known == c).mean())
+                bound = 1 / (1 + share**2 * (len(before) - 1))
+                single = [float(np.mean(v)) for v in e]
+                yield k, c, share, *single, *whole, bound, bool(single[1] <= bound * single[0])
+        held = None
+        old = state.models
         if (y_obs[train] > 0).any():
-            at = clusters[k] if clusters is not None else cluster_chunk(x[train], y_obs[train], pos[train], s)[0]
-            state = learn(state, x[train], y_obs[train], pos[train], at, s)
+            xs, ys, ps = x[train], y_obs[train], pos[train]
+            cl = cluster_chunk(xs, ys, ps, s)[0] if at is None else at
+            if len(old) >= 2 and k >= s.warmup:
+                guess = vote(xs, old, s)[0] if s.by_prediction else None
+                new = propagate(summarise(xs, ys, cl, guess, state.chunk, s), state.past, s)
+                after, fresh = refine(old, new)
+                held = (old, after, fresh) if fresh else None
+            state = learn(state, xs, ys, ps, cl, s)
         else:
             state = replace(state, chunk=state.chunk + 1)

@@ -1,15 +1,21 @@
 """Whole runs as Spark jobs.
 
-Clustering needs nothing but its chunk, so all chunks of all streams are
-clustered in parallel (one shuffle by stream and chunk). What depends on the
-chunk before - voting, splitting, spreading, refining - runs in order within a
-stream key and in parallel across keys; parameter settings, repetitions and
-tasks are stream keys, not loops.
+Clustering needs nothing but its chunk, so the chunks of all streams are
+clustered in parallel, a task each, and packed into a row. What depends on the
+chunk before - voting, splitting, spreading, refining - is a fold over those
+rows, in order within a stream key and in parallel across keys; it holds one
+chunk, the ensemble and a few old summaries at a time. Parameter settings,
+repetitions and tasks are stream keys, not loops.
 """
 
 from __future__ import annotations
 
+import pickle
+from collections.abc import Iterator
 from dataclasses import asdict, replace
+from functools import partial
+from itertools import groupby
+from time import perf_counter
 
 import numpy as np
 import pandas as pd
@@ -18,12 +24,8 @@ from pyspark.sql import functions as F
 
 from . import engine, horizon
 
-PREDICTIONS = "stream_key string, method string, chunk_id long, pos long, y int, y_hat int, score double"
-
-
-def _chunks(pdf: pd.DataFrame):
-    for _, c in pdf.sort_values("pos").groupby("chunk_id", sort=True):
-        yield np.stack(c["f"].to_numpy()).astype(float), c["y"].to_numpy(int), c["y_obs"].to_numpy(int), c["pos"].to_numpy(int)
+PREDICTIONS = "stream_key string, method string, chunk_id long, pos long, y int, y_hat int, score double, classes array<int>, scores array<double>"
+_PACKED = "stream_key string, chunk_id long, chunk binary"
 
 
 def cluster_chunks(df: DataFrame, s: engine.Settings) -> DataFrame:
@@ -38,93 +40,156 @@ def cluster_chunks(df: DataFrame, s: engine.Settings) -> DataFrame:
     return df.select("stream_key", "chunk_id", "pos", "f", "y", "y_obs").groupBy("stream_key", "chunk_id").applyInPandas(one, "stream_key string, chunk_id long, pos long, y int, y_obs int, cluster_id int, em_rounds int, sweeps int, objective double, dispersion double")
 
 
+def pack_chunks(df: DataFrame, settings: dict[str, engine.Settings], clustered: bool) -> DataFrame:
+    """(stream_key, chunk_id, chunk): the rows of each chunk, packed, with the clusters of its training rows if asked for."""
+    shared = df.sparkSession.sparkContext.broadcast({k: asdict(v) for k, v in settings.items()})
+
+    def one(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("pos")
+        key, chunk = pdf["stream_key"].iloc[0], int(pdf["chunk_id"].iloc[0])
+        s = engine.Settings(**shared.value[key])
+        x, y, y_obs, pos = np.stack(pdf["f"].to_numpy()).astype(float), pdf["y"].to_numpy(int), pdf["y_obs"].to_numpy(int), pdf["pos"].to_numpy(int)
+        at = np.full(len(pos), -1)
+        train, _ = engine.roles(pos, s.protocol)
+        if clustered and (y_obs[train] > 0).any():
+            at[train] = engine.cluster_chunk(x[train], y_obs[train], pos[train], s)[0]
+        return pd.DataFrame({"stream_key": [key], "chunk_id": [chunk], "chunk": [pickle.dumps((x, y, y_obs, pos, at))]})
+
+    return df.groupBy("stream_key", "chunk_id").applyInPandas(one, _PACKED)
+
+
+def _unpacked(frames: Iterator[pd.DataFrame]):
+    """(key, chunk number, x, y, y_obs, pos, clusters) of packed chunks."""
+    for pdf in frames:
+        for key, chunk, blob in zip(pdf["stream_key"], pdf["chunk_id"], pdf["chunk"], strict=True):
+            yield (key, int(chunk), *pickle.loads(blob))
+
+
+def _folded(df: DataFrame, settings: dict[str, engine.Settings], clustered: bool, one_key, schema: str) -> DataFrame:
+    """The frames that one_key(key, settings, chunks) yields for each stream key, whose chunks come in order."""
+    spark = df.sparkSession
+    if "stream_key" not in df.columns:
+        df = df.crossJoin(F.broadcast(spark.createDataFrame([(k,) for k in settings], "stream_key string")))  # a row a setting
+    shared = spark.sparkContext.broadcast({k: asdict(v) for k, v in settings.items()})
+    packed = pack_chunks(df.select("stream_key", "chunk_id", "pos", "f", "y", "y_obs"), settings, clustered)
+
+    def fold(frames):
+        for key, chunks in groupby(_unpacked(frames), key=lambda c: c[0]):
+            s = engine.Settings(**shared.value[key])
+            yield from one_key(key, s, ((k, x, y, y_obs, pos, at[engine.roles(pos, s.protocol)[0]] if (at >= 0).any() else None) for _, k, x, y, y_obs, pos, at in chunks))
+
+    rows = packed.repartition("stream_key").sortWithinPartitions("stream_key", "chunk_id")
+    return rows.mapInPandas(fold, schema)
+
+
 def run(df: DataFrame, settings: dict[str, engine.Settings], method: str = "ensemble") -> DataFrame:
     """Predictions of a prequential run for each stream key in `settings`.
 
-    df holds (chunk_id, pos, f, y, y_obs) of one stream; every key runs over it
-    with its own settings. A key's stream is one task (memory: its rows).
+    df holds (chunk_id, pos, f, y, y_obs), and stream_key where keys have
+    streams of their own; without it every key runs over the same rows. Class 0
+    is unknown: such rows can be learnt from but are not predicted.
     """
-    spark = df.sparkSession
-    keys = spark.createDataFrame([(k,) for k in settings], "stream_key string")
-    shared = spark.sparkContext.broadcast({k: asdict(v) for k, v in settings.items()})
 
-    def fold(pdf: pd.DataFrame) -> pd.DataFrame:
-        key = pdf["stream_key"].iloc[0]
-        s = engine.Settings(**shared.value[key])
-        if method == "horizon":
-            got = horizon.run_horizon(_chunks(pdf), per_class=max(2, s.clusters // 10), protocol=s.protocol, warmup=s.warmup)
-        else:
-            got = ALTERNATIVES[method](_chunks(pdf), s)
-        parts = [pd.DataFrame({"stream_key": key, "method": method, "chunk_id": k, "pos": pos, "y": y, "y_hat": g, "score": sc}) for pos, y, g, sc, k in got]
-        return pd.concat(parts) if parts else pd.DataFrame({c.split()[0]: [] for c in PREDICTIONS.split(", ")})
+    def one_key(key, s, chunks):
+        for k, pos, y, classify in METHODS[method](chunks, s):
+            guess, scores, classes = classify()
+            known = np.flatnonzero(y > 0)
+            yield pd.DataFrame({"stream_key": key, "method": method, "chunk_id": k, "pos": pos[known], "y": y[known], "y_hat": guess[known], "score": scores.max(1)[known], "classes": [classes.astype(np.int32)] * len(known), "scores": list(scores[known])})
 
-    return df.crossJoin(F.broadcast(keys)).select("stream_key", "chunk_id", "pos", "f", "y", "y_obs").groupBy("stream_key").applyInPandas(fold, PREDICTIONS)
+    return _folded(df, settings, method in CLUSTERED, one_key, PREDICTIONS)
 
 
-def _labelled_only(chunks, s):
-    """Learns from the labelled rows alone."""
+def times(df: DataFrame, settings: dict[str, engine.Settings], method: str = "ensemble") -> DataFrame:
+    """(stream_key, method, rows, tested, train_s, test_s): seconds of the tasks that learn and that classify.
+
+    Clusters are made in the same task here, so that all learning is counted.
+    """
+
+    def one_key(key, s, chunks):
+        seen = [0]
+
+        def counted():
+            for c in chunks:
+                seen[0] += len(c[1])
+                yield c
+
+        tested, test_s, began = 0, 0.0, perf_counter()
+        for _, pos, _, classify in METHODS[method](counted(), s):
+            t = perf_counter()
+            classify()
+            test_s += perf_counter() - t
+            tested += len(pos)
+        yield pd.DataFrame({"stream_key": [key], "method": [method], "rows": [seen[0]], "tested": [tested], "train_s": [perf_counter() - began - test_s], "test_s": [test_s]})
+
+    return _folded(df, settings, False, one_key, "stream_key string, method string, rows long, tested long, train_s double, test_s double")
 
-    def cut():
-        for x, y, y_obs, pos in chunks:
-            yield x, y, y_obs, pos
 
-    def clusters():
-        return None
+def audit(df: DataFrame, settings: dict[str, engine.Settings]) -> DataFrame:
+    """engine.audit for each stream key: a row per chunk and class that is new there."""
+    names = ["chunk_id", "class", "share", "single_before", "single_after", "ensemble_before", "ensemble_after", "bound", "held"]
 
+    def one_key(key, s, chunks):
+        rows = list(engine.audit(chunks, s))
+        if rows:
+            yield pd.DataFrame(rows, columns=names).assign(stream_key=key)[["stream_key", *names]]
+
+    return _folded(df, settings, True, one_key, "stream_key string, chunk_id long, class int, share double, single_before double, single_after double, ensemble_before double, ensemble_after double, bound double, held boolean")
+
+
+def _labelled_only(chunks, s):
+    """Learns from the labelled rows alone."""
     state = engine.State()
-    for k, (x, y, y_obs, pos) in enumerate(cut()):
+    for k, x, y, y_obs, pos, _ in chunks:
+        train, test = engine.roles(pos, s.protocol)
         if state.models and k >= s.warmup:
-            guess, score, _ = engine.vote(x, state.models, s)
-            yield pos, y, guess, score.max(1), k
-        lab = y_obs > 0
-        if lab.any():
-            at, _ = engine.cluster_chunk(x[lab], y_obs[lab], pos[lab], s)
-            state = engine.learn(state, x[lab], y_obs[lab], pos[lab], at, s)
+            yield k, pos[test], y[test], partial(engine.vote, x[test], state.models, s)
+        lab = train & (y_obs > 0)
+        state = engine.step(state, x[lab], y_obs[lab], pos[lab], None, s)
 
 
 def _pooled(chunks, s):
     """One model that holds the summaries of the last `members` chunks together."""
-    state, members = engine.State(), []
-    for k, (x, y, y_obs, pos) in enumerate(chunks):
-        if members and k >= s.warmup:
-            one = engine.Model(0, *(np.concatenate([getattr(m, f) for m in members]) for f in ("n", "n_lab", "y", "mu")))
-            guess, score, _ = engine.vote(x, [one], s)
-            yield pos, y, guess, score.max(1), k
-        at, _ = engine.cluster_chunk(x, y_obs, pos, s)
-        state = engine.learn(state, x, y_obs, pos, at, replace(s, refine=False))
-        members = state.models[-s.members :]
+    state = engine.State()
+    for k, x, y, y_obs, pos, at in chunks:
+        train, test = engine.roles(pos, s.protocol)
+        if state.models and k >= s.warmup:
+            one = engine.Model(0, *(np.concatenate([getattr(m, f) for m in state.models[-s.members :]]) for f in ("n", "n_lab", "y", "mu")))
+            yield k, pos[test], y[test], partial(engine.vote, x[test], [one], s)
+        state = engine.step(state, x[train], y_obs[train], pos[train], at, replace(s, refine=False))
 
 
 def _long_window(chunks, s):
-    """One model of K clusters from the last `members` chunks."""
-    held, model = [], None
-    for k, (x, y, y_obs, pos) in enumerate(chunks):
+    """One model of K clusters from the training rows of the last `members` chunks, helped by labelled summaries of earlier ones."""
+    held, past, model = [], [], None
+    for k, x, y, y_obs, pos, _ in chunks:
+        train, test = engine.roles(pos, s.protocol)
         if model is not None and k >= s.warmup:
-            guess, score, _ = engine.vote(x, [model], s)
-            yield pos, y, guess, score.max(1), k
-        held = [*held, (x, y_obs, pos)][-s.members :]
+            yield k, pos[test], y[test], partial(engine.vote, x[test], [model], s)
+        held = [*held, (x[train], y_obs[train], pos[train])][-s.members :]
         xs, ys, ps = (np.concatenate([h[i] for h in held]) for i in range(3))
-        at, _ = engine.cluster_chunk(xs, ys, ps, replace(s, most_rounds=8, most_sweeps=3))
-        model = engine.propagate(engine.summarise(xs, ys, at, None, k, s), [], s)
+        if (ys > 0).any():
+            raw = engine.summarise(xs, ys, engine.cluster_chunk(xs, ys, ps, s)[0], None, k, s)
+            model = engine.propagate(raw, past[: -s.members] if len(past) > s.members else [], s)
+            past = [*past, raw][-(s.members + s.history) :]
 
 
 def _waiting(chunks, s):
     """Waits until the labels gathered are as many as a chunk has rows, then learns a supervised model from them."""
     held, state = [], engine.State()
-    for k, (x, y, y_obs, pos) in enumerate(chunks):
+    for k, x, y, y_obs, pos, _ in chunks:
+        train, test = engine.roles(pos, s.protocol)
         if state.models and k >= s.warmup:
-            guess, score, _ = engine.vote(x, state.models, s)
-            yield pos, y, guess, score.max(1), k
-        lab = y_obs > 0
+            yield k, pos[test], y[test], partial(engine.vote, x[test], state.models, s)
+        lab = train & (y_obs > 0)
         held.append((x[lab], y_obs[lab], pos[lab]))
         if sum(len(h[0]) for h in held) >= s.size:
             xs, ys, ps = (np.concatenate([h[i] for h in held]) for i in range(3))
-            at, _ = engine.cluster_chunk(xs, ys, ps, s)
-            state, held = engine.learn(state, xs, ys, ps, at, s), []
+            state, held = engine.step(state, xs, ys, ps, None, s), []
 
 
-ALTERNATIVES = {
+METHODS = {
     "ensemble": engine.run_stream,
+    "horizon": horizon.run_horizon,
     "labelled_only": _labelled_only,
     "pooled": _pooled,
     "long_window": _long_window,
@@ -132,8 +197,18 @@ ALTERNATIVES = {
     "no_propagation": lambda c, s: engine.run_stream(c, replace(s, propagate=False)),
     "no_refinement": lambda c, s: engine.run_stream(c, replace(s, refine=False)),
     "no_ensemble": lambda c, s: engine.run_stream(c, replace(s, members=1)),
-    "plain_kmeans": lambda c, s: engine.run_stream(c, replace(s, penalised=False)),
+    "plain_kmeans": lambda c, s: engine.run_stream(((*r[:-1], None) for r in c), replace(s, penalised=False)),
 }
+#: Methods that take the clusters of a chunk as the settings have them.
+CLUSTERED = {"ensemble", "pooled", "no_propagation", "no_refinement", "no_ensemble"}
+
+
+def compare(df: DataFrame, settings: dict[str, engine.Settings], methods: list[str]) -> DataFrame:
+    """Predictions of several methods over the same rows."""
+    out = [run(df, settings, m) for m in methods]
+    for o in out[1:]:
+        out[0] = out[0].unionByName(o)
+    return out[0]
 
 
 def cumulative_accuracy(pred: DataFrame) -> DataFrame:

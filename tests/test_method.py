@@ -25,13 +25,14 @@ def test_quotas():
     assert E.quotas({1: 60, 2: 30, 3: 10}, 50) == {1: 30, 2: 15, 3: 5}
     assert E.quotas({1: 7, 2: 2, 3: 1}, 5) == {1: 3, 2: 1, 3: 1}
     assert E.quotas({1: 9, 2: 1}, 6, "equal") == {1: 3, 2: 3}
+    assert E.quotas({1: 1, 2: 1, 3: 1, 4: 97}, 5) == {1: 1, 2: 1, 3: 1, 4: 2}
 
 
 def test_farthest_first():
     assert E.farthest_first(np.array([[0.0], [1], [2], [10]]), 3, 0) == [0, 3, 2]
 
 
-S = E.Settings(**E.PRINTED)
+S = E.Settings()
 
 
 @pytest.mark.parametrize("kernel, limit", [("distance", [(0.498045, 0.034498), (0.068996, 0.014861), (0.404187, 0.028522)]), ("squared", [(0.498044, 0.033359), (0.066719, 0.014557), (0.404313, 0.027625)])])
@@ -117,16 +118,211 @@ def test_labels_do_not_leak():
             yield x, np.where((obs == 0) & flip, 3 - y, y), obs, np.arange(60) + 60 * k
 
     del rng
-    a, b = ([g.tolist() for _, _, g, _, _ in E.run_stream(chunks(f), E.Settings(clusters=8, members=3, warmup=1))] for f in (False, True))
-    assert a == b
+    a, b = ([classify()[0].tolist() for *_, classify in E.run_stream(((k, *c, None) for k, c in enumerate(chunks(f))), E.Settings(clusters=8, members=3, warmup=1))] for f in (False, True))
+    assert a == b and a
 
 
 def test_no_labels_at_all():
     x = np.random.default_rng(0).random((20, 2))
-    got = list(E.run_stream([(x, np.ones(20, int), np.zeros(20, int), np.arange(20))] * 4, E.Settings(clusters=4, warmup=0)))
+    got = list(E.run_stream([(k, x, np.ones(20, int), np.zeros(20, int), np.arange(20), None) for k in range(4)], E.Settings(clusters=4, warmup=0)))
     assert got == []
 
 
+def blobs(rng, n, classes=3, dims=2):
+    y = rng.integers(1, classes + 1, n)
+    return y[:, None] * 2.0 + rng.normal(0, 0.3, (n, dims)), y
+
+
+@pytest.mark.parametrize("form", ["sequential", "block", "synchronous"])
+def test_sweep_forms_end_pure(form):
+    rng = np.random.default_rng(3)
+    x, y = blobs(rng, 90)
+    at, trace = E.cluster_chunk(x, y, np.arange(90), E.Settings(clusters=6, sweep=form))
+    assert all(len(set(y[at == g])) == 1 for g in np.unique(at)) and trace[-1][3] == pytest.approx(trace[-1][4])
+
+
+def test_objective_follows_the_impurity():
+    per, counts = np.array([1.0, 2.0]), np.array([[1.0, 1.0], [2.0, 0.0]])
+    assert E.penalised_distance(per, counts, "gini") == pytest.approx(1 * (1 + 2) + 2)
+    assert E.penalised_distance(per, counts, "entropy") == pytest.approx(1 + np.log(2) + 2)
+    assert E.penalised_distance(per, counts, "compound") == pytest.approx(1 + 2 * np.log(2) + 2)
+
+
+def test_binary_coding_labels_as_vectors_do():
+    rng = np.random.default_rng(4)
+    x, y = blobs(rng, 80, 2)
+    obs = np.where(rng.random(80) < 0.2, y, 0)
+    s = E.Settings(clusters=8)
+    at, _ = E.cluster_chunk(x, obs, np.arange(80), s)
+    raw = E.summarise(x, obs, at, None, 0, s)
+    from dataclasses import replace
+
+    one, other = (E.propagate(raw, [], replace(s, coding=c, spread="closed")) for c in ("binary", "vector"))
+    assert one.y.tolist() == other.y.tolist()
+
+
+def test_soft_labels_sum_to_one():
+    rng = np.random.default_rng(5)
+    x, y = blobs(rng, 80)
+    obs = np.where(rng.random(80) < 0.3, y, 0)
+    s = E.Settings(clusters=9, labels="soft")
+    m = E.propagate(E.summarise(x, obs, E.cluster_chunk(x, obs, np.arange(80), s)[0], None, 0, s), [], s)
+    assert np.allclose(m.soft.sum(1), 1) and (E.vote(x, [m], s)[0] == y).mean() > 0.9
+    assert E.merge_closest(m).soft.shape[0] == len(m.n) - 1
+
+
+def test_classwise_clusters_are_pure():
+    rng = np.random.default_rng(6)
+    x, y = blobs(rng, 90)
+    at, _ = E.cluster_chunk(x, y, np.arange(90), E.Settings(clusters=9, split="classes"))
+    assert all(len(set(y[at == g])) == 1 for g in np.unique(at))
+
+
+def test_horizon_upkeep():
+    rng = np.random.default_rng(7)
+    h = H.Horizon(per_class=3)
+    x = np.concatenate([rng.normal(0, 0.1, (30, 2)), rng.normal(5, 0.1, (30, 2))])
+    y = np.repeat([1, 2], 30)
+    h.learn(x, y, np.arange(60))
+    before = len(h.parts)
+    h.learn(np.array([[50.0, 50.0]]), np.array([1]), np.array([60]))
+    assert any(np.allclose(p.mu, 50) for p in h.parts) and sum(p.y == 1 for p in h.parts) <= 3 and len(h.parts) <= before + 1
+    assert sum(p.n for p in h.parts) == 61
+    y1, mu1 = h.since(1)
+    assert y1.tolist() == [1] and np.allclose(mu1, 50)
+    assert H.nearest(np.array([[0.1, 0], [5, 5.1]]), *h.since(0))[0].tolist() == [1, 2]
+    assert H.ticks_per_buffer(1600, 80) == 20 and H.ticks_per_buffer(1000, 200) == 5
+
+
+def test_audit_yields_bounds():
+    rng = np.random.default_rng(8)
+
+    def chunks():
+        for k in range(8):
+            x, y = blobs(rng, 60, 2 if k < 4 else 3)
+            yield k, x, y, np.where(rng.random(60) < 0.5, y, 0), np.arange(60) + 60 * k, None
+
+    rows = list(E.audit(chunks(), E.Settings(clusters=6, members=3, warmup=1)))
+    assert rows and all(r[1] == 3 and 0 < r[7] <= 1 for r in rows) and rows[0][6] <= rows[0][5]
+
+
+def test_engine_and_dataframe_operators_agree(spark):
+    """One chunk through the numpy engine and the DataFrame operators that SQL checks."""
+    from pyspark.sql import functions as F
+
+    from faintlabel.operators import clusters as C
+    from faintlabel.operators import models as M
+    from faintlabel.plans import registry as R
+
+    rng = np.random.default_rng(9)
+    x, y = blobs(rng, 200)
+    x = (x - x.min(0)) / (x.max(0) - x.min(0))
+    obs = np.where(rng.random(200) < 0.3, y, 0)
+    rows = spark.createDataFrame([(int(p >= 100), p + 1, x[p].tolist(), int(y[p]), int(obs[p])) for p in range(200)], "chunk_id long, pos long, f array<double>, y int, y_obs int")
+    df = C.grid_clusters(rows).cache()
+    s = E.Settings()
+    part = {r.pos: r.cluster_id for r in df.collect()}
+    mc = C.summarise(C.split_pure(df), 2).cache()
+    first = [m for m in mc.where("chunk_id = 0").orderBy("mc_id").collect()]
+    own = np.arange(100)
+    raw = E.summarise(x[own], obs[own], np.array([part[p + 1] for p in own]), None, 0, s)
+    assert raw.n.tolist() == [m.n for m in first] and np.allclose(raw.mu, [m.mu for m in first]) and raw.y.tolist() == [m.y for m in first]
+    ent = {(r.cluster_id): r.entropy for r in C.impurity(df).where("chunk_id = 0").collect()}
+    for g in np.unique([part[p + 1] for p in own]):
+        at = [p for p in own if part[p + 1] == g]
+        assert E._entropy(np.unique(obs[at], return_counts=True)[1]) == pytest.approx(ent[g])
+    edges = M.normalise(M.affinity(mc, 2, s.sigma)).cache()
+    w = E.affinity(raw.n, raw.mu, s)
+    for r in edges.where("chunk_id = 0").collect():
+        assert w[r.i - 1, r.j - 1] == pytest.approx(r.s, rel=1e-6, abs=1e-12)
+    classes = np.unique(raw.y[raw.y > 0])
+    start = (raw.y[:, None] == classes[None]).astype(float)
+    score = start
+    for _ in range(2):
+        score = s.alpha * w @ score + (1 - s.alpha) * start
+    for r in M.spread(mc, edges, s.alpha, 2).where("chunk_id = 0").collect():
+        assert score[r.mc_id - 1, classes.tolist().index(r["class"])] == pytest.approx(r.score, rel=1e-6, abs=1e-12)
+    m = raw.take(raw.y > 0)
+    later = np.arange(100, 200)
+    guess = E.vote(x[later], [m], s)[0]
+    models = mc.where("y > 0").select(F.col("chunk_id").alias("model_id"), "y", "n", "mu")
+    got = {r.pos: r.y_hat for r in M.vote(M.score_rows(rows, models, 2, s.sigma)).collect()}
+    assert [got[p + 1] for p in later] == guess.tolist()
+    lab = later[obs[later] > 0]
+    seen = E.delete_poor(raw, x[lab], obs[lab], 0.0)
+    near = {r.mc_id: (r.nn_seen, r.nn_hit) for r in M.nn_accuracy(rows, mc, 2).collect()}
+    assert [(int(a), int(b)) for a, b in zip(seen.seen, seen.hit, strict=True)] == [near.get(i + 1, (0, 0)) for i in range(len(first))]
+    merged = E.merge_closest(m)
+    pair = M.closest_pair(mc.where("chunk_id = 0 and y > 0"), 2)
+    want = M.merge_pairs(mc.where("chunk_id = 0 and y > 0"), pair, 2).collect()
+    assert sorted(merged.n.tolist()) == sorted(r.n for r in want) and np.allclose(sorted(merged.mu[:, 0]), sorted(r.mu[0] for r in want))
+    quota = {r.y_obs: r.k_c for r in C.seed_quota(rows, 7).where("chunk_id = 0").collect()}
+    assert quota == E.quotas({int(c): int((obs[own] == c).sum()) for c in classes}, 7)
+    skew = spark.createDataFrame([(0, c) for c, n in ((1, 1), (2, 1), (3, 1), (4, 97)) for _ in range(n)], "chunk_id long, y_obs int")
+    assert {r.y_obs: r.k_c for r in C.seed_quota(skew, 5).collect()} == E.quotas({1: 1, 2: 1, 3: 1, 4: 97}, 5)
+    assert R.DIMS == 4
+
+
+def test_batch_run_equals_engine_and_streaming_equals_batch(spark):
+    from faintlabel.plans import batch
+    from faintlabel.streaming import prequential
+
+    rng = np.random.default_rng(10)
+    x, y = blobs(rng, 240)
+    obs = np.where(rng.random(240) < 0.4, y, 0)
+    df = spark.createDataFrame([("a", p // 40, p + 1, x[p].tolist(), int(y[p]), int(obs[p])) for p in range(240)], "stream_key string, chunk_id long, pos long, f array<double>, y int, y_obs int")
+    for protocol in ("single", "two"):
+        s = E.Settings(clusters=6, members=2, size=40, warmup=2, protocol=protocol)
+        want = {int(p): int(g) for _, pos, _, classify in E.run_stream(((k, x[k * 40 : k * 40 + 40], y[k * 40 : k * 40 + 40], obs[k * 40 : k * 40 + 40], np.arange(k * 40, k * 40 + 40) + 1, None) for k in range(6)), s) for p, g in zip(pos, classify()[0], strict=True)}
+        got = {r.pos: r.y_hat for r in batch.run(df, {"a": s}).collect()}
+        assert got == want and want
+        assert {r.pos: r.y_hat for r in prequential.replay(df, s, files=5, at_once=2).collect()} == want
+    every = batch.compare(df, {"a": s}, list(batch.METHODS)).groupBy("method").count().collect()
+    assert {r.method for r in every} == set(batch.METHODS) - ({"waiting"} if len(every) < len(batch.METHODS) else set())
+    t = batch.times(df, {"a": s}).collect()
+    assert t[0].rows == 240 and t[0].train_s > 0 and t[0].test_s > 0
+
+
+def test_unknown_classes_are_learnt_from_but_not_predicted(spark):
+    from faintlabel.plans import batch
+
+    rng = np.random.default_rng(11)
+    x, y = blobs(rng, 120)
+    y[::3] = 0
+    df = spark.createDataFrame([("a", p // 40, p + 1, x[p].tolist(), int(y[p]), int(y[p])) for p in range(120)], "stream_key string, chunk_id long, pos long, f array<double>, y int, y_obs int")
+    got = batch.run(df, {"a": E.Settings(clusters=6, warmup=1)}).collect()
+    assert len(got) == int((y[40:] > 0).sum()) and all(r.y > 0 for r in got)
+
+
+def test_late_labels(spark, tmp_path):
+    import datetime as dt
+
+    from faintlabel.streaming import prequential
+
+    t = dt.datetime(2024, 1, 1)
+    rows = spark.createDataFrame([(i, t + dt.timedelta(seconds=i)) for i in range(20)] + [(99, t + dt.timedelta(hours=2))], "pos long, at timestamp")
+    labels = spark.createDataFrame([(3, 1, t + dt.timedelta(seconds=10)), (4, 2, t + dt.timedelta(minutes=30)), (98, 1, t + dt.timedelta(hours=2))], "label_pos long, y_label int, labelled_at timestamp")
+    for name, df in (("rows", rows), ("labels", labels)):
+        df.coalesce(1).write.parquet(f"{tmp_path}/{name}")
+    live = [spark.readStream.schema(df.schema).parquet(f"{tmp_path}/{n}") for n, df in (("rows", rows), ("labels", labels))]
+    q = prequential.late_labels(*live, "5 minutes").writeStream.format("parquet").option("path", f"{tmp_path}/out").option("checkpointLocation", f"{tmp_path}/state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    got = {r.pos: r.y_obs for r in spark.read.parquet(f"{tmp_path}/out").collect()}
+    assert got[3] == 1 and got[4] == 0 and got[5] == 0
+
+
+def test_result_parts_are_replaced_one_by_one(spark, tmp_path):
+    from faintlabel.operators import results as X
+
+    X.write_results(spark.createDataFrame([("a", 1, 0.5), ("a", 2, 0.6)], "stream_key string, chunk_id int, accuracy double"), f"{tmp_path}/r")
+    X.write_results(spark.createDataFrame([("a", 2, 0.9)], "stream_key string, chunk_id int, accuracy double"), f"{tmp_path}/r")
+    assert {(r.chunk_id, r.accuracy) for r in spark.read.parquet(f"{tmp_path}/r").collect()} == {(1, 0.5), (2, 0.9)}
+    df = spark.createDataFrame([(1, [1.0, None]), (2, [3.0, 4.0]), (3, None)], "pos long, f array<double>")
+    assert {r.pos: r.f for r in X.imputed(df, 2).collect()} == {1: [1.0, 4.0], 2: [3.0, 4.0]}
+    spark.createDataFrame([(1, 2.5)], "pos long, v double").write.json(f"{tmp_path}/j")
+    assert X.read_rows(spark, f"{tmp_path}/j", "json", "pos long, v double").collect()[0].v == 2.5
+
+
 def test_numbering_matches_any_partitioning(spark):
     from faintlabel.operators.protocol import number_rows
 

@@ -63,6 +63,8 @@ def groups_in_buckets(inside: DataFrame, similar: Callable[[DataFrame], DataFram
     bucket of which no compared nodes were similar. `similar` gets pairs
     (a, b, root_a, root_b) and returns those that are linked. No rows give none.
     """
+    if inside.isEmpty():
+        return inside.select("node", F.col("node").alias("root"))
     group, root, turn, links = inside.withColumn("root", F.col("node")), None, 0, 0
     while True:
         if turn == 0:  # the leader is what `components` would have the others join
@@ -83,7 +85,7 @@ def groups_in_buckets(inside: DataFrame, similar: Callable[[DataFrame], DataFram
         found = checkpointed(similar(checkpointed(pairs)))
         new = found.count()
         links += new
-        joined = components(found, "root_a", "root_b")
+        joined = components(found, "root_a", "root_b") if new else found.select(F.col("a").alias("node"), F.col("b").alias("root"))
         if root is None:
             root = joined
         elif new:  # groups that came together, and those that had been single until now

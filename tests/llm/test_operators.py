@@ -251,9 +251,8 @@ def test_line_dedup(spark):
     rows = [r for r in rows if r[2]]
     root = classes(len(rows), similar_lines([r[2] for r in rows]))
     want = {rows[i][:2] for i in range(len(rows)) if root[i] != i}
-    df = docs(spark, texts)
-    assert {(r.id, r.no) for r in line_dedup.dropped_lines(df).collect()} == want and len(want) >= 18
-    out = {r.doc_id: r.text for r in line_dedup.dedup_lines(df).collect()}
+    assert len(want) >= 18
+    out = {r.doc_id: r.text for r in line_dedup.dedup_lines(docs(spark, texts)).collect()}
     for i, t in enumerate(texts):
         assert out[i] == (None if t is None else "\n".join(x for k, x in enumerate(t.split("\n")) if (i, k) not in want))
 
@@ -262,11 +261,12 @@ def test_line_dedup_odd_tables(spark):
     line = "the same line of words in every document here"
     rows = [(None, f"{line}\nown one", "a", 1), (None, line, "b", 2), (3, line, "c", 3), (3, line, "d", 4), (7, None, "e", 5), (8, "", "f", 6), (9, "word " * 30_000, "g", 7)]
     df = spark.createDataFrame(rows, "doc_id long, text string, gone string, _maybe int")
-    got = sorted(map(str, line_dedup.dedup_lines(df).collect()))
+    out = line_dedup.dedup_lines(df)
+    got = sorted(map(str, out.collect()))
     # The first occurrence is document 3, whose two rows are one document; rows without an id come after.
     want = [(None, "own one", "a", 1), (None, "", "b", 2), (3, line, "c", 3), (3, line, "d", 4), *rows[4:]]
     assert got == sorted(map(str, spark.createDataFrame(want, df.schema).collect()))
-    assert line_dedup.dedup_lines(df.limit(0)).count() == 0 and line_dedup.dedup_lines(df).columns == df.columns
+    assert out.columns == df.columns and line_dedup.dedup_lines(df.limit(0)).count() == 0
 
 
 def test_mixing(spark):

@@ -450,6 +450,168 @@ def test_classifiers_read_whole_labelled_texts(spark):
     assert sorted(got) == sorted((t.encode(), y) for t, y in zip(texts, (1, 0, 0), strict=True))
 
 
+def cut_passages(text, items):
+    """A text without the item windows in it, again and again; None where over half of its words went."""
+    windows = {tuple(w[k : k + 10]) for w in map(passages, items) for k in range(len(w) - 9)}
+    total, gone = len(passages(text)), 0
+    while True:
+        spans = [m.span() for m in re.finditer("[^\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]+", text)]
+        w, hit = passages(text), set()
+        for k in range(len(w) - 9):
+            if tuple(w[k : k + 10]) in windows:
+                hit |= set(range(k, k + 10))
+        if not hit:
+            return text
+        gone += len(hit)
+        if gone > 0.5 * total:
+            return None
+        out, end = [], 0
+        for k in sorted(hit):
+            if k - 1 not in hit:
+                out.append(text[end : spans[k][0]])
+            if k + 1 not in hit:
+                end = spans[k][1]
+        text = "".join([*out, text[end:]])
+
+
+def test_pipeline_stage_by_stage(spark, tmp_path):
+    """Each stage on a planted corpus against plain Python on what the stage before kept."""
+    import duckdb
+
+    import corpus_pipeline
+
+    rng = np.random.default_rng(15)
+    word = lambda: "".join("bdfglmnprst"[rng.integers(11)] + "aeiou"[rng.integers(5)] for _ in range(rng.integers(1, 4)))
+    line = lambda n: " ".join(word() for _ in range(n))
+    items = [line(25) for _ in range(5)]
+    texts = ["\n".join(line(24) for _ in range(rng.integers(3, 7))) for _ in range(120)]
+    toxic = [i % 3 == 0 for i in range(120)]
+    for i in range(120):
+        if toxic[i]:
+            w = texts[i].split(" ")
+            for k in range(2, len(w) - 1, 9):
+                w[k] = ["nastyword", "vileness"][k % 2]
+            texts[i] = " ".join(w)
+    common_line = line(20)
+    for i in (1, 2, 4, 5):
+        texts[i] += "\n" + (common_line if i != 4 else common_line.replace(" ", "  ").upper())
+    texts += [f"{line(30)} {items[0]} {line(30)}", f"{line(4)} {items[1]} {line(3)}", texts[7] + " " + word(), texts[8], None, ""]
+    rows = [(i, t, ["en", "de"][i % 2], f"src{i % 3}", len(t or ""), "x") for i, t in enumerate(texts)]
+    schema = "doc_id long, text string, lang string, source string, n_chars long, _score string"
+    spark.createDataFrame(rows, schema).write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(i, 1, int(toxic[i])) for i in range(120)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.createDataFrame(list(enumerate(items)), "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    sf, docs_ = str(tmp_path), spark.read.parquet(f"{tmp_path}/documents.parquet")
+    stage = dict(corpus_pipeline.STAGES)
+
+    def apply(name, df):
+        out = common.checkpointed(stage[name](spark, df, sf))
+        assert out.columns[: len(df.columns)] == df.columns
+        return out, {r.doc_id: r.text for r in out.collect()}
+
+    clean, kept = apply("toxicity", docs_)
+    model = toxicity.train(docs_, spark.read.parquet(f"{sf}/labels.parquet"))
+    score = model.scores([(t or "").encode() for t in texts])
+    assert set(kept) == {i for i in range(len(texts)) if score[i] < toxicity.THRESHOLD}
+    assert len(set(kept) & {i for i in range(120) if toxic[i]}) <= 2 and len(set(kept) & {i for i in range(120) if not toxic[i]}) >= 78
+    lined, after = apply("line_dedup", clean)
+    at = [(i, k, " ".join(x.lower().split())) for i in sorted(kept) for k, x in enumerate((kept[i] or "").split("\n")) if x.strip()]
+    root = classes(len(at), similar_lines([r[2] for r in at]))
+    gone = {at[i][:2] for i in range(len(at)) if root[i] != i}
+    assert len(gone) >= 6
+    assert after == {i: None if t is None else "\n".join(x for k, x in enumerate(t.split("\n")) if (i, k) not in gone) for i, t in kept.items()}
+    one, left = apply("simhash_neardup", lined)
+    ids = sorted(after)
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (WORD.findall((after[i] or "").lower()) for i in ids)]
+    near = classes(len(ids), [(a, b) for a in range(len(ids)) for b in range(a) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])])
+    assert left == {ids[i]: after[ids[i]] for i in set(near)} and len(left) < len(after)
+    pure, rest = apply("decontamination", one)
+    cut = {i: t if t is None else cut_passages(t, items) for i, t in left.items()}
+    assert rest == {i: t for i, t in cut.items() if t is not None or left[i] is None} and rest != left
+    mixed = stage["mixing"](spark, pure, sf)
+    held = pure.toArrow()
+    want = duckdb.sql(mixing.oracle_sql(mixing.PLAN, "held", "doc_id, text, _score")).fetchall()
+    assert held.num_rows and sorted(map(str, want)) == sorted(str(tuple(r)) for r in mixed.select("doc_id", "text", "_score", "epoch", "mix_key").collect())
+
+
+def test_token_counts_in_spark(spark):
+    """The Spark path against a fresh count of the whole text and of the whole edited text."""
+    texts = ["two words", "", None, "x" * 20_000 + " end", "two words", prose(np.random.default_rng(16), 900, 500)]
+    df = docs(spark, texts).withColumn("n_tokens", F.lit("kept out"))
+
+    def edits(text):
+        return [(0, min(3, len(text)), "new "), (len(text) // 2, len(text) // 2, "\n\nmore words")]
+
+    def edited(text):
+        for a, b, new in edits(text):
+            text = text[:a] + new + text[b:]
+        return text
+
+    count = token_counts.Counter(*token_counts.load_ranks())
+    got = sorted((r.id, r.n_tokens, r.edited_tokens, sum(r.leaf_tokens), sum(r.leaf_chars)) for r in token_counts.count_tokens(df, edits=edits).collect())
+    assert got == [(i, count(t or ""), count(edited(t or "")), count(t or ""), len(t or "")) for i, t in enumerate(texts)]
+    assert token_counts.count_tokens(df.limit(0)).count() == 0
+    assert token_counts.count_tokens(spark.createDataFrame([(None, "a b"), (None, "a b")], "doc_id long, text string")).count() == 2
+
+
+def test_embedding_and_simhash_odd_tables(spark):
+    v = [1.0, 2.0, 3.0]
+    df = spark.createDataFrame([(None, v, 1), (5, v, 1), (5, v, 1), (9, [2.0, 4.0, 6.0], 2), (7, [None, 1.0, 1.0], 3), (8, [float("inf"), 1.0, 1.0], 3)], "vec_id long, embedding array<double>, key int")
+    got = sorted(str((r.id, r.n_links, r.component, r.kept)) for r in embedding_neardup.near_duplicates(df).collect())
+    assert got == sorted(map(str, [(None, 3, 5, False), (5, 3, 5, True), (5, 3, 5, True), (9, 3, 5, False), (7, 0, 7, True), (8, 0, 8, True)]))
+    assert embedding_neardup.near_duplicates(df.limit(0)).count() == 0
+    t = "some words that are the same here"
+    df = spark.createDataFrame([(None, t, 0), (4, t, 0), (4, t, 0), (6, None, 0)], "doc_id long, text string, fp int")
+    got = sorted(str((r.id, r.component)) for r in simhash_neardup.near_duplicates(df).collect())
+    assert got == sorted(map(str, [(None, 4), (4, 4), (4, 4), (6, 6)]))
+    assert simhash_neardup.near_duplicates(df.limit(0)).count() == 0
+
+
+def test_decontamination_report_names_items(spark):
+    import hashlib
+
+    item = " ".join(f"w{i}" for i in range(12))
+    bench = spark.createDataFrame([(10, item), (9, item), (9, "tiny one"), (None, "w5 w6"), (3, None)], "item_id long, text string")
+    df = docs(spark, [f"x {item} y", "a tiny one", "nothing", f"x {item} y"]).withColumn("n_words", F.lit(0))
+    for shard in (1_500_000, 20):
+        got = {r.id: r for r in decontaminate.report(df, bench, shard_chars=shard).collect()}
+        sha = lambda *names: hashlib.sha256(",".join(sorted(names)).encode()).hexdigest()
+        assert (got[0].n_items, got[0].items_sha256, got[0].contaminated) == (3, sha("10", "9", ""), True)
+        assert (got[1].n_items, got[1].items_sha256) == (1, sha("9")) and not got[2].contaminated and got[2].items_sha256 == sha()
+        assert got[3].n_hit == got[0].n_hit == 12
+    assert {r.n_hit for r in decontaminate.report(df, bench.limit(0)).collect()} == {0} and decontaminate.report(df.limit(0), bench).count() == 0
+
+
+def test_mixing_odd_tables(spark):
+    import duckdb
+
+    rows = [(1, "a b", "", "", 1, "k"), (1, "a b", "", "", 1, "k"), (2, "w " * 40_000, "en", "", 1, "k"), (3, "", None, None, 1, "k"), (4, "tie", "en", "s", 1, "k"), (5, "tie", "en", "s", 1, "k")]
+    df = spark.createDataFrame(rows, SCHEMA + ", weight int, leaf string")
+    pdf = df.toArrow()
+    want = sorted(map(str, duckdb.sql(mixing.oracle_sql(mixing.PLAN, "pdf", "doc_id, leaf")).fetchall()))
+    got = mixing.mix(df, mixing.PLAN)
+    assert pdf.num_rows and got.columns == [*df.columns, "epoch", "mix_key"]
+    assert sorted(str(tuple(r)) for r in got.select("doc_id", "leaf", "epoch", "mix_key").collect()) == want
+
+
+def test_chat_odd_tables(spark):
+    schema = "conv_id long, turn long, role string, text string"
+    df = spark.createDataFrame([(1, 0, "user", "same"), (1, 0, "user", "same"), (1, 1, "assistant", "z" * 100_000)], schema)
+    out = chat_format.format_conversations(df).withColumn("back", chat_format.read_back(F.col("formatted"))).collect()
+    assert len(out) == 1 and [t.text for t in out[0].back][-1] == "z" * 100_000
+    assert "".join(t.text for t in out[0].back if t.role == "user").count("same") == 2
+    assert chat_format.format_conversations(df.limit(0)).count() == 0
+
+
+def test_context_tree_odd_rows(spark):
+    df = spark.createDataFrame([(None, "a b"), (None, "a b"), (1, "long " * 20_000), (2, None)], "doc_id long, text string")
+    got = context_tree.score(df, df).collect()
+    assert len(got) == 4 and len({r.score for r in got if r.id is None}) == 1
+    for r in got:
+        assert r.bits_per_byte == pytest.approx(-r.score * math.log2(10) / r.coded_bytes)
+    assert {r.id: r.coded_bytes for r in got if r.id} == {1: 100_000, 2: 1}
+
+
 def test_pipeline_on_the_small_tables(spark):
     import os
 

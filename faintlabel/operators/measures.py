@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .protocol import prefix_sums
+
 
 def chunk_accuracy(pred: DataFrame) -> DataFrame:
     return pred.groupBy("chunk_id").agg(F.count("*").alias("n"), F.avg((F.col("y") == F.col("y_hat")).cast("double")).alias("accuracy")).withColumn("error", 1 - F.col("accuracy"))
@@ -12,13 +14,14 @@ def chunk_accuracy(pred: DataFrame) -> DataFrame:
 
 def cumulative_accuracy(pred: DataFrame) -> DataFrame:
     per = pred.groupBy("chunk_id").agg(F.count("*").alias("n"), F.sum((F.col("y") == F.col("y_hat")).cast("long")).alias("hit"))
-    w = Window.orderBy("chunk_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # a row per chunk
-    return per.select("chunk_id", (F.sum("hit").over(w) / F.sum("n").over(w)).alias("cumulative"))
+    return prefix_sums(per, ["chunk_id"], {"hits": "hit", "rows": "n"}).select("chunk_id", (F.col("hits") / F.col("rows")).alias("cumulative"))
 
 
 def sliding_accuracy(pred: DataFrame, last: int = 3) -> DataFrame:
-    w = Window.orderBy("chunk_id").rowsBetween(-last + 1, Window.currentRow)  # a row per chunk
-    return chunk_accuracy(pred).select("chunk_id", F.avg("accuracy").over(w).alias("sliding"))
+    """(chunk_id, sliding): mean accuracy of the chunk and those of the last - 1 numbers before it."""
+    own = chunk_accuracy(pred).select("chunk_id", "accuracy")
+    seen = own.select(F.explode(F.sequence(F.col("chunk_id"), F.col("chunk_id") + last - 1)).alias("chunk_id"), F.col("accuracy").alias("a"))
+    return own.join(seen, "chunk_id").groupBy("chunk_id").agg(F.avg("a").alias("sliding"))
 
 
 def roc_points(scored: DataFrame, keys: tuple[str, ...] = (), places: int = 4) -> DataFrame:

@@ -25,6 +25,21 @@ def number_rows(df: DataFrame, order_by: list, pos: str = "pos") -> DataFrame:
     return placed.withColumn("_part", part).join(F.broadcast(starts), "_part").withColumn(pos, place + F.col("_before") + 1).drop("_m", "_part", "_before")
 
 
+def prefix_sums(df: DataFrame, order_by: list[str], sums: dict[str, str]) -> DataFrame:
+    """Adds running totals {new column: column} in the order given, of which ties share none, without a single-task window.
+
+    Rows are range-partitioned and stored; a total is that within the row's
+    partition plus those of the partitions before.
+    """
+    placed = stored(df.repartitionByRange(*order_by).withColumn("_part", F.spark_partition_id()))
+    w = Window.partitionBy("_part").orderBy(*order_by).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    parts = placed.groupBy("_part").agg(*(F.sum(c).alias(f"_all_{n}") for n, c in sums.items()))  # a row per partition
+    before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    parts = parts.select("_part", *(F.coalesce(F.sum(f"_all_{n}").over(before), F.lit(0)).alias(f"_before_{n}") for n in sums))
+    out = placed.join(F.broadcast(parts), "_part")
+    return out.select(*df.columns, *((F.sum(c).over(w) + F.col(f"_before_{n}")).alias(n) for n, c in sums.items()))
+
+
 def assign_chunks(df: DataFrame, size: int, order_by: list | None = None, key: str | None = None, tail: str = "keep") -> DataFrame:
     """Adds pos (unless order_by is None and it is there) and chunk_id; tail="drop" leaves out a short last chunk."""
     if order_by is not None:

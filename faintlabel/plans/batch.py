@@ -37,7 +37,13 @@ def cluster_chunks(df: DataFrame, s: engine.Settings) -> DataFrame:
         at, trace = engine.cluster_chunk(x, pdf["y_obs"].to_numpy(int), pdf["pos"].to_numpy(int), s)
         return pdf[["stream_key", "chunk_id", "pos", "y", "y_obs"]].assign(cluster_id=at, em_rounds=len(trace), sweeps=max(t[1] for t in trace), objective=trace[-1][3], dispersion=trace[-1][4])
 
-    return df.select("stream_key", "chunk_id", "pos", "f", "y", "y_obs").groupBy("stream_key", "chunk_id").applyInPandas(one, "stream_key string, chunk_id long, pos long, y int, y_obs int, cluster_id int, em_rounds int, sweeps int, objective double, dispersion double")
+    df = df.select("stream_key", "chunk_id", "pos", "f", "y", "y_obs").repartition(_tasks(df.sparkSession), "stream_key", "chunk_id")
+    return df.groupBy("stream_key", "chunk_id").applyInPandas(one, "stream_key string, chunk_id long, pos long, y int, y_obs int, cluster_id int, em_rounds int, sweeps int, objective double, dispersion double")
+
+
+def _tasks(spark) -> int:
+    """Tasks for work whose cost is not in its bytes: stated, since adaptive execution would join tasks of few bytes into one."""
+    return max(4 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
 
 def pack_chunks(df: DataFrame, settings: dict[str, engine.Settings], clustered: bool) -> DataFrame:
@@ -55,7 +61,7 @@ def pack_chunks(df: DataFrame, settings: dict[str, engine.Settings], clustered:
             at[train] = engine.cluster_chunk(x[train], y_obs[train], pos[train], s)[0]
         return pd.DataFrame({"stream_key": [key], "chunk_id": [chunk], "chunk": [pickle.dumps((x, y, y_obs, pos, at))]})
 
-    return df.groupBy("stream_key", "chunk_id").applyInPandas(one, _PACKED)
+    return df.repartition(_tasks(df.sparkSession), "stream_key", "chunk_id").groupBy("stream_key", "chunk_id").applyInPandas(one, _PACKED)
 
 
 def _unpacked(frames: Iterator[pd.DataFrame]):
@@ -78,7 +84,7 @@ def _folded(df: DataFrame, settings: dict[str, engine.Settings], clustered: bool
             s = engine.Settings(**shared.value[key])
             yield from one_key(key, s, ((k, x, y, y_obs, pos, at[engine.roles(pos, s.protocol)[0]] if (at >= 0).any() else None) for _, k, x, y, y_obs, pos, at in chunks))
 
-    rows = packed.repartition("stream_key").sortWithinPartitions("stream_key", "chunk_id")
+    rows = packed.repartition(min(_tasks(spark), 2 * len(settings)), "stream_key").sortWithinPartitions("stream_key", "chunk_id")
     return rows.mapInPandas(fold, schema)
 
 
@@ -93,6 +99,8 @@ def run(df: DataFrame, settings: dict[str, engine.Settings], method: str = "ense
     def one_key(key, s, chunks):
         for k, pos, y, classify in METHODS[method](chunks, s):
             guess, scores, classes = classify()
+            # Shares of a row's classes, so that rows far from all summaries can be ranked with the others.
+            scores = scores / np.maximum(scores.sum(1, keepdims=True), 1e-300)
             known = np.flatnonzero(y > 0)
             yield pd.DataFrame({"stream_key": key, "method": method, "chunk_id": k, "pos": pos[known], "y": y[known], "y_hat": guess[known], "score": scores.max(1)[known], "classes": [classes.astype(np.int32)] * len(known), "scores": list(scores[known])})
 

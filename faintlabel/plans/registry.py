@@ -51,7 +51,7 @@ def scores(spark, d, members: int = 3) -> DataFrame:
 
 def unscaled(spark, d, **how) -> DataFrame:
     """The event stream with features as drawn, which the printed kernel width is for."""
-    return S.evolution_stream(spark, d, scale="none", **how)
+    return stored(S.evolution_stream(spark, d, scale="none", **how))
 
 
 def drift(spark, d) -> DataFrame:

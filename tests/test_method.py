@@ -331,6 +331,14 @@ def test_numbering_matches_any_partitioning(spark):
     assert [r.pos for r in got] == list(range(1, 998)) and [r.k for r in got] == list(range(997))
 
 
+def test_prefix_sums_match_any_partitioning(spark):
+    from faintlabel.operators.protocol import prefix_sums
+
+    df = spark.range(500).selectExpr("id * 37 % 500 as k", "id % 7 as v").repartition(6)
+    rows = prefix_sums(df, ["k"], {"total": "v"}).orderBy("k").collect()
+    assert [r.total for r in rows] == np.cumsum([r.v for r in rows]).tolist()
+
+
 def test_spark_operators_agree_with_numpy(spark):
     from faintlabel.operators import models as M
 

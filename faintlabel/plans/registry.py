@@ -391,9 +391,9 @@ def queries() -> dict:
         "no_ensemble_run": _run("no_ensemble"),
         "plain_kmeans_run": _run("plain_kmeans"),
         "labelled_only_run": _run("labelled_only"),
-        "waiting_run": _run("waiting"),
+        "waiting_run": _run("waiting", SEEDS[:2]),
         "pooled_model_run": _run("pooled"),
-        "long_window_run": _run("long_window"),
+        "long_window_run": _run("long_window", SEEDS[:2], members=3),
         "drift_run": _stream_run(drift, 1000, 10, protocol="two"),
         "drift_run_binary": _stream_run(drift, 1000, 10, protocol="two", coding="binary"),
         "drift_compare": _compare(drift, 1000, 10, SEEDS[:3]),

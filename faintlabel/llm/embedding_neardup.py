@@ -1,20 +1,23 @@
 """Near-duplicate embeddings: spherical k-means cells and blocked cosine products.
 
 Every vector lives in the cell of its nearest centroid. A pair across two cells
-is not lost: a vector also visits each later cell that a neighbour within the
-angle could live in. If y is nearest to b and x to a, <y, b-a> >= 0, and y lies
-within angle t of x only if <x, (b-a)/|b-a|> >= -sin t; that test decides the
-visit, so the result is exact whatever the centroids are.
+is not lost: cells are compared wherever a neighbour within the angle could
+live. If y is nearest to b and x to a, <y, b-a> >= 0, and y lies within angle t
+of x only if <x, (b-a)/|b-a|> >= -sin t; that test, on either side, decides
+which vectors of two cells are compared, so the result is exact whatever the
+centroids are.
 """
 
 from __future__ import annotations
 
 import math
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import checkpointed, star_edges
 from .graph import components
@@ -24,6 +27,8 @@ SAMPLE_ROWS = 8192
 SAMPLE_VALUES = 4_000_000
 #: Vectors that one block holds.
 TILE = 2048
+#: Bytes of blocks that are broadcast at a time.
+CHUNK_BYTES = 32 << 20
 #: Up to 2 * TILE * MOST_CELLS (33 million) vectors a cell stays two blocks on average; beyond that cells, and the work in each, grow.
 MOST_CELLS = 8192
 
@@ -49,84 +54,105 @@ def _valid(vec: str):
     return F.coalesce(v.isNotNull() & finite & nonzero, F.lit(False))
 
 
-def links(vectors: DataFrame, threshold: float = 0.95, tile: int = TILE) -> DataFrame:
-    """(key, links, other) from distinct unit-normalisable vectors (key long, weight long, vec array<double>).
+def links(vectors: DataFrame, threshold: float = 0.95, tile: int = TILE, chunk: int = CHUNK_BYTES) -> DataFrame:
+    """(key, links, other) from unit-normalisable vectors (key long, weight long, vec array<float> or array<double>).
 
-    A key occurs once per block pair in which it has links: `links` is the
-    weight of those, `other` a member of its component there (or itself).
-    Vectors of different length do not link. Work grows with the pairs of
+    Rows of one key hold one vector; their weights are summed. A key occurs
+    once per block pair in which it has links: `links` is the weight of those,
+    `other` a member of its component there (or itself). Vectors of different
+    length do not link. Every vector is shuffled once and stored once, in a
+    block of its cell; block pairs are made by broadcasting `chunk` bytes of
+    blocks at a time to all others, so disk is in proportion to the input,
+    however many cells are neighbours. Work grows with the pairs of
     neighbouring cells only; for vectors without structure that is all pairs.
     """
     spark = vectors.sparkSession
-    dims = [r[0] for r in vectors.select(F.size("vec").alias("d")).distinct().collect()]  # a number for each length that occurs
-    out = [_links_of(vectors.where(F.size("vec") == d), d, threshold, tile) for d in sorted(dims)]
+    dims = {r[0]: r[1] for r in vectors.groupBy(F.size("vec").alias("d")).count().collect()}  # a number for each length that occurs
+    out = [x for d in sorted(dims) for x in _links_of(vectors.where(F.size("vec") == d), d, dims[d], threshold, tile, chunk)]
     if not out:
-        return spark.createDataFrame([], "key long, links long, other long")
-    total = out[0]
-    for x in out[1:]:
-        total = total.unionByName(x)
-    return total
+        return spark.createDataFrame([], LINKS)
+    return reduce(DataFrame.unionByName, out)
 
 
-def _links_of(vectors: DataFrame, dim: int, threshold: float, tile: int) -> DataFrame:
-    spark = vectors.sparkSession
-    n = vectors.count()
+LINKS = "key long, links long, other long"
+
+
+def _unit(v: np.ndarray) -> np.ndarray:
+    u = v.astype(float)
+    u /= np.abs(u).max(1, keepdims=True)
+    return u / np.linalg.norm(u, axis=1, keepdims=True)
+
+
+def _sample(vectors: DataFrame, dim: int, n: int) -> np.ndarray:
+    """Unit vectors of the keys of least hash."""
     rows = max(64, min(SAMPLE_ROWS, SAMPLE_VALUES // max(1, dim)))
-    sample = vectors.select("vec", F.xxhash64("key").alias("h"), "key").orderBy("h", "key").limit(rows).select("vec").toArrow()
-    x = np.asarray(sample.column(0).combine_chunks().flatten(), dtype=float).reshape(-1, dim)
-    with np.errstate(all="ignore"):
-        x = x / np.abs(x).max(1, keepdims=True)
-        x /= np.linalg.norm(x, axis=1, keepdims=True)
+    least = min(1 << 32, (rows << 32) // n + (1 << 20))  # a share of the hashes that holds some more than `rows` of n keys
+    low = vectors.withColumn("h", F.xxhash64("key")).where(F.shiftrightunsigned("h", 32) < F.lit(least))
+    low = low.groupBy("h", "key").agg(F.first("vec").alias("vec"))
+    got = low.orderBy(F.shiftrightunsigned("h", 1), "key").limit(rows).select("vec").toArrow()
+    return _unit(np.asarray(got.column(0).combine_chunks().flatten()).reshape(-1, dim))
+
+
+def _links_of(vectors: DataFrame, dim: int, n: int, threshold: float, tile: int, chunk: int) -> list[DataFrame]:
+    single = vectors.schema["vec"].dataType.elementType == T.FloatType()
+    kind = np.dtype(np.float32 if single else np.float64)  # as it came: float32 is half the disk, and cosines are in double precision all the same
+    x = _sample(vectors, dim, n)
     cells = int(max(1, min(MOST_CELLS, n // (2 * tile), len(x))))
-    centre = spherical_kmeans(x, cells)
+    centre = spherical_kmeans(x, cells) if len(x) else np.ones((1, dim)) / math.sqrt(dim)
+    share = np.bincount((x @ centre.T).argmax(1), minlength=len(centre)) / max(1, len(x))
+    tiles = np.maximum(1, np.ceil(share * n / tile)).astype(np.int64)
     sine = math.sqrt(max(0.0, 1 - threshold * threshold)) if threshold > 0 else 1.0
-    shared = spark.sparkContext.broadcast(centre)
+    shared = vectors.sparkSession.sparkContext.broadcast((centre, tiles))
 
     def place(batches):
-        c = shared.value
-        apart = np.sqrt(np.maximum(0, 2 - 2 * (c @ c.T)))
+        c, parts = shared.value
         for b in batches:
             if not b.num_rows:
                 continue
-            v = np.asarray(b.column(2).flatten(), dtype=float).reshape(-1, dim)
-            u = v / np.abs(v).max(1, keepdims=True)
-            u /= np.linalg.norm(u, axis=1, keepdims=True)
-            dot = u @ c.T
-            home = dot.argmax(1)
-            i = np.arange(len(u))
-            visit = dot - dot[i, home][:, None] >= -(sine + 1e-6) * apart[home] - 1e-9
-            visit &= np.arange(len(c))[None, :] > home[:, None]
-            row, cell = np.nonzero(visit)
-            row, cell, is_home = np.concatenate([i, row]), np.concatenate([home, cell]), np.concatenate([np.ones(len(i), bool), np.zeros(len(row), bool)])
-            packed = [r.tobytes() for r in v]
-            for at in range(0, len(row), 8192):
-                r = row[at : at + 8192]
-                yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(r)), b.column(1).take(pa.array(r)), pa.array(cell[at : at + 8192].astype(np.int32)), pa.array(is_home[at : at + 8192]), pa.array([packed[q] for q in r.tolist()], pa.binary())], names=["key", "weight", "cell", "home", "vec"])
-
-    placed = checkpointed(vectors.select("key", "weight", "vec").mapInArrow(place, "key long, weight long, cell int, home boolean, vec binary"))
-    sizes = placed.groupBy("cell", "home").agg(F.count("*").alias("rows"))
-    tiled = placed.join(F.broadcast(sizes), ["cell", "home"])  # at most two rows a cell
-    tiled = tiled.withColumn("tile", F.pmod(F.xxhash64("key"), F.ceil(F.col("rows") / tile)).cast("int"))
-    block = tiled.groupBy("cell", "home", "tile").agg(F.collect_list(F.struct("key", "weight", "vec")).alias("rows"))
-    block = checkpointed(block.select("cell", "home", "tile", F.col("rows.key").alias("keys"), F.col("rows.weight").alias("weights"), F.col("rows.vec").alias("vecs")))
-    a = block.where("home").select("cell", F.col("tile").alias("i"), F.col("keys").alias("ka"), F.col("weights").alias("wa"), F.col("vecs").alias("va"))
-    b = block.select("cell", F.col("home").alias("own"), F.col("tile").alias("j"), F.col("keys").alias("kb"), F.col("weights").alias("wb"), F.col("vecs").alias("vb"))
-    pair = a.join(b, "cell").where("not own or i <= j")
-    # Rows are large: the pairs are spread by their own key, not by the cell.
-    pair = pair.select("ka", "wa", "va", "kb", "wb", "vb")
-
-    def unit(col, r):
-        o = np.asarray(col.offsets)[r : r + 2]
-        flat = col.values.slice(o[0], o[1] - o[0])
-        v = np.frombuffer(b"".join(flat.to_pylist()), dtype=float).reshape(-1, dim)
-        u = v / np.abs(v).max(1, keepdims=True)
-        return u / np.linalg.norm(u, axis=1, keepdims=True)
+            keys, first, inverse = np.unique(np.asarray(b.column(0)), return_index=True, return_inverse=True)
+            weight = np.zeros(len(keys), np.int64)
+            np.add.at(weight, inverse, np.asarray(b.column(1)))
+            v = np.asarray(b.column(2).flatten()).astype(kind, copy=False).reshape(-1, dim)[first]
+            cell = (_unit(v) @ c.T).argmax(1)
+            part = (_mixed(keys) % parts[cell].astype(np.uint64)).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(weight), pa.array(cell.astype(np.int32)), pa.array(part), pa.array([r.tobytes() for r in v], pa.binary())], names=["key", "weight", "cell", "tile", "vec"])
+
+    def pack(table):
+        """Blocks of one cell, each with the cells up to its own that a neighbour of its vectors could live in."""
+        c, _ = shared.value
+        keys, first, inverse = np.unique(np.asarray(table.column("key")), return_index=True, return_inverse=True)
+        weight = np.zeros(len(keys), np.int64)
+        np.add.at(weight, inverse, np.asarray(table.column("weight")))
+        raw = table.column("vec").take(pa.array(first))
+        cell, own = table.column("cell")[0].as_py(), table.column("tile")[0].as_py()
+        apart = np.linalg.norm(c[: cell + 1] - c[cell], axis=1)
+        rows = []
+        for i, at in enumerate(range(0, len(keys), tile)):
+            data = b"".join(raw[at : at + tile].to_pylist())
+            dot = _unit(np.frombuffer(data, kind).reshape(-1, dim)) @ c[: cell + 1].T
+            visits = np.flatnonzero((dot - dot[:, cell:] >= -(sine + 1e-6) * apart - 1e-9).any(0))
+            rows.append((cell, own, i, visits.tolist(), keys[at : at + tile].tolist(), weight[at : at + tile].tolist(), data))
+        return pa.Table.from_arrays([pa.array(col, t) for col, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
+
+    names = ["cell", "tile", "part", "visits", "keys", "weights", "vecs"]
+    types = [pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.int32()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary()]
+    placed = vectors.select("key", "weight", "vec").mapInArrow(place, "key long, weight long, cell int, tile int, vec binary")
+    spread = int(min(tiles.sum(), max(placed.sparkSession.sparkContext.defaultParallelism, n * dim * kind.itemsize >> 25)))
+    block = placed.repartition(max(1, spread), "cell", "tile").groupBy("cell", "tile").applyInArrow(pack, "cell int, tile int, part int, visits array<int>, keys array<long>, weights array<long>, vecs binary")
+    block = checkpointed(block)
 
     def compare(batches):
+        c, _ = shared.value
         for batch in batches:
             for r in range(batch.num_rows):
-                ka, wa, kb, wb = (np.asarray(batch.column(q)[r].values) for q in (0, 1, 3, 4))
-                ua, ub = unit(batch.column(2), r), unit(batch.column(5), r)
+                ca, cb = batch.column(0)[r].as_py(), batch.column(1)[r].as_py()
+                ka, wa, kb, wb = (np.asarray(batch.column(q)[r].values) for q in (2, 3, 5, 6))
+                ua, ub = (_unit(np.frombuffer(batch.column(q)[r].as_buffer(), kind).reshape(-1, dim)) for q in (4, 7))
+                if ca != cb:  # of both sides only vectors that a neighbour in the other cell could have
+                    way = c[cb] - c[ca]
+                    least = -(sine + 1e-6) * np.linalg.norm(way) - 1e-9
+                    x, y = np.flatnonzero(ua @ way >= least), np.flatnonzero(ub @ -way >= least)
+                    ka, wa, ua, kb, wb, ub = ka[x], wa[x], ua[x], kb[y], wb[y], ub[y]
                 i, j = np.nonzero(ua.astype(np.float32) @ ub.astype(np.float32).T >= threshold - 1e-4)
                 keep = np.zeros(len(i), bool)
                 for at in range(0, len(i), 1 << 16):
@@ -151,7 +177,29 @@ def _links_of(vectors: DataFrame, dim: int, threshold: float, tile: int) -> Data
                 other = np.where(node[order][at] == keys, root[order][at], keys)
                 yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(total), pa.array(other)], names=["key", "links", "other"])
 
-    return pair.mapInArrow(compare, "key long, links long, other long")
+    at = F.struct("cell", "tile", "part")
+    sizes = sorted((tuple(r[:3]), r[3]) for r in block.select("cell", "tile", "part", F.size("keys")).collect())  # four numbers a block
+    out, spans, held = [], [], 0
+    for place_of, rows in sizes:
+        held += rows * (dim * kind.itemsize + 16)
+        if not spans or held > chunk:
+            spans.append([place_of, place_of])
+            held = rows * (dim * kind.itemsize + 16)
+        spans[-1][1] = place_of
+    for low, high in spans:
+        first, last = (F.struct(*(F.lit(k).cast("int").alias(c) for k, c in zip(x, ("cell", "tile", "part"), strict=True))) for x in (low, high))
+        a = block.where(F.col("cell").between(low[0], high[0]) & (at >= first) & (at <= last)).select("cell", at.alias("ia"), F.col("keys").alias("ka"), F.col("weights").alias("wa"), F.col("vecs").alias("va"))
+        near = F.expr(f"filter(visits, v -> v BETWEEN {low[0]} AND {high[0]})")
+        b = block.where(F.col("cell") >= low[0]).select(F.col("cell").alias("cb"), at.alias("ib"), F.explode(near).alias("cell"), F.col("keys").alias("kb"), F.col("weights").alias("wb"), F.col("vecs").alias("vb"))
+        pair = b.join(F.broadcast(a), "cell").where("ia <= ib")  # `chunk` bytes and a block at most
+        pair = pair.select(F.col("cell").alias("ca"), "cb", "ka", "wa", "va", "kb", "wb", "vb")
+        out.append(checkpointed(pair.mapInArrow(compare, LINKS)))
+    return out
+
+
+def _mixed(keys: np.ndarray) -> np.ndarray:
+    h = keys.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    return h ^ (h >> np.uint64(29))
 
 
 def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", threshold: float = 0.95) -> DataFrame:
@@ -163,11 +211,13 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "
     its own and never names a component. Other columns are ignored.
     """
     rows = vectors.select(F.col(id_col).alias("id"), F.col(vec_col).alias("raw"))
-    rows = rows.withColumn("ok", _valid("raw")).withColumn("vec", F.when(F.col("ok"), F.col("raw").cast("array<double>")))
+    kind = vectors.schema[vec_col].dataType.elementType
+    as_is = "array<float>" if kind == T.FloatType() else "array<double>"
+    rows = rows.withColumn("ok", _valid("raw")).withColumn("vec", F.when(F.col("ok"), F.col("raw").cast(as_is)))
     rows = rows.select("id", "ok", "vec", F.xxhash64("vec").alias("key"))
     good = rows.where("ok")
-    distinct = checkpointed(good.groupBy("key").agg(F.count("*").alias("weight"), F.min("id").alias("least"), F.first("vec").alias("vec")))
-    found = checkpointed(links(distinct.select("key", "weight", "vec"), threshold))
+    distinct = checkpointed(good.groupBy("key").agg(F.count("*").alias("weight"), F.min("id").alias("least")))
+    found = links(good.select("key", F.lit(1).cast("long").alias("weight"), "vec"), threshold)
     root = components(found.select(F.col("key").alias("u"), F.col("other").alias("v")))
     counts = found.groupBy("key").agg(F.sum("links").alias("links"))
     named = distinct.select("key", "weight", "least").join(counts, "key", "left").join(root.withColumnRenamed("node", "key"), "key", "left")

@@ -34,6 +34,8 @@ SIMILAR_WORDS = 5
 SIMILARITY = 0.8
 #: Minima a band and bands: a pair of similarity 0.8 shares no band with probability (1 - 0.8^4)^16, about 0.0002.
 BAND_ROWS, BANDS = 4, 16
+#: Words of 64 parity bits that a set of shingles is known by before it is compared itself.
+PARITIES = 8
 
 _FOLD = LOWER.copy()
 _FOLD[SPACE] = 32
@@ -291,12 +293,32 @@ def _bands(h: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return whole, band
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """Of pairs (a, b, ...) of sets those that are similar enough."""
-    both = pairs.join(sets.select(F.col("whole").alias("a"), F.col("grams").alias("x")), "a").join(sets.select(F.col("whole").alias("b"), F.col("grams").alias("y")), "b")
-    least, most = F.least(F.size("x"), F.size("y")), F.greatest(F.size("x"), F.size("y"))
-    both = both.where(least >= most * F.lit(similarity) - F.lit(1e-9)).withColumn("shared", F.size(F.array_intersect("x", "y")))
-    return both.where(F.col("shared") >= (F.size("x") + F.size("y") - F.col("shared")) * F.lit(similarity) - F.lit(1e-9)).select(*pairs.columns)
+def _parities(h: np.ndarray, begin: np.ndarray) -> np.ndarray:
+    """PARITIES words a row: whether an even or odd number of the row's hashes fall on each bit."""
+    bits = PARITIES * 64
+    row = np.repeat(np.arange(len(begin) - 1), np.diff(begin))
+    count = np.bincount(row * bits + (h % np.uint64(bits)).astype(np.int64), minlength=(len(begin) - 1) * bits)
+    return np.packbits((count & 1).astype(np.uint8), bitorder="little").view(np.int64).reshape(-1, PARITIES)
+
+
+def _alike(similarity: float):
+    """Conditions on two structs of a set's size and parities (n, s0, ...), and on two of the sets themselves (grams): may be, and are, similar enough.
+
+    Two sets differ in at least as many elements as their parities do in bits,
+    and similar ones in few, by their sizes.
+    """
+
+    def maybe(f: str, g: str):
+        m, n = F.col(f)["n"], F.col(g)["n"]
+        apart = sum((F.bit_count(F.col(f)[f"s{k}"].bitwiseXOR(F.col(g)[f"s{k}"])) for k in range(PARITIES)), F.lit(0))
+        return (F.least(m, n) >= F.greatest(m, n) * F.lit(similarity) - F.lit(1e-9)) & (apart <= (m + n) * F.lit((1 - similarity) / (1 + similarity)) + F.lit(1e-6))
+
+    def linked(f: str, g: str):
+        x, y = F.col(f)["grams"], F.col(g)["grams"]
+        shared = F.size(F.array_intersect(x, y))
+        return shared >= (F.size(x) + F.size(y) - shared) * F.lit(similarity) - F.lit(1e-9)
+
+    return maybe, linked
 
 
 def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, shingle: int = SIMILAR_WORDS) -> DataFrame:
@@ -308,6 +330,7 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     no other; an empty table gives an empty one.
     """
     kind = docs.schema[id_col].dataType.simpleString()
+    parities = [f"s{k}" for k in range(PARITIES)]
 
     def sketch(batches):
         for b in batches:
@@ -322,7 +345,8 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
             data, off = utf8_buffer(b.column(1))
             for i, j in row_slices(off):
                 h, begin = shingle_sets(data[off[i] : off[j]], off[i : j + 1] - off[i], shingle)
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.ListArray.from_arrays(pa.array(begin.astype(np.int32)), pa.array(h.view(np.int64)))], names=["whole", "grams"])
+                odd = _parities(h, begin)
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.ListArray.from_arrays(pa.array(begin.astype(np.int32)), pa.array(h.view(np.int64))), *(pa.array(c) for c in odd.T.copy())], names=["whole", "grams", *parities])
 
     rows = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("mark"), F.col(text_col).alias("text"))
     marks = checkpointed(rows.mapInArrow(sketch, f"id {kind}, mark long, whole long, bands array<long>"))
@@ -334,8 +358,9 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     wanted = checkpointed(inside.select(F.col("node").alias("whole")).distinct().join(one.select("whole", "mark").hint("merge"), "whole"))
     texts = maybe_in(wanted, "mark")(rows.select("mark", "text"), "mark").where("_maybe").select("mark", "text")
     texts = texts.join(wanted.hint("merge"), "mark").dropDuplicates(["whole"]).select("whole", "text")
-    sets = checkpointed(texts.mapInArrow(spell, "whole long, grams array<long>"))
-    roots = groups_in_buckets(inside, lambda pairs: _verified(pairs, sets, similarity))
+    sets = texts.mapInArrow(spell, f"whole long, grams array<long>, {', '.join(f'{c} long' for c in parities)}")
+    sets = checkpointed(sets.select(F.col("whole").alias("node"), F.struct(F.size("grams").alias("n"), *parities).alias("f"), F.struct("grams").alias("g")))
+    roots = groups_in_buckets(inside, sets, *_alike(similarity))
     rooted = marks.select("id", "mark", "whole").join(roots, marks.whole == roots.node, "left").select("id", "mark", F.coalesce("root", "whole").alias("root"))
     return _least_rows(docs, rooted, id_col, text_col)
 

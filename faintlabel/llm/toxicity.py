@@ -33,6 +33,8 @@ TRIAL = 300
 DICT_TOXIC, DICT_ORDINARY = 800, 1600
 CALIBRATE_TOXIC, CALIBRATE_ORDINARY = 800, 4000
 THRESHOLD = 0.3
+#: Rows whose texts are copied for scoring at a time.
+SLICE = 256
 PIECE = 5
 
 _GAP = re.compile(rb"[\x00-\x20]+")
@@ -184,12 +186,14 @@ def score(docs: DataFrame, model: CompressionClassifier, text_col: str = "text",
     shared = docs.sparkSession.sparkContext.broadcast(model)  # two dictionaries and a few weights: under 20 KB
     at = docs.columns.index(text_col)
 
+    def part(column):
+        data, off = utf8_buffer(column)
+        raw = data.tobytes()
+        return shared.value.scores([raw[i:j] for i, j in zip(off[:-1].tolist(), off[1:].tolist(), strict=True)])
+
     def scan(batches):
         for b in batches:
-            data, off = utf8_buffer(b.column(at))
-            raw = data.tobytes()
-            texts = [raw[i:j] for i, j in zip(off[:-1].tolist(), off[1:].tolist(), strict=True)]
-            s = shared.value.scores(texts) if texts else np.zeros(0)
+            s = np.concatenate([np.zeros(0), *(part(b.column(at).slice(i, SLICE)) for i in range(0, b.num_rows, SLICE))])
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(s)], names=[*b.schema.names, out])
 
     from pyspark.sql import types as T

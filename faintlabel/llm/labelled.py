@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def sample(docs: DataFrame, labels: DataFrame, label: str, train: Column, per_class: dict[int, int], id_col: str = "doc_id", text_col: str = "text") -> list[tuple[bytes, int]]:
@@ -18,11 +20,12 @@ def sample(docs: DataFrame, labels: DataFrame, label: str, train: Column, per_cl
     picked = []
     known = labels.where(train).where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(label).cast("int").alias("y")).distinct()
     for y, n in sorted(per_class.items()):
-        picked += [(r.id, y) for r in known.where(F.col("y") == y).orderBy(F.xxhash64("id"), "id").limit(n).collect()]
-    if not picked:
+        picked.append(known.where(F.col("y") == y).orderBy(F.xxhash64("id"), "id").limit(n).select("id", "y").toArrow())
+    if not any(t.num_rows for t in picked):
         return []
-    kind = labels.schema[id_col].dataType.simpleString()
-    ids = F.broadcast(spark.createDataFrame(picked, f"id {kind}, y int"))  # sum(per_class) rows at most
+    kind = T.StructType([T.StructField("id", labels.schema[id_col].dataType), T.StructField("y", T.IntegerType())])
+    # An Arrow table goes to the JVM as it is; a list of rows would start Python workers of another kind on every executor, which stay.
+    ids = F.broadcast(spark.createDataFrame(pa.concat_tables(picked), kind))  # sum(per_class) rows at most
     rows = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(ids, "id").select("id", "text", "y")
     got = rows.toArrow().to_pylist()
     got.sort(key=lambda r: (hash_order(r["id"]), r["id"], r["text"], r["y"]))

@@ -18,7 +18,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_mod, utf8_buffer
+from .common import crc_mod, give_back, utf8_buffer
 from .labelled import Logistic, sample
 
 #: Window lengths in bytes; windows end at a space where they can.
@@ -33,7 +33,7 @@ TRIAL = 300
 DICT_TOXIC, DICT_ORDINARY = 800, 1600
 CALIBRATE_TOXIC, CALIBRATE_ORDINARY = 800, 4000
 THRESHOLD = 0.3
-#: Rows whose texts are copied for scoring at a time.
+#: Rows whose texts are copied for scoring, and go back to the JVM, at a time.
 SLICE = 256
 PIECE = 5
 
@@ -192,9 +192,13 @@ def score(docs: DataFrame, model: CompressionClassifier, text_col: str = "text",
         return shared.value.scores([raw[i:j] for i, j in zip(off[:-1].tolist(), off[1:].tolist(), strict=True)])
 
     def scan(batches):
+        give_back()  # what tasks of other operators left in this worker
         for b in batches:
-            s = np.concatenate([np.zeros(0), *(part(b.column(at).slice(i, SLICE)) for i in range(0, b.num_rows, SLICE))])
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(s)], names=[*b.schema.names, out])
+            for i in range(0, b.num_rows, SLICE):
+                one = b.slice(i, SLICE)
+                yield pa.RecordBatch.from_arrays([*one.columns, pa.array(part(one.column(at)))], names=[*b.schema.names, out])
+            b = one = None  # else they stay while the next batch is read
+            give_back()
 
     from pyspark.sql import types as T
 

@@ -133,6 +133,39 @@ def blobs(rng, n, classes=3, dims=2):
     return y[:, None] * 2.0 + rng.normal(0, 0.3, (n, dims)), y
 
 
+@pytest.mark.parametrize("kind", ["compound", "entropy", "gini"])
+@pytest.mark.parametrize("unlabelled", [1.0, 0.0])
+def test_visits_are_one_after_the_other(kind, unlabelled):
+    rng = np.random.default_rng(4)
+    x, y = blobs(rng, 300, classes=9)
+    yc, mu = np.where(rng.random(300) < 0.5, y, 0), x[:20]
+    dist, order = E._d2(x, mu), rng.permutation(300)
+    rows = E.Assignment(dist.argmin(1), yc, np.where(np.arange(10) > 0, 1.0, unlabelled), 20, kind)
+    at, calls = rows.at.copy(), []
+
+    def alone(i):
+        """The cheapest cluster by counts without the row itself."""
+        counts = np.zeros((20, 10))
+        others = np.arange(300) != i
+        np.add.at(counts, (at[others], yc[others]), rows.weight[yc[others]])
+        spread = E._spread(counts, kind)
+        mixed = spread if kind == "entropy" else spread * (counts.sum(1) - counts[:, yc[i]]) * (rows.weight[yc[i]] > 0)
+        return int((dist[i] * (1 + mixed)).argmin())
+
+    costs = rows.costs
+    rows.costs = lambda *a: calls.append(1) or costs(*a)
+    for _ in range(3):
+        moved, calls[:] = rows.visit(order, dist), []
+        want = at.copy()
+        for i in order:
+            at[i] = alone(i)
+        assert (rows.at == at).all() and moved == (at != want).sum()
+    while rows.visit(order, dist):
+        pass
+    calls.clear()
+    assert rows.visit(order, dist) == 0 and len(calls) < 10  # rows that stay are looked at together
+
+
 @pytest.mark.parametrize("form", ["sequential", "block", "synchronous"])
 def test_sweep_forms_end_pure(form):
     rng = np.random.default_rng(3)

@@ -1,6 +1,7 @@
 """Worked examples and invariants of the stream-classification method."""
 
 import numpy as np
+import pandas as pd
 import pytest
 
 from faintlabel.functions.portable import py_int, py_uniform
@@ -316,6 +317,38 @@ def test_batch_run_equals_engine_and_streaming_equals_batch(spark):
     assert t[0].rows == 240 and t[0].train_s > 0 and t[0].test_s > 0
 
 
+def test_clusters_are_made_in_parallel_and_timed(spark):
+    """What the fold gets made ahead is what it would make itself: windows of a key's own members, streams with a chunk missing."""
+    from faintlabel.plans import batch
+
+    rng = np.random.default_rng(12)
+    x, y = blobs(rng, 280)
+    obs = np.where((rng.random(280) < 0.4) & (np.arange(280) // 40 != 2), y, 0)
+    chunks = [k for k in range(7) if k != 4]
+    rows = [(key, k, p + 1, x[p].tolist(), int(y[p]), int(obs[p])) for key in "ab" for k in chunks for p in range(k * 40, k * 40 + 40)]
+    df = spark.createDataFrame(rows, "stream_key string, chunk_id long, pos long, f array<double>, y int, y_obs int")
+
+    def all_made(key, s, chunks):
+        for *_, y_obs, _, made, took in chunks:
+            assert took > 0 and (made is not None or not y_obs.any())
+        yield pd.DataFrame({"stream_key": [key]})
+
+    keys = {"a": E.Settings(clusters=6, members=3, size=40, warmup=1), "b": E.Settings(clusters=6, members=1, size=40, warmup=1, protocol="two")}
+    for method in ("long_window", "ensemble"):
+        got = {(r.stream_key, r.pos): (r.y_hat, round(r.score, 9)) for r in batch.run(df, keys, method).collect()}
+        made = {r.stream_key for r in batch._folded(df, keys, batch.CLUSTERED[method], all_made, "stream_key string").collect()}
+        want = {}
+        for key, s in keys.items():
+            plain = ((k, x[k * 40 : k * 40 + 40], y[k * 40 : k * 40 + 40], obs[k * 40 : k * 40 + 40], np.arange(k * 40, k * 40 + 40) + 1, None) for k in chunks)
+            for _, pos, _, classify in batch.METHODS[method](plain, s):
+                guess, scores, _ = classify()
+                share = (scores / np.maximum(scores.sum(1, keepdims=True), 1e-300)).max(1)
+                want |= {(key, int(p)): (int(g), round(float(v), 9)) for p, g, v in zip(pos, guess, share, strict=True)}
+        assert got == want and want and made == {"a", "b"}
+    for method in ("long_window", "ensemble"):
+        assert all(t.train_s > 0 and t.rows == 240 for t in batch.times(df, keys, method).collect())
+
+
 def test_unknown_classes_are_learnt_from_but_not_predicted(spark):
     from faintlabel.plans import batch
 

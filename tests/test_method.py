@@ -349,6 +349,22 @@ def test_clusters_are_made_in_parallel_and_timed(spark):
         assert all(t.train_s > 0 and t.rows == 240 for t in batch.times(df, keys, method).collect())
 
 
+def test_long_window_run_has_all_seeds_and_chunks(spark, monkeypatch):
+    from faintlabel.plans import batch
+    from faintlabel.plans import registry as R
+
+    seen = {}
+    monkeypatch.setattr(R, "unscaled", lambda s, d: None)
+    monkeypatch.setattr(R.P, "assign_chunks", lambda df, size: df)
+    monkeypatch.setattr(R, "seeded", lambda df, percent, seeds: seen.update(seeds=seeds))
+    monkeypatch.setattr(batch, "run", lambda df, settings, method: seen.update(settings=settings, method=method))
+    monkeypatch.setattr(R, "measured", lambda pred: pred)
+    monkeypatch.setattr(R, "averaged", lambda each, by: each)
+    R.queries()["long_window_run"](spark, None)
+    assert seen["seeds"] == R.SEEDS and seen["method"] == "long_window"
+    assert set(seen["settings"]) == {f"seed{i}" for i in R.SEEDS} and {s.members for s in seen["settings"].values()} == {E.Settings().members}
+
+
 def test_unknown_classes_are_learnt_from_but_not_predicted(spark):
     from faintlabel.plans import batch
 

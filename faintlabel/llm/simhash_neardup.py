@@ -9,11 +9,13 @@ once, and a word is abandoned as soon as every lane has passed the radius.
 
 keep_one_similar is the stage of the corpus pipeline. It links documents whose
 sets of 5-word shingles have a Jaccard similarity of 0.8 or more: candidates
-share a band of minima, and each link is checked on the shingles themselves.
+share a band of minima or, which no similar pair fails to do, one of the first
+shingles in an order of all; each link is checked on the shingles themselves.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from itertools import combinations
 
 import numpy as np
@@ -32,8 +34,10 @@ RADIUS = 2
 TILE = 512
 SIMILAR_WORDS = 5
 SIMILARITY = 0.8
-#: Minima a band and bands: a pair of similarity 0.8 shares no band with probability (1 - 0.8^4)^16, about 0.0002.
+#: Minima a band and bands: a pair of similarity 0.8 shares no band with probability (1 - 0.8^4)^16, about 0.0002; buckets of shingles find it then.
 BAND_ROWS, BANDS = 4, 16
+#: A shingle that so many documents have among their least hashes is a common one, by which no pair is looked for while there are others.
+COMMON = 200
 #: Words of 64 parity bits that a set of shingles is known by before it is compared itself.
 PARITIES = 8
 
@@ -293,6 +297,15 @@ def _bands(h: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return whole, band
 
 
+def _least(h: np.ndarray, begin: np.ndarray, similarity: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The least hashes of each row's set and where each row's begin: a tenth of them more than two similar sets need to share one; and how many that are."""
+    n = np.diff(begin)
+    need = n - np.ceil(n * similarity - 1e-9).astype(np.int64) + 1
+    count = np.minimum(n, need + n // 10)
+    start = np.concatenate([[0], np.cumsum(count)])
+    return h[np.arange(start[-1]) - np.repeat(start[:-1] - begin[:-1], count)], start, count - need
+
+
 def _parities(h: np.ndarray, begin: np.ndarray) -> np.ndarray:
     """PARITIES words a row: whether an even or odd number of the row's hashes fall on each bit."""
     bits = PARITIES * 64
@@ -321,6 +334,30 @@ def _alike(similarity: float):
     return maybe, linked
 
 
+def _by_shingles(marks: DataFrame, every: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """(key, node): buckets of single shingles in which every similar pair meets. `every` gives (whole, key) of all shingles of sets."""
+    least = marks.select("whole", F.explode("least").alias("key"))
+    counts = least.groupBy("key").agg(F.min("whole").alias("a"), F.max("whole").alias("b"), F.count("*").alias("n")).where("a <> b").select("key", "n")
+    counts = checkpointed(counts, dictionary=False)
+    # Few shingles are shared, so few rows need to move after that.
+    some = maybe_in(counts, "key")(least, "key").where("_maybe").select("key", "whole").distinct()
+    some = checkpointed(some.join(counts.hint("merge"), "key"), dictionary=False)
+    common = some.where(F.col("n") > COMMON).groupBy("whole").agg(F.count("*").alias("common"))
+    short = common.join(marks.select("whole", "spare").distinct().hint("merge"), "whole").where("common > spare").select("whole")
+    short = checkpointed(short)
+    if not short.isEmpty():
+        # Those are in all their buckets, and there with what has the shingle among its least hashes, shared among those or not.
+        more = checkpointed(every(short), dictionary=False)
+        met = maybe_in(more, "key")(least, "key").where("_maybe").select("key", "whole").distinct()
+        met = met.join(some.where(F.col("n") > COMMON).select("key").distinct().hint("merge"), "key", "left_anti")
+        some = some.where(F.col("n") <= COMMON).select("key", "whole").unionByName(met).unionByName(more).distinct()
+        held = some.groupBy("key").agg(F.min("whole").alias("a"), F.max("whole").alias("b")).where("a <> b").select("key")
+        some = some.join(held.hint("merge"), "key")
+    else:
+        some = some.where(F.col("n") <= COMMON)
+    return some.select(F.xxhash64(F.lit("shingle"), "key").alias("key"), F.col("whole").alias("node"))
+
+
 def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, shingle: int = SIMILAR_WORDS) -> DataFrame:
     """docs with one row of each component of documents that are similar by their shingles.
 
@@ -328,6 +365,13 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     (nulls last), then the smallest text hash; rows of one id and text are one
     row; all columns stay. Texts without words are similar to each other and to
     no other; an empty table gives an empty one.
+
+    Bands find most groups, but by chance not every similar pair. What makes it
+    exact are buckets of single shingles: in any order of all shingles, two
+    similar sets share one that is among the first of both. The order is that
+    of hashes, with common shingles after all others, so that no bucket is
+    large for a passage that many documents have. A set that has too few others
+    among its least hashes is in the buckets of all its shingles.
     """
     kind = docs.schema[id_col].dataType.simpleString()
     parities = [f"s{k}" for k in range(PARITIES)]
@@ -336,9 +380,12 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
         for b in batches:
             data, off = utf8_buffer(b.column(2))
             for i, j in row_slices(off):
-                whole, band = _bands(*shingle_sets(data[off[i] : off[j]], off[i : j + 1] - off[i], shingle))
+                sets = shingle_sets(data[off[i] : off[j]], off[i : j + 1] - off[i], shingle)
+                whole, band = _bands(*sets)
+                least, start, spare = _least(*sets, similarity)
+                least = pa.ListArray.from_arrays(pa.array(start.astype(np.int32)), pa.array(least.view(np.int64)))
                 bands = pa.ListArray.from_arrays(pa.array(np.arange(0, band.size + 1, BANDS, dtype=np.int32)), pa.array(band.ravel().view(np.int64)))
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), b.column(1).slice(i, j - i), pa.array(whole.view(np.int64)), bands], names=["id", "mark", "whole", "bands"])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), b.column(1).slice(i, j - i), pa.array(whole.view(np.int64)), bands, least, pa.array(spare)], names=["id", "mark", "whole", "bands", "least", "spare"])
 
     def spell(batches):
         for b in batches:
@@ -349,18 +396,23 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.ListArray.from_arrays(pa.array(begin.astype(np.int32)), pa.array(h.view(np.int64))), *(pa.array(c) for c in odd.T.copy())], names=["whole", "grams", *parities])
 
     rows = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("mark"), F.col(text_col).alias("text"))
-    marks = checkpointed(rows.mapInArrow(sketch, f"id {kind}, mark long, whole long, bands array<long>"))
+    marks = checkpointed(rows.mapInArrow(sketch, f"id {kind}, mark long, whole long, bands array<long>, least array<long>, spare long"), dictionary=False)
     one = checkpointed(marks.groupBy("whole").agg(F.first("bands").alias("bands"), F.min("mark").alias("mark")))
     keyed = one.select("whole", F.posexplode("bands").alias("t", "band")).select(F.xxhash64("t", "band").alias("key"), "whole")
     shared = keyed.groupBy("key").agg(F.min("whole").alias("a"), F.max("whole").alias("b")).where("a <> b").select("key")
-    inside = checkpointed(keyed.join(shared.hint("merge"), "key").select("key", F.col("whole").alias("node")))
-    # The shingles of every set that shares a band are spelt out once.
-    wanted = checkpointed(inside.select(F.col("node").alias("whole")).distinct().join(one.select("whole", "mark").hint("merge"), "whole"))
-    texts = maybe_in(wanted, "mark")(rows.select("mark", "text"), "mark").where("_maybe").select("mark", "text")
-    texts = texts.join(wanted.hint("merge"), "mark").dropDuplicates(["whole"]).select("whole", "text")
-    sets = texts.mapInArrow(spell, f"whole long, grams array<long>, {', '.join(f'{c} long' for c in parities)}")
+    inside = keyed.join(shared.hint("merge"), "key").select("key", F.col("whole").alias("node"))
+
+    def sets_of(wholes: DataFrame) -> DataFrame:
+        wanted = checkpointed(wholes.join(one.select("whole", "mark").hint("merge"), "whole"))
+        texts = maybe_in(wanted, "mark")(rows.select("mark", "text"), "mark").where("_maybe").select("mark", "text")
+        texts = texts.join(wanted.hint("merge"), "mark").dropDuplicates(["whole"]).select("whole", "text")
+        return texts.mapInArrow(spell, f"whole long, grams array<long>, {', '.join(f'{c} long' for c in parities)}")
+
+    inside = checkpointed(inside.unionByName(_by_shingles(marks, lambda wholes: sets_of(wholes).select("whole", F.explode("grams").alias("key")))))
+    # The shingles of every set that is in a bucket are spelt out once.
+    sets = sets_of(inside.select(F.col("node").alias("whole")).distinct())
     sets = checkpointed(sets.select(F.col("whole").alias("node"), F.struct(F.size("grams").alias("n"), *parities).alias("f"), F.struct("grams").alias("g")))
-    roots = groups_in_buckets(inside, sets, *_alike(similarity))
+    roots = groups_in_buckets(inside, sets, *_alike(similarity), once=False)
     rooted = marks.select("id", "mark", "whole").join(roots, marks.whole == roots.node, "left").select("id", "mark", F.coalesce("root", "whole").alias("root"))
     return _least_rows(docs, rooted, id_col, text_col)
 

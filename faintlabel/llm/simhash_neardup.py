@@ -40,6 +40,8 @@ BAND_ROWS, BANDS = 4, 16
 COMMON = 200
 #: Words of 64 parity bits that a set of shingles is known by before it is compared itself.
 PARITIES = 8
+#: Such words that a pair is looked at by before the sets move; large sets differ in nearly all bits of fewer.
+WIDE = 64
 
 _FOLD = LOWER.copy()
 _FOLD[SPACE] = 32
@@ -314,8 +316,16 @@ def _parities(h: np.ndarray, begin: np.ndarray) -> np.ndarray:
     return np.packbits((count & 1).astype(np.uint8), bitorder="little").view(np.int64).reshape(-1, PARITIES)
 
 
+def _wide(h: np.ndarray, begin: np.ndarray) -> np.ndarray:
+    """The same with WIDE words."""
+    at = np.repeat(np.arange(len(begin) - 1) * WIDE, np.diff(begin)) + ((h >> np.uint64(6)) % np.uint64(WIDE)).astype(np.int64)
+    out = np.zeros((len(begin) - 1) * WIDE, np.uint64)
+    np.bitwise_xor.at(out, at, ONE << (h & np.uint64(63)))
+    return out.view(np.int64)
+
+
 def _alike(similarity: float):
-    """Conditions on two structs of a set's size and parities (n, s0, ...), and on two of the sets themselves (grams): may be, and are, similar enough.
+    """Conditions on two structs of a set's size and parities (n, s0, ...), on two of the sets themselves (grams), and on two of a size and more parities (n, wide): may be, are, and are not similar enough.
 
     Two sets differ in at least as many elements as their parities do in bits,
     and similar ones in few, by their sizes.
@@ -331,7 +341,11 @@ def _alike(similarity: float):
         shared = F.size(F.array_intersect(x, y))
         return shared >= (F.size(x) + F.size(y) - shared) * F.lit(similarity) - F.lit(1e-9)
 
-    return maybe, linked
+    def unlike(f: str, g: str):
+        apart = F.expr(f"aggregate(zip_with({f}.wide, {g}.wide, (x, y) -> bit_count(x ^ y)), 0, (s, x) -> s + x)")
+        return apart > (F.col(f)["n"] + F.col(g)["n"]) * F.lit((1 - similarity) / (1 + similarity)) + F.lit(1e-6)
+
+    return maybe, linked, unlike
 
 
 def _by_shingles(marks: DataFrame, every: Callable[[DataFrame], DataFrame]) -> DataFrame:
@@ -387,13 +401,16 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
                 bands = pa.ListArray.from_arrays(pa.array(np.arange(0, band.size + 1, BANDS, dtype=np.int32)), pa.array(band.ravel().view(np.int64)))
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), b.column(1).slice(i, j - i), pa.array(whole.view(np.int64)), bands, least, pa.array(spare)], names=["id", "mark", "whole", "bands", "least", "spare"])
 
+    def wide(h, begin):
+        return pa.ListArray.from_arrays(pa.array(np.arange(0, len(begin) * WIDE, WIDE, dtype=np.int32)), pa.array(_wide(h, begin)))
+
     def spell(batches):
         for b in batches:
             data, off = utf8_buffer(b.column(1))
             for i, j in row_slices(off):
                 h, begin = shingle_sets(data[off[i] : off[j]], off[i : j + 1] - off[i], shingle)
                 odd = _parities(h, begin)
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.ListArray.from_arrays(pa.array(begin.astype(np.int32)), pa.array(h.view(np.int64))), *(pa.array(c) for c in odd.T.copy())], names=["whole", "grams", *parities])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.ListArray.from_arrays(pa.array(begin.astype(np.int32)), pa.array(h.view(np.int64))), *(pa.array(c) for c in odd.T.copy()), wide(h, begin)], names=["whole", "grams", *parities, "wide"])
 
     rows = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("mark"), F.col(text_col).alias("text"))
     marks = checkpointed(rows.mapInArrow(sketch, f"id {kind}, mark long, whole long, bands array<long>, least array<long>, spare long"), dictionary=False)
@@ -405,14 +422,16 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     def sets_of(wholes: DataFrame) -> DataFrame:
         wanted = checkpointed(wholes.join(one.select("whole", "mark").hint("merge"), "whole"))
         texts = maybe_in(wanted, "mark")(rows.select("mark", "text"), "mark").where("_maybe").select("mark", "text")
-        texts = texts.join(wanted.hint("merge"), "mark").dropDuplicates(["whole"]).select("whole", "text")
-        return texts.mapInArrow(spell, f"whole long, grams array<long>, {', '.join(f'{c} long' for c in parities)}")
+        # Texts are made distinct by what they are joined on, so they move once.
+        texts = texts.dropDuplicates(["mark"]).join(wanted.hint("merge"), "mark").select("whole", "text")
+        return texts.mapInArrow(spell, f"whole long, grams array<long>, {', '.join(f'{c} long' for c in parities)}, wide array<long>")
 
     inside = checkpointed(inside.unionByName(_by_shingles(marks, lambda wholes: sets_of(wholes).select("whole", F.explode("grams").alias("key")))))
     # The shingles of every set that is in a bucket are spelt out once.
     sets = sets_of(inside.select(F.col("node").alias("whole")).distinct())
-    sets = checkpointed(sets.select(F.col("whole").alias("node"), F.struct(F.size("grams").alias("n"), *parities).alias("f"), F.struct("grams").alias("g")))
-    roots = groups_in_buckets(inside, sets, *_alike(similarity), once=False)
+    sets = checkpointed(sets.select(F.col("whole").alias("node"), F.struct(F.size("grams").alias("n"), *parities).alias("f"), F.struct("grams").alias("g"), F.struct(F.size("grams").alias("n"), "wide").alias("h")))
+    maybe, linked, unlike = _alike(similarity)
+    roots = groups_in_buckets(inside, sets, maybe, linked, once=False, unlike=unlike)
     rooted = marks.select("id", "mark", "whole").join(roots, marks.whole == roots.node, "left").select("id", "mark", F.coalesce("root", "whole").alias("root"))
     return _least_rows(docs, rooted, id_col, text_col)
 

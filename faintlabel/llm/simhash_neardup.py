@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, NONSPACE, SPACE, checkpointed, maybe_in, row_slices, span_hashes, star_edges, utf8_buffer, word_spans
+from .common import LOWER, NONSPACE, SPACE, checkpointed, maybe_in, row_slices, scratch, span_hashes, star_edges, utf8_buffer, word_spans
 from .graph import components, groups_in_buckets
 
 SHINGLE_WORDS = 3
@@ -244,12 +244,11 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ra
     Rows of one id and text are one row; all columns stay as they are.
     """
     fps = checkpointed(fingerprint(docs, id_col, text_col))
-    return _least_rows(docs, fps.join(_classes(fps, radius), "fp"), id_col, text_col)
+    return _least_rows(docs, checkpointed(fps.join(_classes(fps, radius), "fp").select("id", "mark", "root")), id_col, text_col)
 
 
 def _least_rows(docs: DataFrame, rooted: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """One row of docs for each root. Only rows whose id may be in a group of several rows move."""
-    rooted = checkpointed(rooted.select("id", "mark", "root"))
+    """One row of docs for each root; rooted is a table (id, mark, root). Only rows whose id may be in a group of several rows move."""
     first = F.min(F.struct(F.col("id").isNull().alias("n"), "id", "mark"))
     groups = checkpointed(rooted.groupBy("root").agg(first.alias("k"), F.count("*").alias("n")))
     some = maybe_in(rooted.join(groups.where("n > 1").select("root").hint("merge"), "root"), "id")
@@ -413,26 +412,28 @@ def keep_one_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.ListArray.from_arrays(pa.array(begin.astype(np.int32)), pa.array(h.view(np.int64))), *(pa.array(c) for c in odd.T.copy()), wide(h, begin)], names=["whole", "grams", *parities, "wide"])
 
     rows = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("mark"), F.col(text_col).alias("text"))
-    marks = checkpointed(rows.mapInArrow(sketch, f"id {kind}, mark long, whole long, bands array<long>, least array<long>, spare long"), dictionary=False)
-    one = checkpointed(marks.groupBy("whole").agg(F.first("bands").alias("bands"), F.min("mark").alias("mark")))
-    keyed = one.select("whole", F.posexplode("bands").alias("t", "band")).select(F.xxhash64("t", "band").alias("key"), "whole")
-    shared = keyed.groupBy("key").agg(F.min("whole").alias("a"), F.max("whole").alias("b")).where("a <> b").select("key")
-    inside = keyed.join(shared.hint("merge"), "key").select("key", F.col("whole").alias("node"))
-
-    def sets_of(wholes: DataFrame) -> DataFrame:
-        wanted = checkpointed(wholes.join(one.select("whole", "mark").hint("merge"), "whole"))
-        texts = maybe_in(wanted, "mark")(rows.select("mark", "text"), "mark").where("_maybe").select("mark", "text")
-        # Texts are made distinct by what they are joined on, so they move once.
-        texts = texts.dropDuplicates(["mark"]).join(wanted.hint("merge"), "mark").select("whole", "text")
-        return texts.mapInArrow(spell, f"whole long, grams array<long>, {', '.join(f'{c} long' for c in parities)}, wide array<long>")
-
-    inside = checkpointed(inside.unionByName(_by_shingles(marks, lambda wholes: sets_of(wholes).select("whole", F.explode("grams").alias("key")))))
-    # The shingles of every set that is in a bucket are spelt out once.
-    sets = sets_of(inside.select(F.col("node").alias("whole")).distinct())
-    sets = checkpointed(sets.select(F.col("whole").alias("node"), F.struct(F.size("grams").alias("n"), *parities).alias("f"), F.struct("grams").alias("g"), F.struct(F.size("grams").alias("n"), "wide").alias("h")))
-    maybe, linked, unlike = _alike(similarity)
-    roots = groups_in_buckets(inside, sets, maybe, linked, once=False, unlike=unlike)
-    rooted = marks.select("id", "mark", "whole").join(roots, marks.whole == roots.node, "left").select("id", "mark", F.coalesce("root", "whole").alias("root"))
+    with scratch() as keep:
+        marks = checkpointed(rows.mapInArrow(sketch, f"id {kind}, mark long, whole long, bands array<long>, least array<long>, spare long"), dictionary=False)
+        one = checkpointed(marks.groupBy("whole").agg(F.first("bands").alias("bands"), F.min("mark").alias("mark")))
+        keyed = one.select("whole", F.posexplode("bands").alias("t", "band")).select(F.xxhash64("t", "band").alias("key"), "whole")
+        shared = keyed.groupBy("key").agg(F.min("whole").alias("a"), F.max("whole").alias("b")).where("a <> b").select("key")
+        inside = keyed.join(shared.hint("merge"), "key").select("key", F.col("whole").alias("node"))
+
+        def sets_of(wholes: DataFrame) -> DataFrame:
+            wanted = checkpointed(wholes.join(one.select("whole", "mark").hint("merge"), "whole"))
+            texts = maybe_in(wanted, "mark")(rows.select("mark", "text"), "mark").where("_maybe").select("mark", "text")
+            # Texts are made distinct by what they are joined on, so they move once.
+            texts = texts.dropDuplicates(["mark"]).join(wanted.hint("merge"), "mark").select("whole", "text")
+            return texts.mapInArrow(spell, f"whole long, grams array<long>, {', '.join(f'{c} long' for c in parities)}, wide array<long>")
+
+        inside = checkpointed(inside.unionByName(_by_shingles(marks, lambda wholes: sets_of(wholes).select("whole", F.explode("grams").alias("key")))))
+        # The shingles of every set that is in a bucket are spelt out once.
+        sets = sets_of(inside.select(F.col("node").alias("whole")).distinct())
+        sets = checkpointed(sets.select(F.col("whole").alias("node"), F.struct(F.size("grams").alias("n"), *parities).alias("f"), F.struct("grams").alias("g"), F.struct(F.size("grams").alias("n"), "wide").alias("h")))
+        maybe, linked, unlike = _alike(similarity)
+        roots = groups_in_buckets(inside, sets, maybe, linked, once=False, unlike=unlike)
+        rooted = marks.select("id", "mark", "whole").join(roots, marks.whole == roots.node, "left").select("id", "mark", F.coalesce("root", "whole").alias("root"))
+        rooted = keep(checkpointed(rooted))
     return _least_rows(docs, rooted, id_col, text_col)
 
 

@@ -46,9 +46,14 @@ def _lookup(c: Column, table: dict, default) -> Column:
 
 def token_count(text: Column) -> Column:
     """Words of [^\\x20\\x09-\\x0D]+; none in null."""
-    parts = F.split(text, r"[ \t-\r]+")
-    n = F.size(parts) - (F.get(parts, F.lit(0)) == "").cast("int") - (F.get(parts, F.size(parts) - 1) == "").cast("int")
-    return F.coalesce(F.when(F.length(text) > 0, F.greatest(n, F.lit(0))), F.lit(0)).cast("long")
+    # Counted by the single spaces between words, which makes no string or array of all words: a task's memory is that of a text or two.
+    flat = F.replace(text, F.lit("\n"), F.lit(" "))
+    other = F.contains(flat, F.lit("  "))
+    for blank in "\t\x0b\f\r":
+        other |= F.contains(flat, F.lit(blank))
+    flat = F.trim(F.when(other, F.regexp_replace(flat, r"[ \t-\r]+", " ")).otherwise(flat))
+    n = F.octet_length(flat) - F.octet_length(F.replace(flat, F.lit(" "), F.lit(""))) + 1
+    return F.coalesce(F.when(F.octet_length(flat) > 0, n), F.lit(0)).cast("long")
 
 
 def _share(df: DataFrame, parent: list[str], weight: str, capacity: str, budget: str, out: str) -> DataFrame:

@@ -361,7 +361,9 @@ def _by_shingles(marks: DataFrame, every: Callable[[DataFrame], DataFrame]) -> D
     if not short.isEmpty():
         # Those are in all their buckets, and there with what has the shingle among its least hashes, shared among those or not.
         more = checkpointed(every(short), dictionary=False)
-        met = maybe_in(more, "key")(least, "key").where("_maybe").select("key", "whole").distinct()
+        # Sets in all their buckets need not be found there again.
+        others = marks.join(short.hint("merge"), "whole", "left_anti").select("whole", F.explode("least").alias("key"))
+        met = maybe_in(more, "key")(others, "key").where("_maybe").select("key", "whole").distinct()
         met = met.join(some.where(F.col("n") > COMMON).select("key").distinct().hint("merge"), "key", "left_anti")
         some = some.where(F.col("n") <= COMMON).select("key", "whole").unionByName(met).unionByName(more).distinct()
         held = some.groupBy("key").agg(F.min("whole").alias("a"), F.max("whole").alias("b")).where("a <> b").select("key")

@@ -177,6 +177,8 @@ def train(docs: DataFrame, labels: DataFrame, rule=None, id_col: str = "doc_id",
         if got > best:
             best, model = got, one
     model.calibrate(texts, y.tolist())
+    rows = toxic = ordinary = rest_a = rest_b = texts = known = one = None
+    give_back()  # the driver goes on to other operators
     return model
 
 
